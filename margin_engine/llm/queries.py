@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+from margin_engine.llm.fingerprint import op2_fingerprints
+from margin_engine.llm.linedup import op7_dedup_lines
 from margin_engine.llm.mixing import op1_mix_sources
 
 QUERIES = {
     "op1_mix_sources": op1_mix_sources,
+    "op2_fingerprints": op2_fingerprints,
+    "op7_dedup_lines": op7_dedup_lines,
 }
 
 ORACLES: dict[str, str] = {}
