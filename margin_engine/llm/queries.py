@@ -5,11 +5,17 @@ from __future__ import annotations
 from margin_engine.llm.fingerprint import op2_fingerprints
 from margin_engine.llm.linedup import op7_dedup_lines
 from margin_engine.llm.mixing import op1_mix_sources
+from margin_engine.llm.neardup import op4_near_duplicates
+from margin_engine.llm.rules import op9_quality_rules
+from margin_engine.llm.toxicity import op8_toxicity
 
 QUERIES = {
     "op1_mix_sources": op1_mix_sources,
     "op2_fingerprints": op2_fingerprints,
+    "op4_near_duplicates": op4_near_duplicates,
     "op7_dedup_lines": op7_dedup_lines,
+    "op8_toxicity": op8_toxicity,
+    "op9_quality_rules": op9_quality_rules,
 }
 
 ORACLES: dict[str, str] = {}
