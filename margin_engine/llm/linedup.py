@@ -66,23 +66,27 @@ def passages(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
         F.transform(F.split("text", "\n", -1), lambda x: F.struct(F.xxhash64(x).alias("id"), F.regexp_count(x, F.lit(WORD)).cast("bigint").alias("w"), F.length(x).alias("c"))),
         lambda e: e["w"] > 0,
     )
-    df = docs.where(F.col("text").isNotNull()).select("doc_id", F.xxhash64("text").alias("mark"), lines.alias(_ + "lines")).where(F.size(_ + "lines") > 0)
+    df = docs.where(F.col("text").isNotNull()).select("doc_id", F.xxhash64("text").alias("mark"), lines.alias(_ + "lines"))
     df = df.select("doc_id", "mark", F.col(_ + "lines.id").alias(_ + "l0"), F.col(_ + "lines.w").alias(_ + "w"), F.col(_ + "lines.c").alias(_ + "c"))
-    df = df.where(F.aggregate(_ + "w", F.lit(0).cast("bigint"), lambda a, x: a + x) >= min_words)
     for k, name in enumerate(_levels(F.col(_ + "l0"), top)[1:], start=1):
         df = df.withColumn(f"{_}l{k}", name)
-    at = F.sequence(F.lit(1), F.size(_ + "w"))
-    ahead = F.transform(at, lambda i: F.struct(i.alias("start"), _shortest(F.col(_ + "w"), i, min_words, False).alias("m")))
-    back = F.transform(at, lambda i: F.transform(F.array(_shortest(F.col(_ + "w"), i, min_words, True)), lambda m: F.struct((i - m + 1).alias("start"), m.alias("m")))[0])
-    runs = F.array_distinct(F.filter(F.concat(ahead, back), lambda r: r["m"].isNotNull()))
+    at = F.sequence(F.lit(1), F.greatest(F.size(_ + "w"), F.lit(1)))
+    code = min_words + 1  # a run as one number, so that equal ones are found by hashing
+    ahead = F.transform(at, lambda i: i.cast("bigint") * code + _shortest(F.col(_ + "w"), i, min_words, False))
+    back = F.transform(at, lambda i: F.get(F.transform(F.array(_shortest(F.col(_ + "w"), i, min_words, True)), lambda m: (i - m + 1).cast("bigint") * code + m), F.lit(0)))
+    runs = F.array_distinct(F.filter(F.concat(ahead, back), lambda r: r.isNotNull()))
     df = df.withColumn(_ + "runs", runs).withColumn(_ + "levels", F.array(*[F.col(f"{_}l{k}") for k in range(top + 1)]))
-    level = F.floor(F.log2(F.col("m") + F.lit(0.5))).cast("int")
-    df = df.select("doc_id", "mark", _ + "levels", _ + "c", F.explode(_ + "runs").alias("r")).select("doc_id", "mark", "r.start", "r.m", _ + "levels", _ + "c")
-    df = df.withColumn(_ + "k", level)
-    names = F.element_at(F.col(_ + "levels"), F.col(_ + "k") + 1)
-    span = F.pow(F.lit(2), F.col(_ + "k")).cast("int")
-    chars = F.aggregate(F.slice(_ + "c", F.col("start"), F.col("m")), F.lit(0), lambda a, x: a + x)
-    return df.select("doc_id", "mark", "start", "m", F.element_at(names, F.col("start")).alias("a"), F.element_at(names, F.col("start") + F.col("m") - span).alias("b"), chars.alias("chars"))
+    named = F.transform(_ + "runs", lambda r: _name(F.floor(r / code).cast("int"), (r % code).cast("int")))
+    return df.select("doc_id", "mark", F.explode(named).alias("r")).select("doc_id", "mark", "r.*")
+
+
+def _name(start: Column, m: Column) -> Column:
+    """A run's name: two overlapping names of the level that spans half of it at least, with its lines and characters."""
+    level = F.floor(F.log2(m + F.lit(0.5))).cast("int")
+    names = F.element_at(F.col(_ + "levels"), level + 1)
+    span = F.element_at(F.array(*[F.lit(1 << k) for k in range(31)]), level + 1)
+    chars = F.aggregate(F.slice(_ + "c", start, m), F.lit(0), lambda a, x: a + x)
+    return F.struct(start.alias("start"), m.alias("m"), F.element_at(names, start).alias("a"), F.element_at(names, start + m - span).alias("b"), chars.alias("chars"))
 
 
 def later_copies(runs: DataFrame) -> DataFrame:
