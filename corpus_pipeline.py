@@ -1,26 +1,60 @@
-"""The training-data pipeline: quality rules, line dedup, near dedup, mixing, encoding."""
+"""The training-data pipeline over ``documents``.
+
+Five stages, each a DataFrame from a DataFrame: quality rules reject documents, later
+copies of line runs are deleted (documents that lose all their words go), one
+document of each near-duplicate group stays, sources are mixed to their target
+weights (a document's row appears as often as it is taken), and what is left is
+encoded. Between stages the rows are written as Parquet in the shared folder.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from margin_engine.llm.mixing import mixed
-from margin_engine.llm.shared import cut
+from margin_engine.llm import bpe, linedup, mixing, neardup, rules
+from margin_engine.llm.shared import WORD, cut, table
 
+#: No SQL expresses the trees, the sketches or the merges; tests hold the stages against brute force.
 ORACLE_SQL = None
 
 
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return rules.filter_documents(docs, table(spark, sf_dir, "labels"))
+
+
+def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Texts without later copies; a document that had words and keeps none is a copy as a whole and goes."""
+    columns = docs.columns
+    left = linedup.dedup_lines(docs).where((F.col("n_lines_removed") == 0) | F.col("text").rlike(WORD))
+    return left.withColumn("n_chars", F.when(F.col("n_lines_removed") > 0, F.length("text").cast("long")).otherwise(F.col("n_chars"))).select(*columns)
+
+
+def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return neardup.one_of_each(docs, width=5)
+
+
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return mixed(docs)
+    return mixing.mixed(docs)
+
+
+def byte_bpe(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    from margin_engine import _tokenizer_assets
+
+    return bpe.encoded(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
 STAGES = [
+    ("quality_rules", quality_rules),
+    ("line_dedup", line_dedup),
+    ("near_dedup", near_dedup),
     ("mix_sources", mix_sources),
+    ("byte_bpe", byte_bpe),
 ]
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    docs = table(spark, sf_dir, "documents")
     for at, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
         if at < len(STAGES) - 1:
