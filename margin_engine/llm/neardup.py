@@ -9,15 +9,15 @@ probability ``1 - (1 - (1 - 0.8**ROWS) ** BANDS) ** 2``, below 4e-4 with the val
 The flow keeps every step linear in the rows of a key:
 
 1. texts with equal shingle sets collapse to their least doc_id;
-2. band keys that only one set has are dropped before the tables are formed, so
-   a text without look-alikes has no table rows;
-3. in every table, each set meets the key's least doc_id; a signature of two words
-   and the sizes discard hopeless pairs, the full sets decide the rest, and the
-   confirmed links are joined to components;
-4. what is still apart after that, though it shares a key, is compared in full:
-   per key, every set outside the key's largest component meets all sets of the key
-   in other components. So no link is lost, and a large group of near copies, which
-   step 3 has joined, costs nothing again.
+2. band keys that only one set has are dropped before any table is formed, so a
+   text without look-alikes has no table rows;
+3. in two rounds, each set meets one set only: the least of the first members of its
+   band keys that is not in its component yet. A signature of two words and the sizes
+   discard hopeless pairs, the full sets decide the rest, and the confirmed links are
+   joined to components, so a large group of near copies costs a pair per member;
+4. keys whose members are all in one component are dropped, and tables are formed
+   from what is left. Per table key, every set outside the key's largest component meets
+   all sets of the key in other components. So no link between candidates is lost.
 
 Edge cases: null texts and texts without words have an empty set and are linked with
 nothing; shorter texts have their whole word sequence as one shingle; rows that
@@ -97,11 +97,11 @@ def shingle_sets(docs: DataFrame, ids: DataFrame, width: int) -> DataFrame:
     return arrow_map(wanted, "text", ["doc_id"], "doc_id bigint, items array<bigint>", body)
 
 
-def _alike(pairs: DataFrame) -> DataFrame:
-    """Pairs (sizes n, m; signatures) that may reach the similarity."""
-    sizes = F.least("n", "m") * 100 >= F.greatest("n", "m") * PERCENT
-    differ = F.bit_count(F.col("bits_a").bitwiseXOR(F.col("o_bits_a"))) + F.bit_count(F.col("bits_b").bitwiseXOR(F.col("o_bits_b")))
-    return pairs.where(sizes & (F.lit(128) - differ >= LEAST_BITS))
+def _alike(a: str, b: str) -> Column:
+    """Whether two sets (structs of id, n and signature) may reach the similarity."""
+    n, m = F.col(f"{a}.n"), F.col(f"{b}.n")
+    differ = sum((F.bit_count(F.col(f"{a}.{c}").bitwiseXOR(F.col(f"{b}.{c}"))) for c in ("bits_a", "bits_b")), F.lit(0))
+    return (F.least(n, m) * 100 >= F.greatest(n, m) * PERCENT) & (F.lit(128) - differ >= LEAST_BITS)
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -128,16 +128,44 @@ def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return both.select("a", "b", "x", "y").mapInArrow(check, "a bigint, b bigint")
 
 
-def _tables(reps: DataFrame) -> DataFrame:
-    """Table rows (t1, t2, id, n, bits_a, bits_b) of the sets that have company in both collections."""
-    bands = reps.select("id", F.posexplode("keys").alias("band", "key"))
+def _shared_keys(reps: DataFrame) -> DataFrame:
+    """(band, key, one): sets by band key, for keys that several sets have; only sets with such keys in both collections."""
+    bands = reps.select(F.struct("id", "n", "bits_a", "bits_b").alias("one"), F.posexplode("keys").alias("band", "key"))
     shared = bands.groupBy("band", "key").count().where("count > 1").select("band", "key")
-    live = bands.join(shared, ["band", "key"], "left_semi").groupBy("id").agg(F.collect_list(F.struct("band", "key")).alias("live"))
-    one = F.filter("live", lambda e: e["band"] < BANDS)
-    two = F.filter("live", lambda e: e["band"] >= BANDS)
-    live = live.select("id", one.alias("one"), two.alias("two")).where((F.size("one") > 0) & (F.size("two") > 0))
-    rows = live.select("id", F.explode("one.key").alias("t1"), "two").select("id", "t1", F.explode("two.key").alias("t2"))
-    return rows
+    live = cut(bands.join(shared, ["band", "key"], "left_semi").select("band", "key", "one"))
+    both = live.groupBy("one.id").agg(F.min("band").alias("low"), F.max("band").alias("high")).where((F.col("low") < BANDS) & (F.col("high") >= BANDS)).select("id")
+    return cut(live.withColumn("id", F.col("one.id")).join(both, "id", "left_semi").select("band", "key", "one"))
+
+
+def _placed(live: DataFrame, labels: DataFrame) -> DataFrame:
+    """``live`` with every set's component, without the keys whose sets are all in one."""
+    named = live.withColumn("id", F.col("one.id")).join(labels.withColumnRenamed("node", "id"), "id", "left")
+    named = named.select("band", "key", "one", F.coalesce("component", "id").alias("component"))
+    split = named.groupBy("band", "key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("band", "key")
+    return named.join(split, ["band", "key"], "left_semi")
+
+
+def _first_meetings(placed: DataFrame) -> DataFrame:
+    """(a, b): each set b with the least first member a of its keys that is alike and in another component."""
+    heads = placed.groupBy("band", "key").agg(F.min(F.struct("one.id", "one", "component")).alias("head")).select("band", "key", F.col("head.one").alias("head"), F.col("head.component").alias("of_head"))
+    met = placed.join(heads, ["band", "key"]).where((F.col("component") != F.col("of_head")) & _alike("one", "head"))
+    return met.groupBy(F.col("one.id").alias("b")).agg(F.min("head.id").alias("a")).select("a", "b")
+
+
+def _table_meetings(placed: DataFrame) -> DataFrame:
+    """(a, b) of all alike sets that share a key in each collection and are in different components."""
+    live = placed.groupBy("one.id", "component").agg(F.first("one").alias("one"), F.collect_list(F.struct("band", "key")).alias("live"))
+    first, second = F.filter("live", lambda e: e["band"] < BANDS), F.filter("live", lambda e: e["band"] >= BANDS)
+    live = live.select("one", "component", F.transform(first, lambda e: e["key"]).alias("first"), F.transform(second, lambda e: e["key"]).alias("second"))
+    rows = cut(live.select("one", "component", F.explode("first").alias("t1"), "second").select("one", "component", "t1", F.explode("second").alias("t2")))
+    sizes = rows.groupBy("t1", "t2", "component").agg(F.count(F.lit(1)).alias("size"))
+    split = sizes.groupBy("t1", "t2").agg(F.max_by("component", F.struct("size", "component")).alias("major"), F.count(F.lit(1)).alias("parts")).where("parts > 1").drop("parts")
+    apart = rows.join(split, ["t1", "t2"])
+    minor = apart.where("component <> major").select("t1", "t2", F.col("one").alias("p"), F.col("component").alias("of_p"))
+    other = rows.select("t1", "t2", F.col("one").alias("q"), F.col("component").alias("of_q"))
+    keys = (minor["t1"] == other["t1"]) & (minor["t2"] == other["t2"])
+    met = minor.join(other, keys & (F.col("of_p") != F.col("of_q")) & _alike("p", "q"))
+    return met.select(F.least("p.id", "q.id").alias("a"), F.greatest("p.id", "q.id").alias("b")).distinct()
 
 
 def links(docs: DataFrame, width: int) -> tuple[DataFrame, DataFrame]:
@@ -145,37 +173,20 @@ def links(docs: DataFrame, width: int) -> tuple[DataFrame, DataFrame]:
     every = cut(described(docs, width))
     full = every.where("n > 0 and doc_id is not null")
     named = full.groupBy("n", "set_a", "set_b").agg(F.min("doc_id").alias("id"))
-    members = cut(full.join(named, ["n", "set_a", "set_b"]).select("doc_id", "id"))
-    copies = members.where("doc_id <> id").select(F.col("doc_id").alias("a"), F.col("id").alias("b")).distinct()
-    reps = cut(full.join(members.where("doc_id = id").select("doc_id").distinct(), "doc_id", "left_semi").groupBy("n", "set_a", "set_b").agg(
-        F.min("doc_id").alias("id"), F.first("keys").alias("keys"), F.first("bits_a").alias("bits_a"), F.first("bits_b").alias("bits_b")))
-    rows = cut(_tables(reps))
-    facts = reps.select("id", "n", "bits_a", "bits_b")
-    centres = rows.groupBy("t1", "t2").agg(F.min("id").alias("centre"), F.max("id").alias("last")).where("centre <> last").drop("last")
-    star = rows.join(centres, ["t1", "t2"]).where("id <> centre").select(F.col("centre").alias("a"), F.col("id").alias("b")).distinct()
-
-    def candidates(pairs: DataFrame) -> DataFrame:
-        other = facts.select(F.col("id").alias("a"), F.col("n").alias("m"), F.col("bits_a").alias("o_bits_a"), F.col("bits_b").alias("o_bits_b"))
-        return _alike(pairs.join(facts.withColumnRenamed("id", "b"), "b").join(other, "a")).select("a", "b")
-
-    first = cut(candidates(star))
-    crowd = cut(rows.join(centres.select("t1", "t2"), ["t1", "t2"], "left_semi").select("id").distinct())
-    sets = cut(shingle_sets(docs, cut(first.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()), width))
-    found = cut(confirmed(first, sets))
-    labels = components(found)
-    # what shares a key but is still apart
-    where = crowd.join(labels.withColumnRenamed("node", "id"), "id", "left").select("id", F.coalesce("component", "id").alias("component"))
-    placed = cut(rows.join(where, "id"))
-    sizes = placed.groupBy("t1", "t2", "component").agg(F.count(F.lit(1)).alias("size"))
-    split = sizes.groupBy("t1", "t2").agg(F.max_by("component", F.struct("size", "component")).alias("major"), F.count(F.lit(1)).alias("parts")).where("parts > 1").drop("parts")
-    apart = placed.join(split, ["t1", "t2"])
-    minor = apart.where("component <> major").select("t1", "t2", F.col("id").alias("a"), F.col("component").alias("of_a"))
-    rest = minor.join(apart.select("t1", "t2", F.col("id").alias("b"), F.col("component").alias("of_b")), ["t1", "t2"]).where("of_a <> of_b")
-    rest = rest.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    second = cut(candidates(rest).join(first, ["a", "b"], "left_anti"))
-    more_sets = cut(shingle_sets(docs, cut(second.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()), width))
-    linked = found.unionByName(confirmed(second, more_sets)).unionByName(copies)
-    return every, components(linked)
+    members = cut(full.join(named, ["n", "set_a", "set_b"]).select("doc_id", "id", "n", "keys", "bits_a", "bits_b"))
+    copies = members.where("doc_id <> id").select(F.col("doc_id").alias("a"), F.col("id").alias("b"))
+    reps = members.where("doc_id = id").select("id", "n", "keys", "bits_a", "bits_b")
+    live = _shared_keys(reps)
+    sets = cut(shingle_sets(docs, cut(live.select(F.col("one.id").alias("doc_id")).distinct()), width))
+    labels = live.sparkSession.createDataFrame([], "node bigint, component bigint")
+    found = tried = None
+    for _ in range(2):
+        pairs = cut(_first_meetings(_placed(live, labels)))
+        links_ = cut(confirmed(pairs, sets))
+        found, tried = (links_, pairs) if found is None else (found.unionByName(links_), tried.unionByName(pairs))
+        labels = components(found)
+    rest = cut(_table_meetings(cut(_placed(live, labels))).join(tried.distinct(), ["a", "b"], "left_anti"))
+    return every, components(found.unionByName(confirmed(rest, sets)).unionByName(copies))
 
 
 def near_duplicates(docs: DataFrame, width: int) -> DataFrame:
