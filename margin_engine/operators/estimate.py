@@ -127,7 +127,12 @@ def epsilon_trace(sample: DataFrame, kernel: str, sigma: float, c: float, rounds
         _, trace = epsilon_search(x[~held], y[~held], x[held], y[held], kernel, sigma, c, rounds)
         return pd.DataFrame(trace, columns=["round", "epsilon", "residual"])
 
-    return sample.select("row_id", "x", "y", "held").groupBy(F.lit(1)).applyInPandas(run, "round int, epsilon double, residual double")
+    return sample.select("row_id", "x", "y", "held", F.lit(1).alias("one")).groupBy("one").applyInPandas(run, "round int, epsilon double, residual double")
+
+
+def inside_slack(bias: float) -> float:
+    """Added to a one-class margin so that records on the boundary, known up to the solver's tolerance, count as typical."""
+    return 1e-3 * abs(bias)
 
 
 def outlier_rate_search(x: np.ndarray, rate: float, kernel: str, sigma: float, steps: int = 12) -> tuple[float, float, list[tuple[int, float, float]]]:
@@ -139,7 +144,7 @@ def outlier_rate_search(x: np.ndarray, rate: float, kernel: str, sigma: float, s
         mid = (low + high) / 2
         c = math.exp(mid)
         s = dl.decompose(dl.one_class(x, c), dl.Kernel(kernel, sigma), tol=1e-5)
-        share = float((s.margins < -1e-9).mean())
+        share = float((s.margins + inside_slack(s.bias) < 0).mean())
         trace.append((k, c, share))
         best = min(best, (abs(share - rate), c, share))
         if share > rate:  # too many outliers: let single records weigh more
