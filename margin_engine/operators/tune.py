@@ -131,7 +131,7 @@ def loo_exact(x: np.ndarray, y: np.ndarray, c: float, sigma: float) -> float:
         keep = np.arange(len(y)) != i
         f = fit_and_margin(x[keep], y[keep], x[i : i + 1], "binary", "gaussian", c, sigma, 0.0)
         wrong += (1 if f[0] >= 0 else -1) != y[i]
-    return wrong / len(y)
+    return float(wrong) / len(y)
 
 
 def loo_regression_bound(x: np.ndarray, y: np.ndarray, c: float, sigma: float, epsilon: float) -> float:

@@ -136,8 +136,8 @@ def eps_argmin(spark, sf):
 
 # ---- scoring with constant models
 
-_W = {"l_quantity": 0.2, "l_discount": 30.0, "l_extendedprice": -0.0000517}
-_M = "(-4.0 + 0.2 * l_quantity + 30.0 * l_discount - 0.0000517 * l_extendedprice)"
+_W = {"l_quantity": 0.2, "l_discount": 30.0, "l_extendedprice": -0.0000517283461}
+_M = "(-4.0 + 0.2 * l_quantity + 30.0 * l_discount - 0.0000517283461 * l_extendedprice)"
 _ID = "l_orderkey, l_partkey, l_suppkey, l_linenumber"
 
 
