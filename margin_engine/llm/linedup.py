@@ -103,16 +103,16 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """All rows and columns of ``docs``, ``text`` without later copies, and n_lines_removed."""
     gone = later_copies(cut(passages(docs, min_words)))
     gone = gone.select(F.col("doc_id").alias(_ + "id"), F.col("mark").alias(_ + "mark"), F.col("gone").alias(_ + "gone"))
-    joined = docs.join(gone, docs["doc_id"].eqNullSafe(F.col(_ + "id")) & (F.xxhash64(docs["text"]) == F.col(_ + "mark")), "left")
+    joined = docs.join(gone, docs["doc_id"].eqNullSafe(gone[_ + "id"]) & (F.xxhash64(docs["text"]) == gone[_ + "mark"]), "left")
 
     def rebuild(lines: Column) -> Column:
         every = F.sequence(F.lit(1), F.size(lines))
         full = F.filter(every, lambda i: F.element_at(lines, i).rlike(r"[^\x20\x09-\x0D]"))
-        lost = F.element_at(F.transform(F.array(full), lambda f: F.transform(F.col(_ + "gone"), lambda g: F.element_at(f, g))), 1)
+        lost = F.element_at(F.transform(F.array(full), lambda f: F.transform(gone[_ + "gone"], lambda g: F.element_at(f, g))), 1)
         return F.array_join(F.transform(F.array_except(every, lost), lambda i: F.element_at(lines, i)), "\n")
 
-    text = F.when(F.col(_ + "gone").isNull(), docs["text"]).otherwise(F.element_at(F.transform(F.array(F.split(docs["text"], "\n", -1)), rebuild), 1))
-    removed = F.when(F.col(_ + "gone").isNull(), F.lit(0)).otherwise(F.size(_ + "gone"))
+    text = F.when(gone[_ + "gone"].isNull(), docs["text"]).otherwise(F.element_at(F.transform(F.array(F.split(docs["text"], "\n", -1)), rebuild), 1))
+    removed = F.when(gone[_ + "gone"].isNull(), F.lit(0)).otherwise(F.size(gone[_ + "gone"]))
     return joined.select(*[text.alias("text") if c == "text" else docs[c] for c in docs.columns], removed.alias("n_lines_removed"))
 
 

@@ -148,11 +148,11 @@ def mixed(docs: DataFrame, seed: int = 7) -> DataFrame:
     Rows that repeat both doc_id and text are told apart by nothing, so each of
     them is repeated the mean of their copies, rounded up.
     """
-    taken = mix(docs.withColumn("text_mark", F.xxhash64("text")), seed, keep=("text_mark",))
-    taken = taken.groupBy(F.col("doc_id").alias("of"), F.col("text_mark").alias("of_mark")).agg(F.ceil(F.avg("copies")).cast("int").alias("of_copies"))
-    taken = taken.where(F.col("of_copies") > 0)
-    same = docs["doc_id"].eqNullSafe(F.col("of")) & (F.xxhash64(docs["text"]) == F.col("of_mark"))
-    return docs.join(taken, same).withColumn("of_copies", F.explode(F.sequence(F.lit(1), F.col("of_copies")))).select(*[docs[c] for c in docs.columns])
+    marked = docs.select("doc_id", "text", "source", F.xxhash64("text").alias("mx_mark"))
+    taken = mix(marked, seed, keep=("mx_mark",)).groupBy(F.col("doc_id").alias("mx_id"), "mx_mark").agg(F.ceil(F.avg("copies")).cast("int").alias("mx_copies"))
+    taken = taken.where(F.col("mx_copies") > 0)
+    joined = docs.join(taken, docs["doc_id"].eqNullSafe(taken["mx_id"]) & (F.xxhash64(docs["text"]) == taken["mx_mark"]))
+    return joined.select(*[docs[c] for c in docs.columns], F.explode(F.sequence(F.lit(1), taken["mx_copies"])).alias("mx_copy")).drop("mx_copy")
 
 
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -204,7 +204,7 @@ def near_duplicates(docs: DataFrame, width: int) -> DataFrame:
 def one_of_each(docs: DataFrame, width: int = 5) -> DataFrame:
     """The rows of ``docs`` without those that another document of their group stands for."""
     gone = near_duplicates(docs, width).where("not kept").select(F.col("doc_id").alias("nd_gone")).distinct()
-    return docs.join(gone, docs["doc_id"] == F.col("nd_gone"), "left_anti")
+    return docs.join(gone, docs["doc_id"] == gone["nd_gone"], "left_anti")
 
 
 def op4_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
