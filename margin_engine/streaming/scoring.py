@@ -17,6 +17,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 def windowed_rate(scored: DataFrame, width: str, slide: str | None = None, late: str = "1 day", ts: str = "ts", by: str = "event_type") -> DataFrame:
     """(by, start, end, n, outliers): counts of negative margins per window; batch or stream."""
+    scored = scored.withColumn(ts, F.col(ts).cast("timestamp"))
     source = scored.withWatermark(ts, late) if scored.isStreaming else scored
     w = F.window(ts, width, slide) if slide else F.window(ts, width)
     rate = source.groupBy(by, w.alias("w")).agg(F.count(F.lit(1)).alias("n"), F.sum((F.col("margin") < 0).cast("bigint")).alias("outliers"))
@@ -25,7 +26,7 @@ def windowed_rate(scored: DataFrame, width: str, slide: str | None = None, late:
 
 def without_repeats(stream: DataFrame, ids: list[str], late: str = "1 day", ts: str = "ts") -> DataFrame:
     """Exact redeliveries within the watermark go."""
-    return stream.withWatermark(ts, late).dropDuplicatesWithinWatermark(ids) if stream.isStreaming else stream.dropDuplicates(ids)
+    return stream.withColumn(ts, F.col(ts).cast("timestamp")).withWatermark(ts, late).dropDuplicatesWithinWatermark(ids) if stream.isStreaming else stream.dropDuplicates(ids)
 
 
 def running_means(scored: DataFrame, key: str = "user_id", alert_below: float = 0.0) -> DataFrame:

@@ -15,7 +15,7 @@ def spark(tmp_path_factory):
     folder = tmp_path_factory.mktemp("spark")
     s = (
         SparkSession.builder.master("local[4]").appName("tests").config("spark.sql.shuffle.partitions", "4").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false")
-        .config("spark.driver.memory", "4g").config("spark.sql.session.timeZone", "UTC").config("spark.checkpoint.dir", str(folder / "shared")).config("spark.sql.warehouse.dir", str(folder / "warehouse")).getOrCreate()
+        .config("spark.driver.memory", "4g").config("spark.sql.maxMetadataStringLength", "2000").config("spark.sql.session.timeZone", "UTC").config("spark.checkpoint.dir", str(folder / "shared")).config("spark.sql.warehouse.dir", str(folder / "warehouse")).getOrCreate()
     )
     s.sparkContext.setLogLevel("ERROR")
     yield s
