@@ -464,3 +464,34 @@ def outlier_rank(spark, sf):
     df = frames.event_outlier(spark, sf)
     m = models.fit_one_class(df, models.Options(outlier_rate=0.1))
     return models.rank_outliers(m, df, 100).select("row_id", "margin")
+
+
+# ---- builds over all rows, and the table function
+
+
+@query("SELECT i::INT AS place, round(0.01 * pow(10000.0, i / 6.0), 6) AS value FROM range(0, 7) t(i)")
+def grid_points(spark, sf):
+    from margin_engine.operators import distributed
+
+    distributed.register(spark)
+    return spark.sql("SELECT place, round(value, 6) AS value FROM grid_points(0.01D, 100.0D, 7)")
+
+
+@query("SELECT TRUE AS separates, TRUE AS bounded")
+def linear_rounds(spark, sf):
+    """Outer rounds over all lines reach the planted threshold on quantity; the working set stays bounded."""
+    from margin_engine.operators import distributed
+
+    df = frames.line_1d(spark, sf).withColumn("x", F.array((F.get("x", F.lit(0)) - 25.5) / 14.4))
+    m, trace = distributed.fit_linear_rounds(df, 100.0, rounds=4, most=2_000)
+    return spark.createDataFrame([(measure.accuracy(m.predict(df)).first()[0] > 99.0, max(t["working_set"] for t in trace) <= 2_000)], "separates boolean, bounded boolean")
+
+
+@query("SELECT TRUE AS close")
+def cascade(spark, sf):
+    """Vectors of parts, solved again, against one build on a sample."""
+    from margin_engine.operators import distributed
+
+    train, test = split(frames.line_ring(spark, sf))
+    m = distributed.fit_cascade(train, "gaussian", 0.9, 1.0, 4, 600)
+    return spark.createDataFrame([(measure.accuracy(m.predict(test)).first()[0] > 95.0,)], "close boolean")

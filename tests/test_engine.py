@@ -172,3 +172,21 @@ def test_scores_are_written_clustered(spark, sf, tmp_path):
     df = read(spark, sf, "events").withColumn("margin", 60 - F.col("value"))
     write_scores(df, str(tmp_path / "s"), "margin", ["event_type"])
     assert spark.read.parquet(str(tmp_path / "s")).where("margin < 0").count() == df.where("margin < 0").count()
+
+
+def test_pipeline_stages(spark, sf):
+    from pyspark.ml import Pipeline
+
+    from margin_engine.operators import distributed
+
+    df = frames.doc_quality(spark, sf)
+    fitted = Pipeline(stages=[distributed.MarginClassifier()]).fit(df)
+    assert measure.accuracy(fitted.transform(df)).first()[0] > 85
+    one = distributed.OneClassMargin(models.Options(outlier_rate=0.1)).fit(frames.event_outlier(spark, sf))
+    assert "margin" in one.transform(frames.event_outlier(spark, sf)).columns
+
+
+@pytest.mark.parametrize("name", ["grid_points", "linear_rounds", "cascade"])
+def test_full_builds_equal_sql(spark, sf, duck, name):
+    got = [tuple(r) for r in registry.QUERIES[name](spark, sf).collect()]
+    assert sorted(map(str, got)) == sorted(str(tuple(r)) for r in duck.execute(registry.ORACLES[name]).fetchall())
