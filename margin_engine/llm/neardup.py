@@ -11,10 +11,10 @@ The flow keeps every step linear in the rows of a key:
 1. texts with equal shingle sets collapse to their least doc_id;
 2. band keys that only one set has are dropped before any table is formed, so a
    text without look-alikes has no table rows;
-3. in two rounds, each set meets one set only: the least of the first members of its
-   band keys that is not in its component yet. A signature of two words and the sizes
-   discard hopeless pairs, the full sets decide the rest, and the confirmed links are
-   joined to components, so a large group of near copies costs a pair per member;
+3. in four turns, each set meets one set only: of the heads of its band keys, outside
+   its component, the most alike. A signature of two words and the sizes discard
+   hopeless pairs, the full sets decide the rest, and the confirmed links are joined to
+   components, so a large group of near copies costs a pair per member and turn;
 4. keys whose members are all in one component are dropped, and tables are formed
    from what is left. Per table key, every set outside the key's largest component meets
    all sets of the key in other components. So no link between candidates is lost.
@@ -43,7 +43,9 @@ from margin_engine.llm.training import arrow_map
 BANDS, ROWS = 12, 3
 PERCENT = 80
 #: Of the 128 signature bits of a pair at the least similarity, 115 agree on average with a standard deviation of 4.1; a pair needs this many.
-LEAST_BITS = 94
+LEAST_BITS = 98
+#: Turns in which each set meets one other set before tables are formed.
+TURNS = 4
 #: Ids of candidate documents are broadcast up to this many (8 bytes each), else joined by shuffle.
 MOST_IDS = 500_000
 
@@ -97,11 +99,15 @@ def shingle_sets(docs: DataFrame, ids: DataFrame, width: int) -> DataFrame:
     return arrow_map(wanted, "text", ["doc_id"], "doc_id bigint, items array<bigint>", body)
 
 
+def _differing(a: str, b: str) -> Column:
+    """Signature bits in which two sets differ."""
+    return sum((F.bit_count(F.col(f"{a}.{c}").bitwiseXOR(F.col(f"{b}.{c}"))) for c in ("bits_a", "bits_b")), F.lit(0))
+
+
 def _alike(a: str, b: str) -> Column:
     """Whether two sets (structs of id, n and signature) may reach the similarity."""
     n, m = F.col(f"{a}.n"), F.col(f"{b}.n")
-    differ = sum((F.bit_count(F.col(f"{a}.{c}").bitwiseXOR(F.col(f"{b}.{c}"))) for c in ("bits_a", "bits_b")), F.lit(0))
-    return (F.least(n, m) * 100 >= F.greatest(n, m) * PERCENT) & (F.lit(128) - differ >= LEAST_BITS)
+    return (F.least(n, m) * 100 >= F.greatest(n, m) * PERCENT) & (F.lit(128) - _differing(a, b) >= LEAST_BITS)
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -145,11 +151,18 @@ def _placed(live: DataFrame, labels: DataFrame) -> DataFrame:
     return named.join(split, ["band", "key"], "left_semi")
 
 
-def _first_meetings(placed: DataFrame) -> DataFrame:
-    """(a, b): each set b with the least first member a of its keys that is alike and in another component."""
-    heads = placed.groupBy("band", "key").agg(F.min(F.struct("one.id", "one", "component")).alias("head")).select("band", "key", F.col("head.one").alias("head"), F.col("head.component").alias("of_head"))
-    met = placed.join(heads, ["band", "key"]).where((F.col("component") != F.col("of_head")) & _alike("one", "head"))
-    return met.groupBy(F.col("one.id").alias("b")).agg(F.min("head.id").alias("a")).select("a", "b")
+def _meetings(placed: DataFrame, turn: int) -> DataFrame:
+    """(a, b): each set b with the most alike head a, in another component, of its band keys.
+
+    A turn looks at a quarter of the bands, and every key's head is the first of its
+    sets in an order of the turn's own, so later turns offer other heads.
+    """
+    part = placed.where(F.col("band") % TURNS == turn)
+    head = F.min_by(F.struct("one", "component"), F.struct(F.xxhash64(F.lit(turn), "one.id"), "one.id"))
+    heads = part.groupBy("band", "key").agg(head.alias("head")).select("band", "key", F.col("head.one").alias("head"), F.col("head.component").alias("of_head"))
+    met = part.join(heads, ["band", "key"]).where((F.col("component") != F.col("of_head")) & _alike("one", "head"))
+    best = F.max_by("head.id", F.struct(-_differing("one", "head"), -F.col("head.id")))
+    return met.groupBy(F.col("one.id").alias("b")).agg(best.alias("a")).select("a", "b")
 
 
 def _table_meetings(placed: DataFrame) -> DataFrame:
@@ -180,13 +193,14 @@ def links(docs: DataFrame, width: int) -> tuple[DataFrame, DataFrame]:
     sets = cut(shingle_sets(docs, cut(live.select(F.col("one.id").alias("doc_id")).distinct()), width))
     labels = live.sparkSession.createDataFrame([], "node bigint, component bigint")
     found = tried = None
-    for _ in range(2):
-        pairs = cut(_first_meetings(_placed(live, labels)))
+    for turn in range(TURNS):
+        pairs = cut(_meetings(_placed(live, labels), turn))
         links_ = cut(confirmed(pairs, sets))
         found, tried = (links_, pairs) if found is None else (found.unionByName(links_), tried.unionByName(pairs))
         labels = components(found)
     rest = cut(_table_meetings(cut(_placed(live, labels))).join(tried.distinct(), ["a", "b"], "left_anti"))
-    return every, components(found.unionByName(confirmed(rest, sets)).unionByName(copies))
+    tables = confirmed(rest, sets)
+    return every, components(found.unionByName(tables).unionByName(copies))
 
 
 def near_duplicates(docs: DataFrame, width: int) -> DataFrame:
