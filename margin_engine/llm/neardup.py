@@ -12,9 +12,12 @@ The flow keeps every step linear in the rows of a key:
 2. band keys that only one set has are dropped before any table is formed, so a
    text without look-alikes has no table rows;
 3. in four turns, each set meets one set only: of the heads of its band keys, outside
-   its component, the most alike. A signature of two words and the sizes discard
-   hopeless pairs, the full sets decide the rest, and the confirmed links are joined to
-   components, so a large group of near copies costs a pair per member and turn;
+   its component, the most alike. The sizes, a signature of two words and a
+   parity sketch discard hopeless pairs, the full sets decide the rest, and the confirmed
+   links are joined to components, so a large group of near copies costs a pair per
+   member and turn. A parity sketch has a bit for each of ``64 * PARITY`` cells, whether
+   an odd number of shingles fall there; two sets differ in no fewer shingles than their
+   sketches differ in bits, so what it discards below saturation is surely no link;
 4. keys whose members are all in one component are dropped, and tables are formed
    from what is left. Per table key, every set outside the key's largest component meets
    all sets of the key in other components. So no link between candidates is lost.
@@ -42,6 +45,9 @@ from margin_engine.llm.training import arrow_map
 
 BANDS, ROWS = 12, 3
 PERCENT = 80
+#: Words of a set's parity sketch.
+PARITY = 16
+ODD = [f"odd_{w}" for w in range(PARITY)]
 #: Of the 128 signature bits of a pair at the least similarity, 115 agree on average with a standard deviation of 4.1; a pair needs this many.
 LEAST_BITS = 98
 #: Turns in which each set meets one other set before tables are formed.
@@ -88,26 +94,40 @@ def described(docs: DataFrame, width: int) -> DataFrame:
 
 
 def shingle_sets(docs: DataFrame, ids: DataFrame, width: int) -> DataFrame:
-    """(doc_id, items): the full shingle sets of the documents in ``ids``."""
+    """(doc_id, items, odd_0 …): the full shingle sets of the documents in ``ids`` and their parity sketches."""
     powers = tk.Powers()
 
     def body(data, offsets):
         hashes, bounds = tk.shingles(tk.Words(tk.lowered(data), offsets, tk.separators(), powers), width)
-        return {"items": pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(hashes.view(np.int64)))}
+        made = {"items": pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(hashes.view(np.int64)))}
+        cell = tk.mix(hashes) % np.uint64(64 * PARITY)
+        bit, word = np.uint64(1) << (cell & np.uint64(63)), cell >> np.uint64(6)
+        for w, name in enumerate(ODD):
+            made[name] = tk.per_span(np.where(word == w, bit, np.uint64(0)), bounds, np.bitwise_xor).view(np.int64)
+        return made
 
     wanted = docs.select("doc_id", "text").join(small(ids, MOST_IDS), "doc_id", "left_semi")
-    return arrow_map(wanted, "text", ["doc_id"], "doc_id bigint, items array<bigint>", body)
+    return arrow_map(wanted, "text", ["doc_id"], ", ".join(["doc_id bigint", "items array<bigint>", *(f"{name} bigint" for name in ODD)]), body)
 
 
-def _differing(a: str, b: str) -> Column:
-    """Signature bits in which two sets differ."""
-    return sum((F.bit_count(F.col(f"{a}.{c}").bitwiseXOR(F.col(f"{b}.{c}"))) for c in ("bits_a", "bits_b")), F.lit(0))
+def _differing(a: str, b: str, fields: tuple[str, ...] | list[str]) -> Column:
+    """Bits of the given words in which two sets differ."""
+    return sum((F.bit_count(F.col(f"{a}.{c}").bitwiseXOR(F.col(f"{b}.{c}"))) for c in fields), F.lit(0))
 
 
 def _alike(a: str, b: str) -> Column:
-    """Whether two sets (structs of id, n and signature) may reach the similarity."""
+    """Whether two sets (structs of id, n, signature and parity sketch) may reach the similarity.
+
+    At the similarity two sets differ in at most ``most`` shingles. Their sketches then differ in at
+    most as many bits, and where many shingles share a cell, in at most five standard deviations
+    above the expected number.
+    """
     n, m = F.col(f"{a}.n"), F.col(f"{b}.n")
-    return (F.least(n, m) * 100 >= F.greatest(n, m) * PERCENT) & (F.lit(128) - _differing(a, b) >= LEAST_BITS)
+    cells, most = 64 * PARITY, (n + m) * (100 - PERCENT) / (100 + PERCENT)
+    expected = (F.lit(1.0) - F.exp(most * (-2 / cells))) * (cells / 2)
+    spread = F.sqrt((F.lit(1.0) - F.exp(most * (-4 / cells))) * (cells / 4))
+    sizes = F.least(n, m) * 100 >= F.greatest(n, m) * PERCENT
+    return sizes & (F.lit(128) - _differing(a, b, ("bits_a", "bits_b")) >= LEAST_BITS) & (_differing(a, b, ODD) <= F.least(most, expected + spread * 5))
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -135,12 +155,18 @@ def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
 
 def _shared_keys(reps: DataFrame) -> DataFrame:
-    """(band, key, one): sets by band key, for keys that several sets have; only sets with such keys in both collections."""
-    bands = reps.select(F.struct("id", "n", "bits_a", "bits_b").alias("one"), F.posexplode("keys").alias("band", "key"))
+    """(id, band, key): sets by band key, for keys that several sets have; only sets with such keys in both collections."""
+    bands = reps.select("id", F.posexplode("keys").alias("band", "key"))
     shared = bands.groupBy("band", "key").count().where("count > 1").select("band", "key")
-    live = cut(bands.join(shared, ["band", "key"], "left_semi").select("band", "key", "one"))
-    both = live.groupBy("one.id").agg(F.min("band").alias("low"), F.max("band").alias("high")).where((F.col("low") < BANDS) & (F.col("high") >= BANDS)).select("id")
-    return cut(live.withColumn("id", F.col("one.id")).join(both, "id", "left_semi").select("band", "key", "one"))
+    live = cut(bands.join(shared, ["band", "key"], "left_semi").select("id", "band", "key"))
+    both = live.groupBy("id").agg(F.min("band").alias("low"), F.max("band").alias("high")).where((F.col("low") < BANDS) & (F.col("high") >= BANDS)).select("id")
+    return cut(live.join(both, "id", "left_semi").select("id", "band", "key"))
+
+
+def _sketched(live: DataFrame, reps: DataFrame, sets: DataFrame) -> DataFrame:
+    """(band, key, one): ``live`` with what ``_alike`` looks at."""
+    facts = reps.select("id", "n", "bits_a", "bits_b").join(sets.select(F.col("doc_id").alias("id"), *ODD), "id")
+    return cut(live.join(facts.select("id", F.struct("id", "n", "bits_a", "bits_b", *ODD).alias("one")), "id").select("band", "key", "one"))
 
 
 def _placed(live: DataFrame, labels: DataFrame) -> DataFrame:
@@ -161,7 +187,7 @@ def _meetings(placed: DataFrame, turn: int) -> DataFrame:
     head = F.min_by(F.struct("one", "component"), F.struct(F.xxhash64(F.lit(turn), "one.id"), "one.id"))
     heads = part.groupBy("band", "key").agg(head.alias("head")).select("band", "key", F.col("head.one").alias("head"), F.col("head.component").alias("of_head"))
     met = part.join(heads, ["band", "key"]).where((F.col("component") != F.col("of_head")) & _alike("one", "head"))
-    best = F.max_by("head.id", F.struct(-_differing("one", "head"), -F.col("head.id")))
+    best = F.min_by("head.id", F.struct(_differing("one", "head", ODD) / (F.col("one.n") + F.col("head.n")), F.col("head.id")))
     return met.groupBy(F.col("one.id").alias("b")).agg(best.alias("a")).select("a", "b")
 
 
@@ -189,8 +215,9 @@ def links(docs: DataFrame, width: int) -> tuple[DataFrame, DataFrame]:
     members = cut(full.join(named, ["n", "set_a", "set_b"]).select("doc_id", "id", "n", "keys", "bits_a", "bits_b"))
     copies = members.where("doc_id <> id").select(F.col("doc_id").alias("a"), F.col("id").alias("b"))
     reps = members.where("doc_id = id").select("id", "n", "keys", "bits_a", "bits_b")
-    live = _shared_keys(reps)
-    sets = cut(shingle_sets(docs, cut(live.select(F.col("one.id").alias("doc_id")).distinct()), width))
+    keys = _shared_keys(reps)
+    sets = cut(shingle_sets(docs, cut(keys.select(F.col("id").alias("doc_id")).distinct()), width))
+    live = _sketched(keys, reps, sets)
     labels = live.sparkSession.createDataFrame([], "node bigint, component bigint")
     found = tried = None
     for turn in range(TURNS):
