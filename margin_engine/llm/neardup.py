@@ -192,18 +192,23 @@ def _meetings(placed: DataFrame, turn: int) -> DataFrame:
 
 
 def _table_meetings(placed: DataFrame) -> DataFrame:
-    """(a, b) of all alike sets that share a key in each collection and are in different components."""
+    """(a, b) of all alike sets that share a key in each collection and are in different components.
+
+    A pair is made in one table only, that of the least keys it shares in each collection.
+    """
     live = placed.groupBy("one.id", "component").agg(F.first("one").alias("one"), F.collect_list(F.struct("band", "key")).alias("live"))
     first, second = F.filter("live", lambda e: e["band"] < BANDS), F.filter("live", lambda e: e["band"] >= BANDS)
     live = live.select("one", "component", F.transform(first, lambda e: e["key"]).alias("first"), F.transform(second, lambda e: e["key"]).alias("second"))
-    rows = cut(live.select("one", "component", F.explode("first").alias("t1"), "second").select("one", "component", "t1", F.explode("second").alias("t2")))
+    rows = cut(live.select("one", "component", "first", "second", F.explode("first").alias("t1")).select("*", F.explode("second").alias("t2")))
     sizes = rows.groupBy("t1", "t2", "component").agg(F.count(F.lit(1)).alias("size"))
     split = sizes.groupBy("t1", "t2").agg(F.max_by("component", F.struct("size", "component")).alias("major"), F.count(F.lit(1)).alias("parts")).where("parts > 1").drop("parts")
     apart = rows.join(split, ["t1", "t2"])
-    minor = apart.where("component <> major").select("t1", "t2", F.col("one").alias("p"), F.col("component").alias("of_p"))
-    other = rows.select("t1", "t2", F.col("one").alias("q"), F.col("component").alias("of_q"))
+    minor = apart.where("component <> major").select("t1", "t2", F.col("one").alias("p"), F.col("component").alias("of_p"), F.col("first").alias("first_p"), F.col("second").alias("second_p"))
+    other = rows.select("t1", "t2", F.col("one").alias("q"), F.col("component").alias("of_q"), F.col("first").alias("first_q"), F.col("second").alias("second_q"))
     keys = (minor["t1"] == other["t1"]) & (minor["t2"] == other["t2"])
-    met = minor.join(other, keys & (F.col("of_p") != F.col("of_q")) & _alike("p", "q"))
+    least = lambda at: F.array_min(F.array_intersect(f"{at}_p", f"{at}_q"))
+    once = (least("first") == minor["t1"]) & (least("second") == minor["t2"])
+    met = minor.join(other, keys & (F.col("of_p") != F.col("of_q")) & _alike("p", "q") & once)
     return met.select(F.least("p.id", "q.id").alias("a"), F.greatest("p.id", "q.id").alias("b")).distinct()
 
 
