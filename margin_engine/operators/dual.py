@@ -92,16 +92,14 @@ def regression(x: np.ndarray, y: np.ndarray, c: float, epsilon: float) -> Dual:
     return Dual(x, both, np.concatenate([np.ones(n), -np.ones(n)]), np.concatenate([epsilon - y, epsilon + y]), np.full(2 * n, c))
 
 
-def one_class(x: np.ndarray, c: float) -> Dual:
-    """Multipliers in [0, c] that sum to one; c is raised to 1/n at least."""
-    n = len(x)
-    c = min(1.0, max(c, 1.0 / n))
-    start = np.zeros(n)
-    full = int(1.0 / c + 1e-9)
-    start[:full] = c
-    if full < n:
-        start[full] = 1.0 - full * c
-    return Dual(x, np.arange(n), np.ones(n), np.zeros(n), np.full(n, c), 1.0, start)
+def one_class(x: np.ndarray, c: float, copies: np.ndarray | None = None) -> Dual:
+    """Multipliers in [0, c] that sum to one; c is raised to 1/n at least. A row that stands for ``copies`` equal ones has their joint bound."""
+    m = np.ones(len(x)) if copies is None else copies.astype(float)
+    c = min(1.0, max(c, 1.0 / m.sum()))
+    upper = np.minimum(1.0, c * m)
+    before = np.cumsum(upper) - upper
+    start = np.clip(1.0 - before, 0.0, upper)
+    return Dual(x, np.arange(len(x)), np.ones(len(x)), np.zeros(len(x)), upper, 1.0, start)
 
 
 @dataclass

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
@@ -68,6 +69,17 @@ def c_est_ova(spark, sf):
     return out
 
 
+@query(" UNION ALL ".join(f"SELECT {k} AS label, estimate FROM ({_c_sql('linear').replace(_E, _OVA.format(k=k))})" for k in range(10)))
+def c_est_ova_all(spark, sf):
+    """One factor for every label that the table holds."""
+    df = frames.embedding_label(spark, sf)
+    out = None
+    for k in sorted(r["y"] for r in df.select("y").distinct().collect()):
+        one = es.complexity(df.select("row_id", "x", F.when(F.col("y") == k, 1).otherwise(-1).alias("y")), "linear").select(F.lit(k).cast("int").alias("label"), R(F.col("estimate")).alias("estimate"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query("SELECT round(3 * stddev_samp(value), 6) AS estimate FROM events")
 def c_est_regression(spark, sf):
     return es.complexity_regression(read(spark, sf, "events"), "value").select(R(F.col("estimate")).alias("estimate"))
@@ -330,6 +342,20 @@ def ws_retain(spark, sf):
     return spark.createDataFrame([(int(rows[i]["event_id"]), rank(i)) for i in kept], "event_id bigint, rank int")
 
 
+@query("SELECT event_id, rank FROM (SELECT event_id, rank, row_number() OVER (ORDER BY rank, event_id) AS r FROM (SELECT event_id, CASE WHEN value > 30 AND value < 90 THEN 0 WHEN value >= 90 THEN 1 ELSE 2 END AS rank FROM events)) WHERE r <= 200")
+def ws_retain_all(spark, sf):
+    """The same retention over every event: each batch keeps its first 200, and the kept are cut once more."""
+
+    def kept(t: pd.DataFrame) -> pd.DataFrame:
+        t = t.sort_values("event_id", ignore_index=True)
+        beta = np.clip(t["value"].to_numpy(float) - 30, 0, 60)
+        t["rank"] = np.where((beta > 0) & (beta < 60), 0, np.where(beta >= 60, 1, 2)).astype("int32")
+        return t.iloc[dl.retained(beta, np.full(len(beta), 60.0), np.arange(len(beta)), 200)]
+
+    part = read(spark, sf, "events").select("event_id", "value").mapInPandas(lambda ts: map(lambda t: kept(t)[["event_id", "value"]], ts), "event_id bigint, value double")
+    return spark.createDataFrame(kept(part.toPandas())[["event_id", "rank"]], "event_id bigint, rank int")
+
+
 @query("SELECT n, least(n, greatest(2, floor(41943040 / (8 * n))))::BIGINT AS size FROM (SELECT COUNT(*) AS n FROM events UNION ALL SELECT COUNT(*) FROM lineitem)")
 def ws_size(spark, sf):
     ns = [read(spark, sf, t).count() for t in ("events", "lineitem")]
@@ -367,9 +393,7 @@ def hard_margin_1d(spark, sf):
 def svr_closed_form(spark, sf):
     """Noise-free line in a tube of half-width 0.5: the flattest line inside it."""
     df = frames.part_price(spark, sf).withColumn("u", F.get("x", F.lit(0)))
-    some = df.where((F.col("u") % 50).isin(0.0)).groupBy("u").agg(F.min("y").alias("y")).collect()
-    low, high = df.agg(F.min(F.struct("u", "y")), F.max(F.struct("u", "y"))).first()
-    pts = sorted({(r["u"], round(r["y"], 6)) for r in [*some, low, high]})
+    pts = sorted((r["u"], r["y"]) for r in df.select("u", F.round("y", 6).alias("y")).distinct().collect())
     x, y = np.array([[p[0] / 100] for p in pts]), np.array([p[1] for p in pts])
     s = dl.decompose(dl.regression(x, y, 1e5, 0.5), dl.Kernel("linear"), tol=1e-5)
     coef = s.beta[: len(y)] - s.beta[len(y) :]
@@ -384,6 +408,15 @@ def oneclass_parzen(spark, sf):
     return spark.createDataFrame([(len(x), bool(np.allclose(s.beta, 1 / len(x))), bool(abs(s.beta.sum() - 1) < 1e-9))], "n bigint, all_equal boolean, sums_to_one boolean")
 
 
+@query("SELECT COUNT(*) AS n, TRUE AS all_equal, TRUE AS sums_to_one FROM events")
+def oneclass_parzen_all(spark, sf):
+    """The same over every event; equal values are one variable with the sum of their bounds."""
+    rows = read(spark, sf, "events").groupBy("value").agg(F.count(F.lit(1)).alias("n")).orderBy("value").collect()
+    x, m = np.array([[r["value"] / 49] for r in rows]), np.array([float(r["n"]) for r in rows])
+    s = dl.decompose(dl.one_class(x, 1.0 / m.sum(), m), dl.Kernel("gaussian", 1.0), tol=1e-6)
+    return spark.createDataFrame([(int(m.sum()), bool(np.allclose(s.beta * m.sum(), m)), bool(abs(s.beta.sum() - 1) < 1e-9))], "n bigint, all_equal boolean, sums_to_one boolean")
+
+
 @query("SELECT unnest(['binary', 'regression', 'one_class']) AS problem, TRUE AS converged, TRUE AS feasible")
 def kkt_certificate(spark, sf):
     rows = frames.doc_quality(spark, sf).orderBy("row_id").limit(250).collect()
@@ -398,11 +431,14 @@ def kkt_certificate(spark, sf):
 
 @query("SELECT unnest([0.01, 0.05, 0.1])::DOUBLE AS eta, TRUE AS outliers_below, TRUE AS vectors_above")
 def eta_bounds(spark, sf):
-    x = np.array([[r["value"] / 49] for r in read(spark, sf, "events").where("event_id < 500").orderBy("event_id").collect()])
+    """Over all events: equal values are one variable whose bound is the sum of theirs, which leaves the optimum as it is."""
+    rows = read(spark, sf, "events").where("value is not null").groupBy("value").agg(F.count(F.lit(1)).alias("n")).orderBy("value").collect()
+    x, m = np.array([[r["value"] / 49] for r in rows]), np.array([float(r["n"]) for r in rows])
     out = []
     for eta in (0.01, 0.05, 0.1):
-        s = dl.decompose(dl.one_class(x, 1 / (eta * len(x))), dl.Kernel("gaussian", 0.5), tol=1e-6)
-        out.append((eta, bool((s.margins < -1e-5).mean() <= eta + 1 / len(x)), bool((s.beta > 1e-9).mean() >= eta - 1 / len(x))))
+        s = dl.decompose(dl.one_class(x, 1 / (eta * m.sum()), m), dl.Kernel("gaussian", 0.5), tol=1e-6)
+        below, above = m[s.margins < -1e-5].sum() / m.sum(), m[s.beta > 1e-9].sum() / m.sum()
+        out.append((eta, bool(below <= eta + 1 / m.sum()), bool(above >= eta - 1 / m.sum())))
     return spark.createDataFrame(out, "eta double, outliers_below boolean, vectors_above boolean")
 
 

@@ -19,14 +19,16 @@ _DOT = "list_sum(list_transform(list_zip(a.embedding::DOUBLE[], b.embedding::DOU
 _SQ = "list_sum(list_transform(list_zip(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), lambda z: (z[1] - z[2]) * (z[1] - z[2])))"
 
 
-def _pairs(spark, sf):
-    e = read(spark, sf, "embeddings").where("vec_id < 20").select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
-    return e.select(F.col("vec_id").alias("a_id"), F.col("x").alias("a")).crossJoin(F.broadcast(e.select(F.col("vec_id").alias("b_id"), F.col("x").alias("b"))))
+def _pairs(spark, sf, whole=False):
+    """The 20 query rows against themselves, or every row of the table against them."""
+    every = read(spark, sf, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
+    few = every.where("vec_id < 20")
+    return (every if whole else few).select(F.col("vec_id").alias("a_id"), F.col("x").alias("a")).crossJoin(F.broadcast(few.select(F.col("vec_id").alias("b_id"), F.col("x").alias("b"))))
 
 
-def _kernel(f):
+def _kernel(f, whole=False):
     def run(spark, sf):
-        return _pairs(spark, sf).select("a_id", "b_id", R(f(F.col("a"), F.col("b"))).alias("k"))
+        return _pairs(spark, sf, whole).select("a_id", "b_id", R(f(F.col("a"), F.col("b"))).alias("k"))
 
     return run
 
@@ -38,6 +40,7 @@ for _n, _f, _e in (
     ("kernel_sigmoid_pairs", kernels.sigmoid, f"tanh({_DOT})"),
 ):
     query(f"SELECT a.vec_id AS a_id, b.vec_id AS b_id, round({_e}, 6) AS k {_PAIRS}", _n)(_kernel(_f))
+    query(f"SELECT a.vec_id AS a_id, b.vec_id AS b_id, round({_e}, 6) AS k FROM embeddings a JOIN embeddings b ON b.vec_id < 20", _n.replace("pairs", "rows"))(_kernel(_f, whole=True))
 
 
 @query("SELECT vec_id, round(list_sum(list_transform(u, lambda x: x * x)), 6) AS norm2, round(u[1], 6) AS first FROM (SELECT vec_id, list_transform(e, lambda x: x / sqrt(list_sum(list_transform(e, lambda z: z * z)))) AS u FROM (SELECT vec_id, list_transform(embedding::DOUBLE[], lambda x: x * 3) AS e FROM embeddings))")
@@ -275,6 +278,16 @@ def strat_sample_reg(spark, sf):
     return scarce.where("kept <= 15")
 
 
+@query(f"""WITH o AS (SELECT *, row_number() OVER (ORDER BY held, CAST(bin AS VARCHAR)) AS pos, COUNT(*) OVER () AS k FROM (SELECT bin, least(COUNT(*), 300) AS held FROM ({_BINS}) GROUP BY 1)),
+ l AS (SELECT *, CAST(300 - coalesce(SUM(held) OVER (ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS room, k - pos + 1 AS others FROM o),
+ f AS (SELECT arg_min(room // others, pos) AS level, arg_min(room % others, pos) AS rest FROM l WHERE room // others <= held)
+ SELECT bin, CASE WHEN level IS NULL THEN held ELSE least(held, level + CASE WHEN pos > k - rest THEN 1 ELSE 0 END) END AS kept FROM l, f""")
+def strat_sample_reg_all(spark, sf):
+    """Every interval, also those that the quota cuts."""
+    s = sample.stratified_regression(read(spark, sf, "events").select("event_id", "value"), "value", ["event_id"], 300)
+    return s.groupBy("bin").agg(F.count(F.lit(1)).alias("kept"))
+
+
 @query("SELECT y, CASE WHEN n < 60 THEN n ELSE 120 - least(60, (SELECT MIN(n) FROM (SELECT COUNT(*) AS n FROM labels GROUP BY quality))) END AS kept FROM (SELECT CASE WHEN quality = 1 THEN 1 ELSE -1 END AS y, COUNT(*) AS n FROM labels GROUP BY 1)")
 def pool_binary(spark, sf):
     df = read(spark, sf, "labels").select(F.col("doc_id").cast("string").alias("row_id"), F.when(F.col("quality") == 1, 1).otherwise(-1).alias("y"))
