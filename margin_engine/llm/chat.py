@@ -1,15 +1,20 @@
 """Conversations in reply order, from quoted passages.
 
-A line's quote level is the number of ``>`` signs before its text. Runs of quoted lines
-of one level are a passage; its lines are hashed after lower-casing, dropping punctuation at
-their ends and collapsing white space. A quoted line is joined to the earliest message of
-its conversation whose own (unquoted) text has that line, before the message that quotes
-it. A message answers the latest message that its outermost quotes come from; without a
-quote that is found it opens a thread of its own. ``order_key`` is the path of turns from
+A line's quote level is the number of ``>`` signs before its text. A run of quoted lines
+of one level is a passage. Passages and messages are hashed after lower-casing,
+collapsing white space (also line breaks, so it does not matter where lines were wrapped) and
+dropping punctuation at their ends. A passage is looked for, before the message that quotes it, in
+the earliest message of its conversation whose own (unquoted) text is that passage, else has it as a
+paragraph, else as a line or sentence. Only where a passage as a whole is found nowhere, its paragraphs, lines
+and sentences are looked for one by one; those under ``LEAST_CHARS`` characters then link only
+if two of the passage are in the same message. A message answers the latest message that
+its outermost quotes come from, weak links (short pieces) last; without a quote that is found it opens
+a thread of its own. A passage that starts or ends inside a sentence and was wrapped anew
+is found only by its whole sentences. ``order_key`` is the path of turns from
 the thread's first message, so sorting a conversation by it puts every reply below
 what it answers. ``body`` is the text without quotes, ``chat`` the message as a chat line.
 
-The earliest message per line is a minimum with partial aggregation, so a line that
+The earliest message per text is a minimum with partial aggregation, so a text that
 many messages share meets in one row and never as pairs; paths are made by pointer
 doubling over the found replies only.
 
@@ -26,36 +31,81 @@ from pyspark.sql import functions as F
 from margin_engine.llm.shared import cut, table
 
 QUOTE = r"^[ \t]*((?:>[ \t]?)+)"
-#: A quoted line this short (after normalising) links nothing: it would match by chance.
+#: A piece of a passage this short (after normalising) links nothing on its own: it would match by chance.
 LEAST_CHARS = 8
+PARAGRAPH = r"\n[\x20\x09-\x0D]*\n"
+SENTENCE = PARAGRAPH + r"|(?<=[.!?…])[\x20\x09-\x0D]+|(?<=[。！？])"
+#: White space inside a script without spaces is only where a line was wrapped.
+WRAP = r"(?<=[\p{IsHan}\p{IsHiragana}\p{IsKatakana}。、！？])[\x20](?=[\p{IsHan}\p{IsHiragana}\p{IsKatakana}。、！？])"
 
 
-def normalised(line: Column) -> Column:
-    plain = F.regexp_replace(F.lower(line), r"[\x20\x09-\x0D]+", " ")
-    return F.regexp_replace(F.trim(plain), r"^[^\p{L}\p{N}]+|[^\p{L}\p{N}]+$", "")
+def normalised(text: Column) -> Column:
+    plain = F.trim(F.regexp_replace(F.regexp_replace(F.lower(text), r"[\x20\x09-\x0D]+", " "), WRAP, ""))
+    bare = F.regexp_replace(plain, r"^[^\p{L}\p{N}]+|[^\p{L}\p{N}]+$", "")
+    return F.when(bare == "", plain).otherwise(bare)
+
+
+def hashed(text: Column) -> Column:
+    """Null for a text without characters."""
+    plain = normalised(text)
+    return F.when(plain != "", F.xxhash64(plain))
 
 
 def parsed(messages: DataFrame) -> DataFrame:
-    """(conv_id, turn, role, lines): lines as structs of level, text and hash (null for short ones)."""
+    """(conv_id, turn, role, lines): lines as structs of level and text."""
 
     def read(line: Column) -> Column:
         marks = F.regexp_extract(line, QUOTE, 1)
         text = F.regexp_replace(line, QUOTE, "")
-        plain = normalised(text)
         level = F.length(marks) - F.length(F.replace(marks, F.lit(">"), F.lit("")))
-        return F.struct(level.alias("level"), text.alias("text"), F.when(F.length(plain) >= LEAST_CHARS, F.xxhash64(plain)).alias("hash"))
+        return F.struct(level.alias("level"), text.alias("text"))
 
     return messages.select("conv_id", "turn", "role", F.transform(F.split(F.coalesce("text", F.lit("")), "\r?\n", -1), read).alias("lines"))
 
 
+def runs(lines: Column) -> Column:
+    """Runs of lines of one level, as structs of level and text."""
+
+    def joined(line: Column, i: Column) -> Column:
+        text = F.translate(line["text"], "\x01\x02", "  ")
+        again = line["level"] == F.get(lines, i - 1)["level"]
+        return F.when(again, F.concat(F.lit("\n"), text)).otherwise(F.concat(F.lit("\x01"), line["level"].cast("string"), F.lit("\x02"), text))
+
+    parts = F.filter(F.split(F.array_join(F.transform(lines, joined), ""), "\x01", -1), lambda r: r != "")
+    return F.transform(parts, lambda r: F.struct(F.substring_index(r, "\x02", 1).cast("int").alias("level"), F.substring_index(r, "\x02", -1).alias("text")))
+
+
+def pieces(text: Column) -> Column:
+    """The paragraphs, lines and sentences of a run."""
+    return F.array_distinct(F.concat(F.split(text, PARAGRAPH, -1), F.split(text, "\n", -1), F.split(text, SENTENCE, -1)))
+
+
 def reply_links(messages: DataFrame) -> DataFrame:
     """(conv_id, turn, answers): the turn that each quoting message answers."""
-    lines = messages.where("conv_id is not null and turn is not null").select("conv_id", "turn", F.explode("lines").alias("line")).where("line.hash is not null")
-    own = lines.where("line.level = 0").groupBy("conv_id", F.col("line.hash").alias("hash")).agg(F.min("turn").alias("said"))
-    quoted = lines.where("line.level > 0").select("conv_id", "turn", "line.level", "line.hash").distinct()
-    found = quoted.join(own, ["conv_id", "hash"]).where("said < turn")
-    nearest = F.struct(-F.col("level"), F.col("said"))
-    return found.groupBy("conv_id", "turn").agg(F.max_by("said", nearest).alias("answers"))
+    held = messages.where("conv_id is not null and turn is not null").select("conv_id", "turn", runs(F.col("lines")).alias("runs"))
+    said = F.filter("runs", lambda r: r["level"] == 0)
+    # Kinds: 0 the whole message, 1 a run or paragraph, 2 a line or sentence. A text counts with its least kind.
+    own = held.select("conv_id", "turn", F.transform(said, lambda r: r["text"]).alias("said"))
+    own = own.select("conv_id", "turn", F.array(hashed(F.array_join("said", "\n"))).alias("k0"), F.transform(F.array_union("said", F.flatten(F.transform("said", lambda r: F.split(r, PARAGRAPH, -1)))), hashed).alias("k1"), F.transform(F.flatten(F.transform("said", pieces)), hashed).alias("k2"))
+    own = own.select("conv_id", "turn", "k0", F.array_except("k1", "k0").alias("k1"), F.array_except(F.array_except("k2", "k1"), "k0").alias("k2"))
+    kinds = [F.transform(f"k{k}", lambda h, k=k: F.struct(F.lit(k).alias("kind"), h.alias("hash"))) for k in range(3)]
+    own = own.select("conv_id", "turn", F.explode(F.concat(*kinds)).alias("unit")).where("unit.hash is not null")
+    first = [F.min(F.when(F.col("unit.kind") == k, F.col("turn"))).alias(f"said{k}") for k in range(3)]
+    own = own.groupBy("conv_id", F.col("unit.hash").alias("hash")).agg(*first)
+
+    quoted = held.select("conv_id", "turn", F.posexplode("runs").alias("run", "of")).where("of.level > 0")
+    piece = lambda p: F.struct(hashed(p).alias("hash"), F.lit(False).alias("full"), (F.length(normalised(p)) < LEAST_CHARS).alias("short"))
+    full = F.struct(hashed(F.col("of.text")).alias("hash"), F.lit(True).alias("full"), F.lit(False).alias("short"))
+    quoted = quoted.select("conv_id", "turn", "run", "of.level", F.explode(F.concat(F.array(full), F.transform(pieces(F.col("of.text")), piece))).alias("unit"))
+    quoted = quoted.select("conv_id", "turn", "run", "level", "unit.*").where("hash is not null").distinct()
+
+    earlier = [F.when(F.col(f"said{k}") < F.col("turn"), F.col(f"said{k}")) for k in range(3)]
+    found = quoted.join(own, ["conv_id", "hash"]).withColumn("said", F.coalesce(*earlier)).where("said is not null")
+    tier = F.when(F.col("short"), 4).when(~F.col("full"), 3).when(earlier[0].isNotNull(), 0).when(earlier[1].isNotNull(), 1).otherwise(2)
+    found = found.withColumn("tier", tier).groupBy("conv_id", "turn", "run", "level", "tier", "said").agg(F.countDistinct("hash").alias("n")).where("tier < 4 or n > 1")
+    best = found.groupBy("conv_id", "turn", "run", "level").agg(F.max(F.struct(-F.col("tier"), F.col("n") * (F.col("tier") == 4).cast("int"), F.col("said"), F.col("tier"))).alias("best"))
+    nearest = F.struct(-F.col("level"), F.col("best.tier") < 4, F.col("best.said"))
+    return best.groupBy("conv_id", "turn").agg(F.max_by("best.said", nearest).alias("answers"))
 
 
 def thread_paths(links: DataFrame) -> DataFrame:

@@ -295,6 +295,20 @@ def test_quotes_are_linked_and_ordered(spark):
     assert at[3, 0].body == "" and at[1, 0].chat.startswith("<|user|>\nFirst") and chat.threads(df.where("false")).count() == 0
 
 
+def test_quotes_link_as_passages_and_short_messages(spark):
+    long = "We should keep the index sorted. That makes every lookup a binary search.\nInserts cost more, though."
+    rows = [
+        (1, 0, "user", "Shall we sort?\n\nThanks in advance"), (1, 1, "assistant", long), (1, 2, "user", "Why?"), (1, 3, "assistant", "ok, so"), (1, 4, "user", "今日は雨です。"), (1, 5, "user", "???"),
+        (1, 6, "user", "> We should keep the index\n> sorted. That makes every\n> lookup a binary search. Inserts cost\n> more, though.\nfully wrapped anew"),
+        (1, 7, "user", "> lookups aside: That makes\n> every lookup a binary search.\n> Inserts cost more,\n> though.\nsentences, wrapped anew"),
+        (1, 8, "user", "> Why?\nBecause."), (1, 9, "user", "> ok, so\nso what"), (1, 10, "user", "> 今日は\n> 雨です。\nnein"), (1, 11, "user", "> ???\n!"),
+        (1, 12, "user", "A passage of mine\nThanks in advance\nthat has a generic line"), (1, 13, "user", "> A passage of mine\n> Thanks in advance\n> that has a generic line\nyes"),
+        (1, 14, "user", "Why? No."), (1, 15, "user", "> nothing that was said\n> no.\nalone"), (1, 16, "user", "Hm. Oh.\nand a longer end of it"), (1, 17, "user", "> Hm.\n> Oh.\nshort parts of one passage"),
+    ]
+    got = {r.turn: r.answers for r in chat.threads(spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string")).collect()}
+    assert {t: got[t] for t in range(6, 18)} == {6: 1, 7: 1, 8: 2, 9: 3, 10: 4, 11: 5, 12: None, 13: 12, 14: None, 15: None, 16: None, 17: 16}
+
+
 # ---- 7 line dedup
 
 
