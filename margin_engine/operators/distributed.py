@@ -1,9 +1,10 @@
-"""Builds that look at every row, and the facade for ML pipelines.
+"""A build that looks at every row, a bounded one, and the facade for ML pipelines.
 
-``fit_cascade`` solves parts of the data in parallel, keeps their support vectors and
-solves those again. ``fit_linear_rounds`` scores all rows with the current coefficients,
-takes rows that violate worse than the mean into a bounded working set (without a
-sort), and refines; every round is one scan, so rounds are capped and opt-in.
+``fit_cascade`` solves parts of the data in parallel and merges their support vectors in a
+tree; every row is in one part. ``fit_linear_rounds`` is a sample build: it scores all rows with
+the current coefficients, takes rows that violate worse than the mean into a bounded working set
+(without a sort), and refines; every round is one scan, so rounds are capped and opt-in, and
+violators that the cap leaves out are counted in its trace.
 """
 
 from __future__ import annotations
@@ -21,29 +22,47 @@ from margin_engine.operators import dual as dl
 from margin_engine.operators import models, sample, score
 
 
+#: So many parts are merged into one on every level of the cascade.
+MERGED = 4
+
+
 def fit_cascade(df: DataFrame, kernel: str, sigma: float, c: float, parts: int = 8, rows_per_part: int = 2_000) -> models.Model:
-    """Support vectors of hash-dealt parts (each cut to ``rows_per_part`` in hash order), then one final solve over them."""
-    dealt = df.select("row_id", "x", F.col("y").cast("double").alias("y")).withColumn("part", bucket("part", "row_id", buckets=parts).cast("int"))
-    held = sample.bottom(dealt, ["part"], rows_per_part, "cascade", ["row_id"]).drop("rank")
+    """Support vectors of hash-dealt parts, merged and solved again in a tree, then one final solve over them.
+
+    There are at least ``parts`` parts, and as many as hold all rows with about ``rows_per_part``
+    each. A part of one label only passes all its rows on. Rows above a part's margin
+    are dropped for good, so the result is near the optimum over all rows; its size, and
+    that of the last merges, follow the number of support vectors.
+    """
+    data = df.select("row_id", "x", F.col("y").cast("double").alias("y"))
+    parts = max(parts, -(-data.count() // rows_per_part))
+    held = data.withColumn("part", bucket("part", "row_id", buckets=parts).cast("int"))
 
     def vectors(t: pd.DataFrame) -> pd.DataFrame:
         t = t.sort_values("row_id")
         x, y = np.array(t["x"].tolist(), float), t["y"].to_numpy(float)
         if len(np.unique(y)) < 2:
-            return t[["row_id", "x", "y"]].head(20)
+            return t[["row_id", "x", "y", "part"]]
         s = dl.decompose(dl.binary(x, y, c), dl.Kernel(kernel, sigma), tol=1e-2)
-        return t[["row_id", "x", "y"]][s.beta > 1e-9]
+        return t[["row_id", "x", "y", "part"]][s.beta > 1e-9]
 
-    kept = held.groupBy("part").applyInPandas(vectors, "row_id string, x array<double>, y double")
-    rows = kept.select(F.lit("1").alias("class_key"), "row_id", "x", "y", F.lit(c).alias("c"), F.lit(0.0).alias("eps"))
+    while True:
+        held = held.groupBy("part").applyInPandas(vectors, "row_id string, x array<double>, y double, part int")
+        if parts <= MERGED:
+            break
+        parts = -(-parts // MERGED)
+        held = held.withColumn("part", F.floor(F.col("part") / MERGED).cast("int"))
+    rows = held.select(F.lit("1").alias("class_key"), "row_id", "x", "y", F.lit(c).alias("c"), F.lit(0.0).alias("eps"))
     o = models.Options(kernel=kernel, active=False)
     return models._assemble(models._solve_groups(rows, "binary", o, kernel, sigma), "binary", kernel, sigma, c, 0.0, [1], None)
 
 
 def fit_linear_rounds(df: DataFrame, c: float, rounds: int = 5, first: int = 500, add: int = 500, most: int = 5_000, tol: float = 1e-2) -> tuple[models.Model, list[dict]]:
-    """Coefficients over all rows of ``df`` by outer rounds; returns the model and one trace entry per round.
+    """Coefficients from a bounded sample that outer rounds over all rows of ``df`` choose; returns the model and one trace entry per round.
 
-    The working set stays within ``most`` rows: satisfied members go first when it is full.
+    The working set stays within ``most`` rows: satisfied members go first when it is full, and violators
+    that find no place are left out. ``unseen`` of a trace entry counts violators outside the working
+    set; it is 0 in the last one where the result holds for all rows.
     """
     data = df.select("row_id", "x", F.col("y").cast("double").alias("y"))
     work = sample.stratified(data.withColumn("y", F.col("y").cast("int")), "y", ["row_id"], first, first).select("row_id", "x", F.col("y").cast("double").alias("y"))
@@ -56,11 +75,15 @@ def fit_linear_rounds(df: DataFrame, c: float, rounds: int = 5, first: int = 500
         weights, bias, s = dl.linear_coordinates(x, y, c, tol=tol)
         margin = score.dense_margin(F.col("x"), list(weights), bias)
         viol = data.withColumn("violation", F.greatest(F.lit(0.0), 1 - F.col("y") * margin))
-        stats = viol.agg(F.avg("violation").alias("mean"), F.max("violation").alias("max"), F.count_if(F.col("violation") > tol).alias("violators")).first().asDict()
+        outside = ~F.col("row_id").isin(ids)
+        stats = viol.agg(F.avg("violation").alias("mean"), F.max("violation").alias("max"), F.count_if(F.col("violation") > tol).alias("violators"), F.count_if((F.col("violation") > tol) & outside).alias("unseen")).first().asDict()
         trace.append({"round": k, "working_set": len(ids), **stats})
         bar = max(stats["mean"] or 0.0, tol)
-        fresh = viol.where(F.col("violation") > bar).orderBy(order_key(f"round{k}", "row_id"), "row_id").limit(add).collect()
-        new = {r["row_id"]: (r["x"], r["y"]) for r in fresh if r["row_id"] not in rows}
+        worse = viol.where((F.col("violation") > bar) & outside)
+        fresh = worse.orderBy(order_key(f"round{k}", "row_id"), "row_id").limit(add).collect()
+        if not fresh and stats["unseen"]:  # none is worse than the mean: any violator will do
+            fresh = viol.where((F.col("violation") > tol) & outside).orderBy(order_key(f"round{k}", "row_id"), "row_id").limit(add).collect()
+        new = {r["row_id"]: (r["x"], r["y"]) for r in fresh}
         if not new:
             break
         if len(rows) + len(new) > most:
