@@ -36,6 +36,7 @@ class Options:
     total: int = 500_000
     per_value: int = 50_000
     most_rows: int = 3_000
+    one_class_rows: int = 1_000
     scale: bool = True
     order: str = "desc"
     tol: float = 1e-2
@@ -270,7 +271,7 @@ def fit_one_class(df: DataFrame, o: Options | None = None) -> Model:
     kernel = o.kernel or es.kernel_choice(d)
     if kernel == "linear":
         data = data.withColumn("x", prep.unit(F.col("x")))
-    picked = sample.random_sample(data.select("row_id", "x"), min(o.most_rows, 1_000), o.seed, ["row_id"], o.hash_mode).persist()
+    picked = sample.random_sample(data.select("row_id", "x"), min(o.total, o.one_class_rows), o.seed, ["row_id"], o.hash_mode).persist()
     sigma = o.sigma or (es.scalar(es.sigma_regression(picked, order=o.order)) if kernel == "gaussian" else 1.0)
     n = picked.count()
     c = o.complexity or (1.0 / (o.eta * n) if o.eta else None)

@@ -7,6 +7,7 @@ import numpy as np
 import pytest
 
 from margin_engine.operators import dual as dl
+from margin_engine.operators import models
 from margin_engine.plans import methods, preparation, registry  # noqa: F401
 from margin_engine.sources.tables import read
 
@@ -39,3 +40,9 @@ def test_copies_of_a_row_count_as_often_as_they_are():
     one = dl.decompose(dl.one_class(x, 1 / (0.3 * m.sum()), m), k, tol=1e-8)
     all_ = dl.decompose(dl.one_class(np.repeat(x, m, axis=0), 1 / (0.3 * m.sum())), k, tol=1e-8)
     assert np.allclose(np.repeat(one.margins, m), all_.margins, atol=1e-5) and abs(one.beta.sum() - 1) < 1e-9
+
+
+def test_one_class_sample_is_as_large_as_asked(spark):
+    df = spark.range(2_500).selectExpr("cast(id as string) as row_id", "array(cast(id % 97 as double)) as x")
+    small, large = (models.fit_one_class(df, models.Options(kernel="gaussian", sigma=1.0, eta=1.0, one_class_rows=n)) for n in (1_000, 2_500))
+    assert (len(small.coefficients), len(large.coefficients)) == (1_000, 2_500)
