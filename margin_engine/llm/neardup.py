@@ -12,7 +12,7 @@ The flow keeps every step linear in the rows of a key:
 2. band keys that only one set has are dropped before any table is formed, so a
    text without look-alikes has no table rows;
 3. in four turns, each set meets one set only: of the heads of its band keys, outside
-   its component, the most alike. The sizes, a signature of two words and a
+   its component, the most alike. The sizes and a
    parity sketch discard hopeless pairs, the full sets decide the rest, and the confirmed
    links are joined to components, so a large group of near copies costs a pair per
    member and turn. A parity sketch has a bit for each of ``64 * PARITY`` cells, whether
@@ -48,8 +48,6 @@ PERCENT = 80
 #: Words of a set's parity sketch.
 PARITY = 16
 ODD = [f"odd_{w}" for w in range(PARITY)]
-#: Of the 128 signature bits of a pair at the least similarity, 115 agree on average with a standard deviation of 4.1; a pair needs this many.
-LEAST_BITS = 98
 #: Turns in which each set meets one other set before tables are formed.
 TURNS = 4
 #: Ids of candidate documents are broadcast up to this many (8 bytes each), else joined by shuffle.
@@ -66,7 +64,7 @@ def _minhash(hashes: np.ndarray, bounds: np.ndarray, k: int) -> np.ndarray:
 
 
 def described(docs: DataFrame, width: int) -> DataFrame:
-    """(doc_id, n, set_a, set_b, keys, bits_a, bits_b): a document's set size, set hash, band keys and signature."""
+    """(doc_id, n, set_a, set_b, keys): a document's set size, set hash and band keys."""
     powers = tk.Powers()
     n_keys = 2 * BANDS
 
@@ -78,19 +76,14 @@ def described(docs: DataFrame, width: int) -> DataFrame:
         for r in range(1, ROWS):
             keys = tk.mix(keys * np.uint64(0x9E3779B97F4A7C15) + low[:, r::ROWS])
         keys = tk.mix(keys + np.arange(n_keys, dtype=np.uint64))
-        # 128 signature bits: two of each of 64 minhashes
-        bits = [np.zeros(len(low), dtype=np.uint64) for _ in range(2)]
-        for j in range(64):
-            bits[0] |= ((low[:, j] >> np.uint64(7)) & np.uint64(1)) << np.uint64(j)
-            bits[1] |= ((low[:, j] >> np.uint64(19)) & np.uint64(1)) << np.uint64(j)
         n = np.diff(bounds)
         sums = tk.per_span(hashes, bounds)
         other = tk.per_span(tk.mix(hashes), bounds)
         signed = lambda a: pa.array(a.astype(np.uint64).view(np.int64))
         flat = pa.ListArray.from_arrays(pa.array(np.arange(len(n) + 1, dtype=np.int32) * n_keys), signed(keys.ravel()))
-        return {"n": n.astype(np.int64), "set_a": signed(sums), "set_b": signed(other), "keys": flat, "bits_a": signed(bits[0]), "bits_b": signed(bits[1])}
+        return {"n": n.astype(np.int64), "set_a": signed(sums), "set_b": signed(other), "keys": flat}
 
-    return arrow_map(docs, "text", ["doc_id"], "doc_id bigint, n bigint, set_a bigint, set_b bigint, keys array<bigint>, bits_a bigint, bits_b bigint", body)
+    return arrow_map(docs, "text", ["doc_id"], "doc_id bigint, n bigint, set_a bigint, set_b bigint, keys array<bigint>", body)
 
 
 def shingle_sets(docs: DataFrame, ids: DataFrame, width: int) -> DataFrame:
@@ -116,7 +109,7 @@ def _differing(a: str, b: str, fields: tuple[str, ...] | list[str]) -> Column:
 
 
 def _alike(a: str, b: str) -> Column:
-    """Whether two sets (structs of id, n, signature and parity sketch) may reach the similarity.
+    """Whether two sets (structs of id, n and parity sketch) may reach the similarity.
 
     At the similarity two sets differ in at most ``most`` shingles. Their sketches then differ in at
     most as many bits, and where many shingles share a cell, in at most five standard deviations
@@ -127,7 +120,7 @@ def _alike(a: str, b: str) -> Column:
     expected = (F.lit(1.0) - F.exp(most * (-2 / cells))) * (cells / 2)
     spread = F.sqrt((F.lit(1.0) - F.exp(most * (-4 / cells))) * (cells / 4))
     sizes = F.least(n, m) * 100 >= F.greatest(n, m) * PERCENT
-    return sizes & (F.lit(128) - _differing(a, b, ("bits_a", "bits_b")) >= LEAST_BITS) & (_differing(a, b, ODD) <= F.least(most, expected + spread * 5))
+    return sizes & (_differing(a, b, ODD) <= F.least(most, expected + spread * 5))
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -165,8 +158,8 @@ def _shared_keys(reps: DataFrame) -> DataFrame:
 
 def _sketched(live: DataFrame, reps: DataFrame, sets: DataFrame) -> DataFrame:
     """(band, key, one): ``live`` with what ``_alike`` looks at."""
-    facts = reps.select("id", "n", "bits_a", "bits_b").join(sets.select(F.col("doc_id").alias("id"), *ODD), "id")
-    return cut(live.join(facts.select("id", F.struct("id", "n", "bits_a", "bits_b", *ODD).alias("one")), "id").select("band", "key", "one"))
+    facts = reps.select("id", "n").join(sets.select(F.col("doc_id").alias("id"), *ODD), "id")
+    return cut(live.join(facts.select("id", F.struct("id", "n", *ODD).alias("one")), "id").select("band", "key", "one"))
 
 
 def _placed(live: DataFrame, labels: DataFrame) -> DataFrame:
@@ -217,9 +210,9 @@ def links(docs: DataFrame, width: int) -> tuple[DataFrame, DataFrame]:
     every = cut(described(docs, width))
     full = every.where("n > 0 and doc_id is not null")
     named = full.groupBy("n", "set_a", "set_b").agg(F.min("doc_id").alias("id"))
-    members = cut(full.join(named, ["n", "set_a", "set_b"]).select("doc_id", "id", "n", "keys", "bits_a", "bits_b"))
+    members = cut(full.join(named, ["n", "set_a", "set_b"]).select("doc_id", "id", "n", "keys"))
     copies = members.where("doc_id <> id").select(F.col("doc_id").alias("a"), F.col("id").alias("b"))
-    reps = members.where("doc_id = id").select("id", "n", "keys", "bits_a", "bits_b")
+    reps = members.where("doc_id = id").select("id", "n", "keys")
     keys = _shared_keys(reps)
     sets = cut(shingle_sets(docs, cut(keys.select(F.col("id").alias("doc_id")).distinct()), width))
     live = _sketched(keys, reps, sets)

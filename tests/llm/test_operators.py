@@ -274,6 +274,13 @@ def test_site_quality_edges(spark, odd):
     assert quality.site_scores(docs, labels).count() == odd.count() and quality.site_scores(docs.where("false"), labels).count() == 0
 
 
+def test_only_sizes_and_parity_discard_pairs(spark):
+    odd = {name: 0 for name in neardup.ODD}
+    one = F.struct(F.lit(1).alias("id"), F.lit(100).alias("n"), F.lit(0).cast("bigint").alias("bits_a"), F.lit(0).cast("bigint").alias("bits_b"), *[F.lit(v).cast("bigint").alias(c) for c, v in odd.items()])
+    df = spark.range(1).select(one.alias("a"), one.withField("bits_a", F.lit(-1).cast("bigint")).alias("b"), one.withField("n", F.lit(70)).alias("c"))
+    assert tuple(df.select(neardup._alike("a", "b"), neardup._alike("a", "c")).first()) == (True, False)
+
+
 # ---- 6 chat
 
 
