@@ -65,11 +65,10 @@ def _minhash(hashes: np.ndarray, bounds: np.ndarray, k: int) -> np.ndarray:
 
 def described(docs: DataFrame, width: int) -> DataFrame:
     """(doc_id, n, set_a, set_b, keys): a document's set size, set hash and band keys."""
-    powers = tk.Powers()
     n_keys = 2 * BANDS
 
     def body(data, offsets):
-        words = tk.Words(tk.lowered(data), offsets, tk.separators(), powers)
+        words = tk.Words(tk.lowered(data), offsets, tk.separators())
         hashes, bounds = tk.shingles(words, width)
         low = _minhash(hashes, bounds, n_keys * ROWS)
         keys = low[:, 0::ROWS].copy()
@@ -88,10 +87,8 @@ def described(docs: DataFrame, width: int) -> DataFrame:
 
 def shingle_sets(docs: DataFrame, ids: DataFrame, width: int) -> DataFrame:
     """(doc_id, items, odd_0 …): the full shingle sets of the documents in ``ids`` and their parity sketches."""
-    powers = tk.Powers()
-
     def body(data, offsets):
-        hashes, bounds = tk.shingles(tk.Words(tk.lowered(data), offsets, tk.separators(), powers), width)
+        hashes, bounds = tk.shingles(tk.Words(tk.lowered(data), offsets, tk.separators()), width)
         made = {"items": pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(hashes.view(np.int64)))}
         cell = tk.mix(hashes) % np.uint64(64 * PARITY)
         bit, word = np.uint64(1) << (cell & np.uint64(63)), cell >> np.uint64(6)

@@ -54,10 +54,10 @@ def fit_logistic(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 
 
 def train(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    sample, powers, width = labelled_sample(docs, labels, "quality"), tk.Powers(), len(FEATURES)
+    sample, width = labelled_sample(docs, labels, "quality"), len(FEATURES)
 
     def measured(data, offsets):
-        counts, words = base_counts(data, offsets, powers)
+        counts, words = base_counts(data, offsets)
         return {"x": pa.FixedSizeListArray.from_arrays(pa.array(features(data, offsets, counts, words).ravel()), width).cast(pa.list_(pa.float64()))}
 
     rows = arrow_map(sample, "text", ["doc_id", "y"], "doc_id bigint, y int, x array<double>", measured).orderBy("doc_id", "y").toPandas()
@@ -70,10 +70,8 @@ def train(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, np.ndarray, n
 def evidence(docs: DataFrame, model: tuple[np.ndarray, np.ndarray, np.ndarray]) -> DataFrame:
     """(doc_id, host, path, own): each row's own probability, kept off 0 and 1."""
     mean, scale, weights = model
-    powers = tk.Powers()
-
     def body(data, offsets):
-        counts, words = base_counts(data, offsets, powers)
+        counts, words = base_counts(data, offsets)
         z = (features(data, offsets, counts, words) - mean) / scale
         return {"own": np.clip(1 / (1 + np.exp(-np.clip(z @ weights[:-1] + weights[-1], -30, 30))), 0.001, 0.999)}
 

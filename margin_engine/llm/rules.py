@@ -35,10 +35,10 @@ FEATURES = {
 }
 
 
-def base_counts(data: np.ndarray, offsets: np.ndarray, powers: tk.Powers) -> tuple[dict[str, np.ndarray], tk.Words]:
+def base_counts(data: np.ndarray, offsets: np.ndarray) -> tuple[dict[str, np.ndarray], tk.Words]:
     """The exact base counts of a run of documents."""
     n_docs = len(offsets) - 1
-    words = tk.Words(data, offsets, tk.separators(), powers)
+    words = tk.Words(data, offsets, tk.separators())
     lead = np.concatenate([[0], np.cumsum((data & 0xC0) != 0x80)])
     symbol = np.zeros(256, dtype=bool)
     symbol[list(SYMBOLS)] = True
@@ -49,7 +49,7 @@ def base_counts(data: np.ndarray, offsets: np.ndarray, powers: tk.Powers) -> tup
     has = np.searchsorted(words.starts, lines_start) < np.searchsorted(words.starts, lines_end)
     lines_start, lines_end = lines_start[has], lines_end[has]
     line_docs = np.searchsorted(offsets, lines_start, side="right") - 1
-    line_hash = tk.span_hashes(data, lines_start, lines_end, powers)
+    line_hash = tk.span_hashes(data, lines_start, lines_end)
     order = np.lexsort((line_hash, line_docs))
     same = (line_hash[order][1:] == line_hash[order][:-1]) & (line_docs[order][1:] == line_docs[order][:-1])
     dup_lines = np.bincount(line_docs[order][1:][same], minlength=n_docs)
@@ -187,11 +187,11 @@ def boost(x: np.ndarray, y: np.ndarray, monotone: list[int], rounds: int = 60, d
 
 def train(docs: DataFrame, labels: DataFrame) -> Trees | None:
     """Trees from a bounded labelled sample; None if it lacks one of the two labels."""
-    sample, powers = labelled_sample(docs, labels, "quality"), tk.Powers()
+    sample = labelled_sample(docs, labels, "quality")
     width = len(FEATURES)
 
     def measured(data, offsets):
-        counts, words = base_counts(data, offsets, powers)
+        counts, words = base_counts(data, offsets)
         x = features(data, offsets, counts, words)
         return {"x": pa.FixedSizeListArray.from_arrays(pa.array(x.ravel()), width).cast(pa.list_(pa.float64()))}
 
@@ -203,10 +203,8 @@ def train(docs: DataFrame, labels: DataFrame) -> Trees | None:
 
 def judged(docs: DataFrame, model: Trees | None, keep: list[str], threshold: float = 0.5) -> DataFrame:
     """``keep`` columns, the base counts, base_failed, score and kept for every row."""
-    powers = tk.Powers()
-
     def body(data, offsets):
-        counts, words = base_counts(data, offsets, powers)
+        counts, words = base_counts(data, offsets)
         failed = base_failed(counts["n_words"], counts["n_repeat_words"])
         score = np.ones(len(failed)) if model is None else 1 / (1 + np.exp(-model.margin(features(data, offsets, counts, words))))
         return {k: counts[k] for k in BASE} | {"base_failed": failed, "score": score, "kept": ~failed & (score >= threshold)}

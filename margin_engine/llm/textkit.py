@@ -8,14 +8,17 @@ of about ``SLICE`` bytes (one longer document makes a run of its own).
 
 from __future__ import annotations
 
+import hashlib
+
 import numpy as np
 import pyarrow as pa
 
 SLICE = 1 << 20
+#: Bytes up to which spans are hashed side by side.
+LONG = 1 << 11
 _U = np.uint64
-#: The odd multiplier of the rolling hash, its inverse modulo 2**64, and the finaliser's constants.
+#: The odd multiplier of the hashes and the finaliser's constants.
 _BASE = 0x9E3779B97F4A7C15
-_BASE_INV = pow(_BASE, -1, 1 << 64)
 _MIX_1 = 0xBF58476D1CE4E5B9
 _MIX_2 = 0x94D049BB133111EB
 
@@ -30,30 +33,6 @@ def mix(h: np.ndarray) -> np.ndarray:
     return h
 
 
-def _powers(base: int, n: int) -> np.ndarray:
-    out = np.ones(n, dtype=_U)
-    if n > 1:
-        out[1] = _U(base)
-        done = 2
-        while done < n:
-            step = min(done, n - done)
-            out[done : done + step] = out[:step] * _U(pow(base, done, 1 << 64))
-            done += step
-    return out
-
-
-class Powers:
-    """Powers of the base and of its inverse, grown on demand."""
-
-    def __init__(self):
-        self.up = self.down = np.ones(0, dtype=_U)
-
-    def to(self, n: int) -> None:
-        if len(self.up) < n:
-            n = max(n, SLICE + 1)
-            self.up, self.down = _powers(_BASE, n), _powers(_BASE_INV, n)
-
-
 def separators(extra: bytes | None = None, *, letters_only: bool = False) -> np.ndarray:
     """A table of 256 flags: True for bytes that stand between words (space and tab to carriage return)."""
     flags = np.zeros(256, dtype=bool)
@@ -110,12 +89,26 @@ def spans(inside: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
     return starts, np.flatnonzero(inside & ~after) + 1
 
 
-def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, powers: Powers) -> np.ndarray:
-    """One 64-bit hash per span, from prefix sums of a polynomial in the bytes."""
-    powers.to(len(data) + 1)
-    total = np.zeros(len(data) + 1, dtype=_U)
-    np.cumsum((data.astype(_U) + _U(1)) * powers.up[: len(data)], out=total[1:])
-    return mix((total[ends] - total[starts]) * powers.down[starts] + (ends - starts).astype(_U))
+def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """One 64-bit hash per span: its eight-byte words are mixed in one after the other, so no linear relation of bytes cancels.
+
+    All spans advance together by a word a step; those over ``LONG`` bytes are hashed one by one.
+    """
+    size = ends - starts
+    out = mix(size.astype(_U) + _U(_BASE))
+    padded = np.concatenate([data, np.zeros(8, dtype=np.uint8)])
+    words = np.ndarray(len(data) + 1, dtype="<u8", buffer=padded, strides=(1,))
+    left, at, live = size.copy(), starts.copy(), np.flatnonzero((size > 0) & (size <= LONG))
+    left, at = left[live], at[live]
+    while len(live):
+        unused = ((8 - np.minimum(left, 8)) * 8).astype(_U)
+        word = (words[at] << unused) >> unused
+        out[live] = mix((out[live] ^ word) * _U(_BASE) + word)
+        more = left > 8
+        live, left, at = live[more], left[more] - 8, at[more] + 8
+    for i in np.flatnonzero(size > LONG):
+        out[i] = int.from_bytes(hashlib.blake2b(data[starts[i] : ends[i]].tobytes(), digest_size=8).digest(), "little")
+    return out
 
 
 def windows(hashes: np.ndarray, firsts: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -137,10 +130,10 @@ def windows(hashes: np.ndarray, firsts: np.ndarray, width: int) -> tuple[np.ndar
 class Words:
     """Words of a run of documents: spans, hashes, and each document's first word."""
 
-    def __init__(self, data: np.ndarray, offsets: np.ndarray, flags: np.ndarray, powers: Powers):
+    def __init__(self, data: np.ndarray, offsets: np.ndarray, flags: np.ndarray):
         self.starts, self.ends = spans(~flags[data], offsets)
         self.firsts = np.searchsorted(self.starts, offsets)
-        self.hashes = span_hashes(data, self.starts, self.ends, powers)
+        self.hashes = span_hashes(data, self.starts, self.ends)
         self.counts = np.diff(self.firsts)
 
 

@@ -38,16 +38,16 @@ BEGINNINGS = (4, 6)
 ALPHA, BETA, L1, L2, PASSES = 1.0, 1.0, 6.0, 0.1, 3
 
 
-def hashed_features(data: np.ndarray, offsets: np.ndarray, powers: tk.Powers) -> tuple[np.ndarray, np.ndarray]:
+def hashed_features(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(place, document) of every word, word pair and skip-gram occurrence."""
     flags = tk.separators(letters_only=True)
-    words = tk.Words(tk.lowered(data), offsets, flags, powers)
+    words = tk.Words(tk.lowered(data), offsets, flags)
     docs, h = grouped(words.counts), words.hashes
     found = [(h, docs)]
     for k, length in enumerate(BEGINNINGS):
         longer = words.ends - words.starts > length
         at = words.starts[longer]
-        found.append((tk.mix(tk.span_hashes(tk.lowered(data), at, at + length, powers) + np.uint64(k + 1)), docs[longer]))
+        found.append((tk.mix(tk.span_hashes(tk.lowered(data), at, at + length) + np.uint64(k + 1)), docs[longer]))
     for gap, salt in ((1, 0x2545F4914F6CDD1D), (2, 0xDA942042E4DD58B5)):
         same = docs[gap:] == docs[:-gap] if len(docs) > gap else np.zeros(0, bool)
         pair = tk.mix(h[:-gap][same] * np.uint64(salt) + h[gap:][same]) if len(same) else h[:0]
@@ -83,10 +83,10 @@ class Ftrl:
 
 def train(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, np.ndarray, float]:
     """(places, weights, intercept) with non-zero weights only."""
-    sample, powers = labelled_sample(docs, labels, "toxic"), tk.Powers()
+    sample = labelled_sample(docs, labels, "toxic")
 
     def places_of(data, offsets):
-        places, at = _presence(*hashed_features(data, offsets, powers))
+        places, at = _presence(*hashed_features(data, offsets))
         bounds = np.searchsorted(at, np.arange(len(offsets)))
         return {"f": pa.ListArray.from_arrays(pa.array(bounds, pa.int32()), pa.array(places, pa.int32()))}
 
@@ -112,12 +112,10 @@ def train(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, np.ndarray, f
 
 def scored(docs: DataFrame, model: tuple[np.ndarray, np.ndarray, float], keep: list[str]) -> DataFrame:
     places, weights, bias = model
-    powers = tk.Powers()
-
     def body(data, offsets):
         dense = np.zeros(1 << BITS, dtype=np.float32)
         dense[places] = weights
-        at, of = hashed_features(data, offsets, powers)
+        at, of = hashed_features(data, offsets)
         used = np.flatnonzero(dense[at])
         at, of = _presence(at[used], of[used])
         margin = bias + np.bincount(of, dense[at].astype(float), minlength=len(offsets) - 1)

@@ -59,12 +59,31 @@ def docs_of(spark, sf):
 def test_shingles_equal_sets():
     texts = ["a b c d e a b c d", "", "x", "Same Same same", words(50, 1)]
     raw, offs = tk.buffers(pa.array(texts))
-    w = tk.Words(tk.lowered(raw), offs, tk.separators(), tk.Powers())
+    w = tk.Words(tk.lowered(raw), offs, tk.separators())
     h, bounds = tk.shingles(w, 4)
     want = [len({tuple(t.lower().split()[i : i + 4]) for i in range(max(1, len(t.split()) - 3))}) if t.split() else 0 for t in texts]
     assert np.diff(bounds).tolist() == want
 
 
+def parity_words(levels=10):
+    """Two different words whose polynomial hashes modulo a power of two are equal for any odd base."""
+    a = "a"
+    for _ in range(levels):
+        a += a.translate(str.maketrans("ab", "ba"))
+    return a, a.translate(str.maketrans("ab", "ba"))
+
+
+def test_words_that_fool_polynomial_hashes(spark):
+    p, q = parity_words()
+    for x, y in ((p, q), (p * 4, q * 4), ("x" * 8, "x" * 8 + "\0"), ("ab", "ba")):
+        raw, offs = tk.buffers(pa.array([x, y, x]))
+        h = tk.span_hashes(raw, offs[:-1], offs[1:])
+        assert h[0] != h[1] and h[0] == h[2]
+    df = spark.createDataFrame([(1, p), (2, q), (3, f"{p}\n{q}\n{p}")], "doc_id bigint, text string")
+    assert {r.doc_id: r.component_id for r in neardup.near_duplicates(df, 4).collect()} == {1: 1, 2: 2, 3: 3}
+    assert {r.doc_id: r.n_dup_lines for r in rules.judged(df, None, ["doc_id"]).collect()} == {1: 0, 2: 0, 3: 1}
+
+
 def test_slices_cover_all_documents():
     raw, offs = tk.buffers(pa.array(["a" * 50, None, "b" * 500, "", "c"]))
     got = [(a, b) for a, b, *_ in tk.slices(raw, offs, 100)]
