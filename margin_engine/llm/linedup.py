@@ -1,22 +1,21 @@
-"""Deletion of repeated line runs by prefix doubling over line-ID sequences.
-
-A document is its sequence of non-blank lines, each line an ID. Doubling names
-every suffix by its first 1, 2, 4, ... lines: level k+1 pairs two names of level k
-that lie 2**k lines apart, so suffixes with equal names at a level are exactly the
-suffixes that stand together in the suffix array with a common prefix of that many
-lines. Any run of m lines is named by two overlapping names of level log2(m), and
-all suffixes with that name form the interval of the array whose common prefix is
-at least m lines long.
-
-A run counts as a passage from ``MIN_WORDS`` words on. For every line the shortest
-passages that begin and that end there are looked up; their union over all lines
-is the union of all maximal repeated passages, since each maximal run is covered by
-the shortest passages inside it. Levels therefore stop at the one that spans
-``MIN_WORDS`` lines. Each name's first occurrence, in order of (doc_id, place), stays;
-the lines of later ones are deleted. A document can lose a passage it repeats itself.
-
-Names are made inside each document's row, so doubling needs no shuffle. One
-shuffle meets equal names, with partial aggregation for very common lines.
+"""Deletion of repeated line runs through a suffix array over line-ID sequences.
+
+A document is its sequence of non-blank lines, each line an ID of 128 bits. Only lines that stand
+somewhere else too can belong to a repeated run, so the suffixes that begin with such a line are
+put in order; all other lines, and the ends of documents, end a run and are equal to nothing.
+
+*Prefix doubling.* A suffix's rank is the number of suffixes before it, first by one line. In round
+k the pair (own rank, rank of the suffix ``2**k`` lines on) orders by twice as many lines. The second rank stands in the
+document's own row, so a round is a count of the distinct pairs, their order (ranges of pairs, no single task), and a
+join of the new ranks. A suffix that is alone in its rank, or whose run ends within the lines looked at, is settled; a
+document without unsettled suffixes leaves the loop, so rounds follow the logarithm of the longest run.
+
+*Common prefixes.* Two neighbours in the order share ``2**k`` lines if they had one rank in round k. Going down
+through the rounds' ranks adds up the length exactly. A neighbour pair below ``least_lines`` ends an interval of the array;
+all suffixes of an interval share their first ``least_lines`` lines. The first of them in order of
+(doc_id, place) stays, the run at each other one is deleted: over all intervals these are all later
+copies of all maximal runs of ``least_lines`` lines or more. A document can lose a run it repeats itself. ``repeated_runs`` lists the maximal
+runs themselves: the longest common prefix with either neighbour is the longest run that a place shares with any other.
 
 Edge cases: a null text stays null; blank lines are never IDs and never deleted;
 rows that repeat both doc_id and text are one occurrence and fare alike; null
@@ -25,95 +24,140 @@ doc_ids come first in the order; other columns are untouched, whatever their nam
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from margin_engine.llm.shared import WORD, cut, table
+from margin_engine.llm.ordering import in_parts, running
+from margin_engine.llm.shared import cut, table
 
-MIN_WORDS = 50
+LEAST_LINES = 1
+#: Of a line with a character that is no white space.
+FULL = r"[^\x20\x09-\x0D]"
 _ = "ld_"  # prefix of this operator's working columns
 
 
-def _levels(ids: Column, top: int) -> list[Column]:
-    """Names of all runs of 1, 2, 4, ... lines; entry i of level k names lines i .. i + 2**k - 1 (from 1)."""
-    names = [F.col(_ + "l0")]
-    for k in range(top):
-        below, span = F.col(f"{_}l{k}"), 1 << k
-        n = F.size(below) - span
-        pairs = F.transform(F.sequence(F.lit(1), F.greatest(n, F.lit(1))), lambda i: F.xxhash64(F.get(below, i - 1), F.get(below, i - 1 + span)))  # noqa: B023
-        names.append(F.when(n >= 1, pairs).otherwise(F.array().cast("array<bigint>")))
-    return names
-
-
-def _shortest(words: Column, i: Column, reach: int, backward: bool) -> Column:
-    """Lines needed from line i on (or back) to have the least words; null if they are not there."""
-    near = F.slice(words, i, F.lit(reach))
-    if backward:
-        first = F.greatest(i - (reach - 1), F.lit(1))
-        near = F.reverse(F.slice(words, first, i - first + 1))
-    found = F.aggregate(
-        near,
-        F.struct(F.lit(0).cast("bigint").alias("w"), F.lit(0).alias("m")),
-        lambda acc, x: F.when(acc["w"] >= reach, acc).otherwise(F.struct((acc["w"] + x).alias("w"), (acc["m"] + 1).alias("m"))),
-    )
-    return F.element_at(F.transform(F.array(found), lambda f: F.when(f["w"] >= reach, f["m"])), 1)
-
-
-def passages(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """(doc_id, mark, start, m, a, b, chars): the shortest passages of every line, with the run's name."""
-    top = max(0, min_words.bit_length() - 1)
-    lines = F.filter(
-        F.transform(F.split("text", "\n", -1), lambda x: F.struct(F.xxhash64(x).alias("id"), F.regexp_count(x, F.lit(WORD)).cast("bigint").alias("w"), F.length(x).alias("c"))),
-        lambda e: e["w"] > 0,
-    )
-    df = docs.where(F.col("text").isNotNull()).select("doc_id", F.xxhash64("text").alias("mark"), lines.alias(_ + "lines"))
-    df = df.select("doc_id", "mark", F.col(_ + "lines.id").alias(_ + "l0"), F.col(_ + "lines.w").alias(_ + "w"), F.col(_ + "lines.c").alias(_ + "c"))
-    for k, name in enumerate(_levels(F.col(_ + "l0"), top)[1:], start=1):
-        df = df.withColumn(f"{_}l{k}", name)
-    at = F.sequence(F.lit(1), F.greatest(F.size(_ + "w"), F.lit(1)))
-    code = min_words + 1  # a run as one number, so that equal ones are found by hashing
-    ahead = F.transform(at, lambda i: i.cast("bigint") * code + _shortest(F.col(_ + "w"), i, min_words, False))
-    back = F.transform(at, lambda i: F.get(F.transform(F.array(_shortest(F.col(_ + "w"), i, min_words, True)), lambda m: (i - m + 1).cast("bigint") * code + m), F.lit(0)))
-    runs = F.array_distinct(F.filter(F.concat(ahead, back), lambda r: r.isNotNull()))
-    df = df.withColumn(_ + "runs", runs).withColumn(_ + "levels", F.array(*[F.col(f"{_}l{k}") for k in range(top + 1)]))
-    named = F.transform(_ + "runs", lambda r: _name(F.floor(r / code).cast("int"), (r % code).cast("int")))
-    return df.select("doc_id", "mark", F.explode(named).alias("r")).select("doc_id", "mark", "r.*")
-
-
-def _name(start: Column, m: Column) -> Column:
-    """A run's name: two overlapping names of the level that spans half of it at least, with its lines and characters."""
-    level = F.floor(F.log2(m + F.lit(0.5))).cast("int")
-    names = F.element_at(F.col(_ + "levels"), level + 1)
-    span = F.element_at(F.array(*[F.lit(1 << k) for k in range(31)]), level + 1)
-    chars = F.aggregate(F.slice(_ + "c", start, m), F.lit(0), lambda a, x: a + x)
-    return F.struct(start.alias("start"), m.alias("m"), F.element_at(names, start).alias("a"), F.element_at(names, start + m - span).alias("b"), chars.alias("chars"))
-
-
-def later_copies(runs: DataFrame) -> DataFrame:
-    """(doc_id, mark, gone): per document the places, among its non-blank lines, of lines to delete."""
-    name = ["m", "a", "b", "chars"]
-    place = F.struct("doc_id", "mark", "start")
-    intervals = runs.groupBy(*name).agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first <> last").drop("last")
-    later = runs.join(intervals, name).where(~place.eqNullSafe(F.col("first")))
-    gone = later.select("doc_id", "mark", F.explode(F.sequence(F.col("start"), F.col("start") + F.col("m") - 1)).alias("line"))
-    return gone.groupBy("doc_id", "mark").agg(F.collect_set("line").alias("gone"))
-
-
-def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """All rows and columns of ``docs``, ``text`` without later copies, and n_lines_removed."""
-    gone = later_copies(cut(passages(docs, min_words)))
-    gone = gone.select(F.col("doc_id").alias(_ + "id"), F.col("mark").alias(_ + "mark"), F.col("gone").alias(_ + "gone"))
-    joined = docs.join(gone, docs["doc_id"].eqNullSafe(gone[_ + "id"]) & (F.xxhash64(docs["text"]) == gone[_ + "mark"]), "left")
+def mark_of(text: Column) -> Column:
+    """Tells texts of one doc_id apart."""
+    return F.struct(F.xxhash64(text).alias("x"), F.xxhash64(F.lit(1), text).alias("y"))
+
+
+def line_ids(docs: DataFrame) -> DataFrame:
+    """(who, lines): a document's key and the IDs of its non-blank lines; one row for rows that repeat doc_id and text."""
+    lines = F.filter(F.split("text", "\n", -1), lambda x: x.rlike(FULL))
+    ids = F.transform(lines, lambda x: F.struct(F.xxhash64(x).alias("x"), F.xxhash64(F.lit(1), x).alias("y")))
+    who = F.struct("doc_id", mark_of(F.col("text")).alias("mark"))
+    return docs.where(F.col("text").isNotNull()).select(who.alias("who"), ids.alias("lines")).groupBy("who").agg(F.first("lines").alias("lines"))
+
+
+def _rows(suffixes: DataFrame) -> DataFrame:
+    """(who, places, ranks, live): suffixes gathered per document, by place."""
+    row = F.array_sort(F.collect_list(F.struct("place", "rank", "live")))
+    return suffixes.groupBy("who").agg(row.alias("row")).select("who", F.col("row.place").alias("places"), F.col("row.rank").alias("ranks"), F.col("row.live").alias("live"))
+
+
+def first_ranks(docs: DataFrame) -> DataFrame:
+    """The ranks by one line, of the lines that stand at two places or more."""
+    lines = cut(line_ids(docs).select("who", F.posexplode("lines").alias("place", "id")))
+    repeated = lines.groupBy("id").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    named = running(repeated, ["id"], "n").select("id", F.col("before").alias("rank"))
+    return cut(_rows(lines.join(named, "id").select("who", "place", "rank", F.lit(True).alias("live"))))
+
+
+def _doubled(rows: DataFrame, span: int) -> DataFrame:
+    """The next round's rows, from ranks by ``span`` lines."""
+    at = F.sequence(F.lit(0), F.size("places") - 1)
+    within = lambda i, n: F.get("places", i + n) == F.get("places", i) + n
+    then = lambda i: F.when(F.get("live", i) & within(i, span), F.get("ranks", i + span))
+    whole = lambda i: F.coalesce(within(i, 2 * span - 1), F.lit(False))
+    each = F.transform(at, lambda i: F.struct(F.get("places", i).alias("place"), F.get("ranks", i).alias("rank"), F.get("live", i).alias("live"), then(i).alias("then"), whole(i).alias("whole")))
+    suffixes = rows.select("who", F.explode(each).alias("s")).select("who", "s.*")
+    # a run's end (no second rank) comes first, so those keep their rank; the order among equals is that of their places
+    pairs = suffixes.where("live").groupBy("rank", F.coalesce("then", F.lit(-1)).alias("then")).agg(F.count(F.lit(1)).alias("n"))
+    named = running(pairs, ["rank", "then"], "n", "rank").where("then >= 0").select("rank", "then", (F.col("rank") + F.col("before")).alias("to"), (F.col("n") > 1).alias("more"))
+    moved = suffixes.join(named, ["rank", "then"], "left").select("who", "place", F.coalesce("to", "rank").alias("rank"), F.coalesce(F.col("more") & F.col("whole"), F.lit(False)).alias("live"))
+    return cut(_rows(moved))
+
+
+def suffix_array(docs: DataFrame) -> DataFrame:
+    """(who, place, rank, up, down): suffixes that begin with a repeated line, in order of (rank, who, place).
+
+    ``up`` and ``down`` are the lines a suffix shares with the one before it and after it in this order.
+    """
+    rounds, settled = [], []
+    rows = first_ranks(docs)
+    while True:
+        open_ = F.exists("live", lambda x: x)
+        settled.append(rows.where(~open_))
+        rows = rows.where(open_)
+        if rows.isEmpty():
+            break
+        rounds.append(rows)
+        rows = _doubled(rows, 1 << (len(rounds) - 1))
+    done = settled[0]
+    for x in settled[1:]:
+        done = done.unionByName(x)
+    flat = done.select("who", F.explode(F.arrays_zip("places", "ranks")).alias("s")).select("who", F.col("s.places").alias("place"), F.col("s.ranks").alias("rank"))
+    return _common_prefixes(in_parts(flat, ["rank", "who", "place"]), rounds)
+
+
+def _common_prefixes(parts: DataFrame, rounds: list[DataFrame]) -> DataFrame:
+    order = Window.partitionBy("part").orderBy("rank", "who", "place")
+    one = F.struct("who", "place")
+    # the last suffix of each range stands before the first one of the next range that has rows
+    lasts = parts.groupBy("part").agg(F.max(F.struct("rank", "who", "place")).alias("last"))
+    lasts = lasts.select((F.lead("part").over(Window.orderBy("part"))).alias("part"), F.struct("last.who", "last.place").alias("edge"))
+    pairs = parts.withColumn("lagged", F.lag(one).over(order)).join(F.broadcast(lasts.where("part is not null")), "part", "left")
+    pairs = pairs.select("rank", one.alias("own"), F.coalesce("lagged", "edge").alias("other"))
+    shared = pairs.where("other is not null").select("own", "other", F.lit(0).alias("lines"))
+    for k in reversed(range(len(rounds))):
+        ranks = rounds[k].select("who", F.explode(F.filter(F.arrays_zip("places", "ranks", "live"), lambda s: s["live"])).alias("s"))
+        ranks = ranks.select(F.struct("who", F.col("s.places").alias("place")).alias("at"), F.col("s.ranks").alias("r"))
+        shift = lambda c: F.struct(F.col(f"{c}.who").alias("who"), (F.col(f"{c}.place") + F.col("lines")).alias("place"))
+        here = shared.withColumn("at", shift("own")).join(ranks, "at", "left").withColumnRenamed("r", "r_own").withColumn("at", shift("other"))
+        here = here.join(ranks.withColumnRenamed("r", "r_other"), "at", "left")
+        shared = cut(here.select("own", "other", (F.col("lines") + F.when(F.col("r_own") == F.col("r_other"), F.lit(1 << k)).otherwise(F.lit(0))).alias("lines")))
+    up = shared.select("own", F.col("lines").alias("up"))
+    down = shared.select(F.col("other").alias("own"), F.col("lines").alias("down"))
+    zero = lambda c: F.coalesce(c, F.lit(0)).alias(c)
+    return pairs.select("rank", "own").join(up, "own", "left").join(down, "own", "left").select("own.who", "own.place", "rank", zero("up"), zero("down"))
+
+
+def repeated_runs(array: DataFrame) -> DataFrame:
+    """(who, place, lines): the maximal repeated runs, those that no longer one of the same document contains."""
+    longest = array.select("who", "place", F.greatest("up", "down").alias("lines"))
+    reach = F.max(F.col("place") + F.col("lines")).over(Window.partitionBy("who").orderBy("place").rowsBetween(Window.unboundedPreceding, -1))
+    return longest.withColumn("reach", reach).where((F.col("lines") > 0) & (F.col("reach").isNull() | (F.col("place") + F.col("lines") > F.col("reach")))).drop("reach")
+
+
+def later_copies(array: DataFrame, least_lines: int) -> DataFrame:
+    """(who, gone): per document the places, among its non-blank lines, of lines to delete."""
+    held = cut(array.withColumn("begins", (F.col("up") < least_lines).cast("int")).where((F.col("up") >= least_lines) | (F.col("down") >= least_lines)))
+    numbered = cut(running(held, ["rank", "who", "place"], "begins").select("who", "place", (F.col("before") + F.col("begins")).alias("interval")))
+    place = F.struct("who", "place")
+    firsts = numbered.groupBy("interval").agg(F.min(place).alias("first"))
+    later = numbered.join(firsts, "interval").where(place != F.col("first"))
+    gone = later.select("who", F.explode(F.sequence(F.col("place"), F.col("place") + (least_lines - 1))).alias("line"))
+    return gone.groupBy("who").agg(F.collect_set("line").alias("gone"))
+
+
+def dedup_lines(docs: DataFrame, least_lines: int = LEAST_LINES) -> DataFrame:
+    """All rows and columns of ``docs``, ``text`` without later copies, n_lines_removed, and longest_run: the lines of the longest run shared with another place."""
+    array = cut(suffix_array(docs.select("doc_id", "text")))
+    longest = array.groupBy("who").agg(F.max(F.greatest("up", "down")).alias("longest"))
+    found = longest.join(later_copies(array, least_lines), "who", "left")
+    found = found.select(F.col("who.doc_id").alias(_ + "id"), F.col("who.mark").alias(_ + "mark"), F.col("gone").alias(_ + "gone"), F.col("longest").alias(_ + "longest"))
+    joined = docs.join(found, docs["doc_id"].eqNullSafe(found[_ + "id"]) & (mark_of(docs["text"]) == found[_ + "mark"]), "left")
 
     def rebuild(lines: Column) -> Column:
         every = F.sequence(F.lit(1), F.size(lines))
-        full = F.filter(every, lambda i: F.element_at(lines, i).rlike(r"[^\x20\x09-\x0D]"))
-        lost = F.element_at(F.transform(F.array(full), lambda f: F.transform(gone[_ + "gone"], lambda g: F.element_at(f, g))), 1)
+        full = F.filter(every, lambda i: F.element_at(lines, i).rlike(FULL))
+        lost = F.element_at(F.transform(F.array(full), lambda f: F.transform(found[_ + "gone"], lambda g: F.get(f, g))), 1)
         return F.array_join(F.transform(F.array_except(every, lost), lambda i: F.element_at(lines, i)), "\n")
 
-    text = F.when(gone[_ + "gone"].isNull(), docs["text"]).otherwise(F.element_at(F.transform(F.array(F.split(docs["text"], "\n", -1)), rebuild), 1))
-    removed = F.when(gone[_ + "gone"].isNull(), F.lit(0)).otherwise(F.size(gone[_ + "gone"]))
-    return joined.select(*[text.alias("text") if c == "text" else docs[c] for c in docs.columns], removed.alias("n_lines_removed"))
+    untouched = found[_ + "gone"].isNull()
+    text = F.when(untouched, docs["text"]).otherwise(F.element_at(F.transform(F.array(F.split(docs["text"], "\n", -1)), rebuild), 1))
+    removed = F.when(untouched, F.lit(0)).otherwise(F.size(found[_ + "gone"]))
+    return joined.select(*[text.alias("text") if c == "text" else docs[c] for c in docs.columns], removed.alias("n_lines_removed"), F.coalesce(found[_ + "longest"], F.lit(0)).alias("longest_run"))
 
 
 def op7_dedup_lines(spark: SparkSession, sf_dir: str) -> DataFrame:

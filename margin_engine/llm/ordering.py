@@ -7,6 +7,8 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from margin_engine.llm.shared import cut
+
 BUCKET_ROWS = 150
 MOST_BUCKETS = 1 << 16
 
@@ -52,3 +54,25 @@ def with_next(docs: DataFrame, key: str, ties: list[Column]) -> tuple[DataFrame,
     rows = rows.repartition("bucket")
     order = Window.partitionBy("bucket").orderBy("ghost", F.col(key).asc_nulls_last(), *ties)
     return rows, order
+
+
+def in_parts(df: DataFrame, keys: list[str]) -> DataFrame:
+    """``df``, written, with ``part``: the number of its range of ``keys``, so that ranges can be worked on alone and joined by their few sums."""
+    return cut(df.repartitionByRange(*keys).withColumn("part", F.spark_partition_id()))
+
+
+def running(df: DataFrame, keys: list[str], weight: str, segment: str | None = None) -> DataFrame:
+    """``df`` with ``before``: the sum of ``weight`` over the earlier rows in order of ``keys``, and of the same ``segment``, if given.
+
+    ``keys`` must be unique and begin with ``segment``. Every range of keys is summed on its own; only segments
+    that reach over several ranges (two at most begin or end in each) need the sums of others.
+    """
+    parts = in_parts(df if segment else df.withColumn("every", F.lit(0)), keys if segment else ["every", *keys])
+    by = segment or "every"
+    inside = Window.partitionBy("part", by).orderBy(*keys).rowsBetween(Window.unboundedPreceding, -1)
+    ends = parts.groupBy("part").agg(F.array_distinct(F.array(F.min(by), F.max(by))).alias("e")).select(F.explode("e").alias(by)).distinct()
+    sums = parts.join(F.broadcast(ends), by).groupBy(by, "part").agg(F.sum(weight).alias("w"))
+    earlier = Window.partitionBy(by).orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = sums.select(by, "part", F.sum("w").over(earlier).alias("offset")).where("offset is not null")
+    own = parts.withColumn("inside", F.sum(weight).over(inside)).join(F.broadcast(offsets), [by, "part"], "left")
+    return own.withColumn("before", F.coalesce("inside", F.lit(0)) + F.coalesce("offset", F.lit(0))).drop("part", "inside", "offset", *([] if segment else ["every"]))

@@ -338,17 +338,18 @@ def test_quotes_link_as_passages_and_short_messages(spark):
 # ---- 7 line dedup
 
 
-def brute_lines(d, least=50):
-    seqs = {k: [(l, len(WORD.findall(l))) for l in (t or "").split("\n")] for k, t in d.items()}
-    full = {k: [(j, l, w) for j, (l, w) in enumerate(s) if w] for k, s in seqs.items()}
+def brute_lines(d, least=1):
+    """Each text without the later copies of all maximal repeated runs of ``least`` lines or more."""
+    seqs = {k: (t or "").split("\n") for k, t in d.items()}
+    full = {k: [(j, l) for j, l in enumerate(s) if WORD.search(l)] for k, s in seqs.items()}
     where = defaultdict(list)
     for k in sorted(full):
-        for i, (_, l, _) in enumerate(full[k]):
+        for i, (_, l) in enumerate(full[k]):
             where[l].append((k, i))
     out = {}
     for k, s in full.items():
         gone = set()
-        for i, (_, l, _) in enumerate(s):
+        for i, (_, l) in enumerate(s):
             best = 0
             for k2, i2 in where[l]:
                 if (k2, i2) >= (k, i):
@@ -357,31 +358,68 @@ def brute_lines(d, least=50):
                 while i + m < len(s) and i2 + m < len(full[k2]) and s[i + m][1] == full[k2][i2 + m][1]:
                     m += 1
                 best = max(best, m)
-            if sum(x[2] for x in s[i : i + best]) >= least:
+            if best >= least:
                 gone.update(x[0] for x in s[i : i + best])
-        out[k] = "\n".join(l for j, (l, _) in enumerate(seqs[k]) if j not in gone)
+        out[k] = "\n".join(l for j, l in enumerate(seqs[k]) if j not in gone)
     return out
 
 
-def test_line_dedup_equals_brute_force(spark, sf):
+def brute_runs(d):
+    """{(key, place): lines}: the maximal runs that stand at some other place too."""
+    full = {k: [l for l in (t or "").split("\n") if WORD.search(l)] for k, t in d.items()}
+    where = defaultdict(list)
+    for k, s in full.items():
+        for i, l in enumerate(s):
+            where[l].append((k, i))
+    out = {}
+    for k, s in full.items():
+        reach = 0
+        for i, l in enumerate(s):
+            best = 0
+            for k2, i2 in where[l]:
+                m = 0
+                while (k2, i2) != (k, i) and i + m < len(s) and i2 + m < len(full[k2]) and s[i + m] == full[k2][i2 + m]:
+                    m += 1
+                best = max(best, m)
+            if best and i + best > reach:
+                out[k, i], reach = best, i + best
+    return out
+
+
+def test_line_dedup_equals_brute_force(spark):
+    sf = "/root/testdata/sf0.01"
     d = docs_of(spark, sf)
-    got = {r.doc_id: r.text for r in linedup.dedup_lines(table(spark, sf, "documents").select("doc_id", "text")).collect()}
-    assert got == brute_lines(d)
+    docs = table(spark, sf, "documents").select("doc_id", "text")
+    got = linedup.dedup_lines(docs).collect()
+    assert {r.doc_id: r.text for r in got} == brute_lines(d)
+    runs = {(r.who.doc_id, r.place): r.lines for r in linedup.repeated_runs(linedup.suffix_array(docs)).collect()}
+    assert runs == brute_runs(d) and max(runs.values()) == max(r.longest_run for r in got)
 
 
-def test_line_runs_of_any_length(spark):
+@pytest.mark.parametrize("least", [1, 2, 3, 5])
+def test_line_runs_of_any_length(spark, least):
     rng = random.Random(2)
     pool = [" ".join(f"{c}{k}" for k in range(n)) for c, n in zip("abcdefgh", (1, 2, 3, 5, 9, 20, 60, 1))]
-    rows = {i: "\n".join(rng.choice([*pool, ""]) for _ in range(rng.randint(0, 80))) for i in range(25)}
-    got = {r.doc_id: r.text for r in linedup.dedup_lines(spark.createDataFrame(list(rows.items()), "doc_id bigint, text string")).collect()}
-    assert got == brute_lines(rows)
+    rows = {i: "\n".join(rng.choice([*pool, "", f"own {i} {rng.random()}"]) for _ in range(rng.randint(0, 80))) for i in range(25)}
+    rows |= {40 + i: "\n".join(["same"] * (37 + i)) for i in range(3)} | {50: rows[3], 51: rows[3] + "\nmore"}
+    df = spark.createDataFrame(list(rows.items()), "doc_id bigint, text string")
+    got = {r.doc_id: r.text for r in linedup.dedup_lines(df, least).collect()}
+    assert got == brute_lines(rows, least)
+    if least == 1:
+        array = [(r.rank, r.who, r.place, r.up) for r in linedup.suffix_array(df).collect()]
+        assert {(r.who.doc_id, r.place): r.lines for r in linedup.repeated_runs(linedup.suffix_array(df)).collect()} == brute_runs(rows)
+        lines = {k: [l for l in t.split("\n") if WORD.search(l)] for k, t in rows.items()}
+        array.sort(key=lambda r: (r[0], r[1], r[2]))
+        for (_, w, i, _), (_, v, j, up) in zip(array, array[1:]):  # neighbours share what ``up`` says, and no more
+            a, b = lines[w.doc_id][i:], lines[v.doc_id][j:]
+            assert a[:up] == b[:up] and (a[up : up + 1] != b[up : up + 1] or up == min(len(a), len(b)))
 
 
 def test_line_dedup_edges(spark, odd, clashing):
     got = linedup.dedup_lines(clashing)
-    assert got.columns == [*clashing.columns, "n_lines_removed"] and got.count() == clashing.count()
+    assert got.columns == [*clashing.columns, "n_lines_removed", "longest_run"] and got.count() == clashing.count()
     at = {r.doc_id: r for r in got.collect()}
-    assert at[9].text == "intro line\nend" and at[0].text is None and at[8].n_lines_removed == 0
+    assert at[9].text == "intro line\nend" and at[0].text is None and at[8].n_lines_removed == 0 and at[8].longest_run == 2
     assert linedup.dedup_lines(odd.where("false")).count() == 0
 
 
