@@ -20,7 +20,8 @@ doubling over the found replies only.
 
 Edge cases: null texts are empty messages; rows that repeat a conversation and turn share
 one parent; null conv_ids or turns are returned with no links; a conversation of
-any length, and one that holds most rows, is spread over tasks; other columns are dropped.
+any length, and one that holds most rows, is spread over tasks; turns of any size and sign are kept apart and in order;
+very long messages are ordinary rows; other columns are dropped.
 """
 
 from __future__ import annotations
@@ -28,7 +29,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from margin_engine.llm.shared import cut, table
+from margin_engine.llm.shared import cut, drop, table
 
 QUOTE = r"^[ \t]*((?:>[ \t]?)+)"
 #: A piece of a passage this short (after normalising) links nothing on its own: it would match by chance.
@@ -108,15 +109,20 @@ def reply_links(messages: DataFrame) -> DataFrame:
     return best.groupBy("conv_id", "turn").agg(F.max_by("best.said", nearest).alias("answers"))
 
 
+def turn_key(turn: Column) -> Column:
+    """16 hex digits that sort as the turns do, whatever their size and sign."""
+    return F.lpad(F.hex(turn.cast("bigint").bitwiseXOR(F.lit(-(1 << 63)))), 16, "0")
+
+
 def thread_paths(links: DataFrame) -> DataFrame:
     """(conv_id, turn, root, path, depth): each linked message's chain of turns below its root.
 
     A round joins every chain to the chain of its head, so chains double; a chain is
     done when its head answers nothing. Turns fall along a chain, so there are no cycles.
     """
-    key = lambda c: F.lpad(c.cast("string"), 12, "0")
-    chains = cut(links.select("conv_id", "turn", F.col("answers").alias("head"), key(F.col("turn")).alias("path"), F.lit(1).alias("depth"), F.lit(False).alias("done")))
+    chains = cut(links.select("conv_id", "turn", F.col("answers").alias("head"), turn_key(F.col("turn")).alias("path"), F.lit(1).alias("depth"), F.lit(False).alias("done")))
     while not chains.where("not done").isEmpty():
+        held = chains
         up = chains.select(F.col("conv_id"), F.col("turn").alias("head"), F.col("head").alias("above"), F.col("path").alias("above_path"), F.col("depth").alias("above_depth"), F.col("done").alias("above_done"))
         step = chains.join(up, ["conv_id", "head"], "left")
         linked = F.col("above").isNotNull()
@@ -126,7 +132,8 @@ def thread_paths(links: DataFrame) -> DataFrame:
                 F.when(linked, F.col("depth") + F.col("above_depth")).otherwise(F.col("depth")).alias("depth"), (F.col("done") | ~linked | F.coalesce("above_done", F.lit(False))).alias("done"),
             )
         )
-    return chains.select("conv_id", "turn", F.col("head").alias("root"), F.concat_ws("/", key(F.col("head")), "path").alias("path"), "depth")
+        drop(held)
+    return chains.select("conv_id", "turn", F.col("head").alias("root"), F.concat_ws("/", turn_key(F.col("head")), "path").alias("path"), "depth")
 
 
 def threads(messages: DataFrame) -> DataFrame:
@@ -134,11 +141,10 @@ def threads(messages: DataFrame) -> DataFrame:
     held = parsed(messages.select("conv_id", "turn", "role", "text"))
     links = cut(reply_links(held))
     paths = thread_paths(links).join(links, ["conv_id", "turn"])
-    key = F.lpad(F.col("turn").cast("string"), 12, "0")
     out = held.join(paths, ["conv_id", "turn"], "left")
     body = F.trim(F.array_join(F.transform(F.filter("lines", lambda e: e["level"] == 0), lambda e: e["text"]), "\n"), F.lit(" \t\n\r"))
     out = out.select(
-        "conv_id", "turn", "role", "answers", F.coalesce("root", "turn").alias("root"), F.coalesce("depth", F.lit(0)).alias("depth"), F.coalesce("path", key).alias("order_key"),
+        "conv_id", "turn", "role", "answers", F.coalesce("root", "turn").alias("root"), F.coalesce("depth", F.lit(0)).alias("depth"), F.coalesce("path", turn_key(F.col("turn"))).alias("order_key"),
         F.size(F.filter("lines", lambda e: e["level"] > 0)).alias("n_quoted"), body.alias("body"),
     )
     return out.withColumn("chat", F.concat(F.lit("<|"), F.coalesce("role", F.lit("user")), F.lit("|>\n"), F.col("body"), F.lit("\n")))

@@ -1,15 +1,16 @@
 """Threshold-scaled document fingerprints.
 
 The sketch of a text keeps every five-word shingle hash below a fixed share of
-the hash range, so sketches of texts of any two sizes were cut at the same
-place: they merge by union and estimate containment without bias. A text with
-fewer than ``FLOOR`` such hashes keeps its ``FLOOR`` smallest instead, and its
-sketch says up to which hash it is complete; two sketches are compared up to the
-lower of their limits.
+the hash range, whatever the text's length, so sketches of texts of any two sizes were cut at the same
+place: they merge by union and estimate containment without bias. Beside the hashes a sketch
+holds the number of the text's distinct shingles, which an empty sketch alone would not tell.
 
-A fingerprint reads ``limit:hash,hash,...`` in 16 hex digits each, ascending.
+A fingerprint reads ``number:hash,hash,...``, the hashes in 16 hex digits each, ascending.
 
-Edge cases: a null text counts as empty and has the fingerprint of no hashes;
+Likeness is the share of the smaller sketch's hashes that the other one has too. A very short text may keep no hash at
+all; then nothing can be estimated, and its likeness to another is 1 if their fingerprints are equal and 0 if not.
+
+Edge cases: a null text counts as empty and has the fingerprint ``0:``;
 two texts without words have likeness 1, one without words and one with words
 0; rows that share a doc_id are ordered by text; null doc_ids come last;
 a table of one row has itself as next document; an empty table gives an empty
@@ -26,9 +27,8 @@ from margin_engine.llm.shared import SPACE, table
 
 WIDTH = 5
 #: One hash in ``1 << SHARE_BITS`` is kept.
-SHARE_BITS = 3
-FLOOR = 32
-_LOWEST, _HIGHEST = -(1 << 63), (1 << 63) - 1
+SHARE_BITS = 2
+_LOWEST = -(1 << 63)
 _LIMIT = _LOWEST + (1 << (64 - SHARE_BITS))
 
 
@@ -47,45 +47,31 @@ def _bound(value: Column, body) -> Column:
 
 
 def sketch(text: Column) -> Column:
-    """struct(limit, hashes): sorted distinct hashes, complete up to ``limit`` inclusive."""
+    """struct(n, hashes): the number of distinct shingles, and the sorted hashes below the threshold."""
 
     def cut_down(hashes: Column) -> Column:
-        under = F.array_sort(F.array_distinct(F.filter(hashes, lambda h: h <= _LIMIT)))
+        return F.struct(F.size(hashes).alias("n"), F.array_sort(F.filter(hashes, lambda h: h <= _LIMIT)).alias("hashes"))
 
-        def choose(kept: Column) -> Column:
-            every = F.array_sort(F.array_distinct(hashes))
-            floor = _bound(
-                every,
-                lambda a: F.when(F.size(a) <= FLOOR, F.struct(F.lit(_HIGHEST).alias("limit"), a.alias("hashes"))).otherwise(
-                    F.struct(F.element_at(a, FLOOR).alias("limit"), F.slice(a, 1, FLOOR).alias("hashes"))
-                ),
-            )
-            return F.when(F.size(kept) >= FLOOR, F.struct(F.lit(_LIMIT).alias("limit"), kept.alias("hashes"))).otherwise(floor)
+    words = F.filter(F.split(F.lower(text), SPACE), lambda w: w != "")
+    return _bound(words, lambda w: _bound(F.array_distinct(_shingle_hashes(w)), cut_down))
 
-        return _bound(under, choose)
 
-    words = F.filter(F.split(F.lower(text), SPACE), lambda w: w != "")
-    return _bound(words, lambda w: _bound(_shingle_hashes(w), cut_down))
+def merged(a: Column, b: Column) -> Column:
+    """The hashes of two texts taken together."""
+    return F.array_sort(F.array_union(a["hashes"], b["hashes"]))
 
 
 def written(s: Column) -> Column:
     """The sketch as text; unsigned order of the digits is the order of the hashes."""
     digits = lambda h: F.lpad(F.hex(h.bitwiseXOR(F.lit(_LOWEST))), 16, "0")
-    return F.lower(F.concat(digits(s["limit"]), F.lit(":"), F.array_join(F.transform(s["hashes"], digits), ",")))
+    return F.lower(F.concat(s["n"].cast("string"), F.lit(":"), F.array_join(F.transform(s["hashes"], digits), ",")))
 
 
 def containment(a: Column, b: Column) -> Column:
     """Estimated share of the smaller text's shingles that the other one has too."""
-    limit = F.least(a["limit"], b["limit"])
-
-    def compare(p: Column) -> Column:
-        least = F.least(F.size(p["a"]), F.size(p["b"]))
-        both_empty = (F.size(a["hashes"]) == 0) & (F.size(b["hashes"]) == 0)
-        shared = F.size(F.array_intersect(p["a"], p["b"]))
-        return F.when(both_empty, F.lit(1.0)).when(least == 0, F.lit(0.0)).otherwise(shared / least)
-
-    upto = lambda s: F.filter(s["hashes"], lambda h: h <= limit)
-    return _bound(F.struct(upto(a).alias("a"), upto(b).alias("b")), compare)
+    least = F.least(F.size(a["hashes"]), F.size(b["hashes"]))
+    shared = F.size(F.array_intersect(a["hashes"], b["hashes"]))
+    return F.when(least > 0, shared / least).otherwise((a == b).cast("double"))
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:

@@ -6,7 +6,9 @@ is the mean of its documents' probabilities shrunk towards the global mean, a pa
 shrunk towards its host's posterior. The strength of each prior is estimated from
 the groups themselves (method of moments on their means), so hosts with few
 documents stay near the global rate and large ones speak for themselves. A
-document's score adds the evidence of its host and path to its own, on the log-odds scale.
+document's score adds the evidence of its host and path to its own, on the log-odds scale;
+the document itself is left out of that evidence, so it is not counted twice and a lone document does not confirm itself.
+``from_url`` takes host and path from an address.
 
 Edge cases: a null text has the statistics of an empty one; a null host or path is a
 group of its own; with one group only, or groups that don't differ, the priors take
@@ -37,6 +39,18 @@ def _logit(p: Column) -> Column:
     return F.log(p / (1 - p))
 
 
+def _shrunk(total: str, n: str, strength: Column, prior: Column, without: Column | None = None) -> Column:
+    """A group's mean drawn to its prior, kept off 0 and 1; ``without`` is a member to leave out."""
+    s, count = (F.col(total), F.col(n)) if without is None else (F.col(total) - without, F.col(n) - 1)
+    return F.greatest(F.lit(0.001), F.least(F.lit(0.999), (s + strength * prior) / (count + strength)))
+
+
+def from_url(url: Column) -> tuple[Column, Column]:
+    """(host, path): the host in lower case without a leading www, and the first folder below it; empty where the url has none."""
+    host = F.regexp_replace(F.lower(F.coalesce(F.try_parse_url(url, F.lit("HOST")), F.lit(""))), r"^www\.", "")
+    return host, F.regexp_extract(F.coalesce(F.try_parse_url(url, F.lit("PATH")), F.lit("")), "^/([^/]+)/", 1)
+
+
 def fit_logistic(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(mean, scale, weights with the intercept last) by ridge-penalised Newton steps."""
     mean, scale = x.mean(0), x.std(0)
@@ -108,12 +122,14 @@ def posteriors(own: DataFrame) -> DataFrame:
 
     of_host = strength(m["n_hosts"], m["between"], m["squares"])
     of_path = strength(m["n_paths"], m["path_between"], m["path_squares"])
-    bounded = lambda c: F.greatest(F.lit(0.001), F.least(F.lit(0.999), c))
-    hosts = hosts.withColumn("host_quality", bounded((F.col("host_s") + of_host * centre) / (F.col("host_docs") + of_host)))
-    hosts = hosts.select(F.col("host").alias("h"), "host_docs", "host_quality")
+    hosts = hosts.withColumn("host_quality", _shrunk("host_s", "host_docs", F.lit(of_host), F.lit(centre)))
+    hosts = hosts.select(F.col("host").alias("h"), "host_docs", "host_s", "host_quality")
     joined = paths.join(hosts, F.col("host").eqNullSafe(F.col("h"))).drop("h")
-    path_quality = bounded((F.col("s") + of_path * F.col("host_quality")) / (F.col("n") + of_path))
-    return joined.select("host", "path", "host_quality", path_quality.alias("path_quality"), "host_docs", F.col("n").alias("path_docs"), F.lit(centre).alias("global_quality"))
+    path_quality = _shrunk("s", "n", F.lit(of_path), F.col("host_quality"))
+    return joined.select(
+        "host", "path", "host_quality", path_quality.alias("path_quality"), "host_docs", F.col("n").alias("path_docs"), F.lit(centre).alias("global_quality"),
+        "host_s", F.col("s").alias("path_s"), F.lit(of_host).alias("host_strength"), F.lit(of_path).alias("path_strength"),
+    )
 
 
 def site_scores(docs: DataFrame, labels: DataFrame) -> DataFrame:
@@ -125,7 +141,8 @@ def site_scores(docs: DataFrame, labels: DataFrame) -> DataFrame:
     sites = small(cut(posteriors(own)), MOST_GROUPS)
     sites = sites.withColumnRenamed("host", "h").withColumnRenamed("path", "p")
     joined = own.join(sites, own["host"].eqNullSafe(F.col("h")) & own["path"].eqNullSafe(F.col("p"))).drop("h", "p")
-    site = _logit(F.col("path_quality")) - _logit(F.col("global_quality"))
+    others = _shrunk("path_s", "path_docs", F.col("path_strength"), _shrunk("host_s", "host_docs", F.col("host_strength"), F.col("global_quality"), F.col("own")), F.col("own"))
+    site = _logit(others) - _logit(F.col("global_quality"))
     score = 1 / (1 + F.exp(-(_logit(F.col("own")) + F.lit(SITE_WEIGHT) * site)))
     return joined.withColumn("score", score).withColumn("kept", F.col("score") >= 0.5)
 

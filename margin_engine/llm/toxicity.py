@@ -14,7 +14,7 @@ enter a score.
 Edge cases: a null or empty text has the score of the intercept alone, which
 is held below one half; without labels of both kinds every score is the prior;
 very long texts are scored whole; repeated rows are scored alike; an empty
-table gives an empty result; other columns are dropped.
+table gives an empty result; a row without doc_id is not held out and never trains; other columns are dropped.
 """
 
 from __future__ import annotations
@@ -104,7 +104,7 @@ def train(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, np.ndarray, f
         used = np.union1d(np.flatnonzero(w), [model.bias])
         yield pd.DataFrame({"place": used, "weight": w[used]})
 
-    fitted = encoded.coalesce(1).mapInPandas(fit, "place bigint, weight double").toPandas()
+    fitted = encoded.repartition(1).mapInPandas(fit, "place bigint, weight double").toPandas()
     inner = fitted[fitted.place < (1 << BITS)]
     bias = float(fitted.loc[fitted.place == (1 << BITS), "weight"].sum()) if len(fitted) else 0.0
     return inner.place.to_numpy(np.int64), inner.weight.to_numpy(float), min(bias, -1e-3)
@@ -128,4 +128,4 @@ def scored(docs: DataFrame, model: tuple[np.ndarray, np.ndarray, float], keep: l
 def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     out = scored(docs, train(docs, table(spark, sf_dir, "labels")), ["doc_id"])
-    return out.select("doc_id", (fold(F.col("doc_id")) == 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+    return out.select("doc_id", F.coalesce(fold(F.col("doc_id")) == 0, F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))

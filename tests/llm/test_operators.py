@@ -163,7 +163,36 @@ def test_containment_follows_the_truth(spark):
     assert got[0] > 0.95 and got[1] < 0.05 and got[2:] == [1.0, 1.0, 0.0, 1.0]
 
 
-def test_fingerprints_edges(spark, odd):
+def exact_containment(a, b):
+    x, y = ({tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if (w := [v for v in re.split(r"[\x20\x09-\x0D]+", t.lower()) if v]) else set() for t in (a, b))
+    return len(x & y) / min(len(x), len(y)) if x and y else float(x == y), min(len(x), len(y)), len(x)
+
+
+def test_likeness_follows_exact_containment(spark):
+    sf = "/root/testdata/sf0.01"
+    d = docs_of(spark, sf)
+    ids, off = sorted(d), []
+    for r in fingerprint.op2_fingerprints(spark, sf).collect():
+        t, nxt = d[r.doc_id] or "", d[ids[(ids.index(r.doc_id) + 1) % len(ids)]] or ""
+        k = len(t) // 2
+        assert int(r.fingerprint.split(":")[0]) == exact_containment(t, t)[2]
+        for got, other in ((r.near_edited, t[: len(t) - k] + nxt[:k]), (r.near_next, nxt)):
+            true, n, _ = exact_containment(t, other)
+            off.append((got - true, n))
+            assert abs(got - true) <= 5 * np.sqrt(max(true * (1 - true), 1 / n) * 4 / n) if n >= 40 else True
+    assert abs(np.mean([e for e, n in off if n >= 40])) < 0.01 and np.mean([abs(e) for e, n in off if n >= 400]) < 0.05
+
+
+def test_sketches_merge_and_keep_a_fixed_share(spark):
+    a, b = words(3000, 11, 10**6), words(3000, 12, 10**6)
+    s = lambda c: fingerprint.sketch(F.lit(c))
+    r = spark.range(1).select(s(a).alias("a"), s(b).alias("b"), fingerprint.merged(s(a), s(b)).alias("m"), s("one two").alias("c")).first()
+    assert r.m == sorted({*r.a.hashes, *r.b.hashes}) and abs(len(r.a.hashes) / r.a.n - 0.25) < 0.05 and r.c.n == 1
+
+
+def test_fingerprints_edges(spark, odd, clashing):
+    got = fingerprint.fingerprints(clashing)
+    assert got.columns == fingerprint.fingerprints(odd).columns and got.count() == odd.count()
     assert fingerprint.fingerprints(odd).count() == odd.count()
     assert fingerprint.fingerprints(odd.where("false")).count() == 0
     one = fingerprint.fingerprints(spark.createDataFrame([(7, "a b")], "doc_id bigint, text string")).first()
@@ -276,6 +305,12 @@ def test_components(spark):
 
 def test_site_quality_shrinks_sparse_sites(spark, sf):
     rows = [(i, "h1" if i < 200 else f"x{i}", "p", 0.9 if i % 2 else 0.8) for i in range(200)] + [(300 + i, "bad", "p", 0.1) for i in range(100)] + [(900, "lone", "p", 0.1), (901, None, None, 0.5)]
+    left_out = lambda h, own: quality._shrunk("s", "n", F.lit(4.0), F.lit(0.5), F.lit(own))
+    lone = spark.createDataFrame([(0.9, 1)], "s double, n bigint").select(left_out("", 0.9)).first()[0]
+    assert lone == pytest.approx(0.5)  # a lone document has no evidence but the prior
+    host, path = quality.from_url(F.col("u"))
+    urls = spark.createDataFrame([("https://WWW.a.example/en/1?x=2",), ("http://b.example/x",), ("::",), (None,)], "u string").select(host, path).collect()
+    assert [tuple(r) for r in urls] == [("a.example", "en"), ("b.example", ""), ("", ""), ("", "")]
     q = {r.host: r for r in quality.posteriors(spark.createDataFrame(rows, "doc_id bigint, host string, path string, own double")).collect()}
     assert q["bad"].host_quality < 0.2 < q["lone"].host_quality < q["lone"].global_quality and q["h1"].host_quality > 0.8 and None in q
 
@@ -321,6 +356,14 @@ def test_quotes_are_linked_and_ordered(spark):
     assert at[3, 0].body == "" and at[1, 0].chat.startswith("<|user|>\nFirst") and chat.threads(df.where("false")).count() == 0
 
 
+def test_turns_of_any_size_and_sign(spark):
+    turns = [-(1 << 62), -5, 0, 7, 1000000000005, 1000000000009, (1 << 63) - 1]
+    df = spark.createDataFrame([(1, t, "user", f"turn number {t} says this" if t < 10**12 else f"> turn number -5 says this\n{t} " + "long " * 40_000) for t in turns], "conv_id bigint, turn bigint, role string, text string")
+    got = {r.turn: r for r in chat.threads(df).collect()}
+    assert len({r.order_key for r in got.values()}) == len(turns) and [r.turn for r in sorted(got.values(), key=lambda r: r.order_key)] == [-(1 << 62), -5, *turns[4:], 0, 7]
+    assert all(got[t].answers == -5 for t in turns[4:])
+
+
 def test_quotes_link_as_passages_and_short_messages(spark):
     long = "We should keep the index sorted. That makes every lookup a binary search.\nInserts cost more, though."
     rows = [
@@ -442,6 +485,9 @@ def test_toxicity_edges(spark, odd):
     got = toxicity.scored(odd, model, ["doc_id"]).collect()
     assert len(got) == odd.count() and all(r.score < 0.5 for r in got if r.doc_id in (0, 1, 3))
     assert toxicity.scored(odd.where("false"), model, ["doc_id"]).count() == 0
+    clash = odd.select("*", *[F.lit("x").alias(c) for c in ("score", "f", "y", "place", "weight", "toxic")])
+    again = toxicity.scored(clash, toxicity.train(clash, labels), ["doc_id"]).collect()
+    assert sorted((r.doc_id or -1, r.score) for r in again) == sorted((r.doc_id or -1, r.score) for r in got)
 
 
 # ---- 9 rules
