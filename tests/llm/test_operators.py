@@ -555,7 +555,8 @@ def tokenizer():
 def test_bpe_equals_the_library(spark, sf, odd, tokenizer):
     p, enc = tokenizer
     long = spark.createDataFrame([(77, "ab " * 40_000 + "x" * 3000 + " \n" * 700 + "日本" * 9000)], "doc_id bigint, text string")
-    for df in (table(spark, sf, "documents").select("doc_id", "text"), odd.select("doc_id", "text"), long):
+    clash = odd.withColumns({n: F.lit("x") for n in ("row", "begin", "chunk", "starts", "c", "n_tokens")})
+    for df in (table(spark, sf, "documents").select("doc_id", "text"), odd.select("doc_id", "text"), long, clash):
         want = Counter()
         for r in df.collect():
             ids = enc.encode_ordinary(r.text or "")
@@ -565,6 +566,16 @@ def test_bpe_equals_the_library(spark, sf, odd, tokenizer):
     assert bpe.encoded(odd.where("false"), p.path("byte_bpe_50k.tiktoken"), p.PATTERN).count() == 0
 
 
+def test_merges_equal_the_library(tokenizer):
+    p, enc = tokenizer
+    c, rng = bpe.codec(p.path("byte_bpe_50k.tiktoken"), p.PATTERN), random.Random(4)
+    for n in range(3000):
+        piece = "".join(rng.choice("aehinorst éß日𝒳!=-0 ") for _ in range(rng.randint(1, 40 if n % 100 else 3000)))
+        assert c.merge(piece.encode()) == enc._encode_single_piece(piece.encode())
+    many = [f"w{i}" for i in range(bpe.REMEMBERED + 5)]
+    assert [c[w][1] for w in many[-3:] + many[:2]] == [" ".join(map(str, enc.encode_ordinary(w))) for w in many[-3:] + many[:2]] and len(c) <= bpe.REMEMBERED
+
+
 def test_chunks_stitch_anywhere(tokenizer):
     p, enc = tokenizer
     c, rng = bpe.codec(p.path("byte_bpe_50k.tiktoken"), p.PATTERN), random.Random(3)
@@ -574,7 +585,7 @@ def test_chunks_stitch_anywhere(tokenizer):
         for n in range(400):
             t = "".join(rng.choice("ab cd  \n\t'sé 12٣ ß!?\x1c\x85 ​𝒳日 " if n % 3 else "aaa b") for _ in range(rng.randint(57, 300)))
             chunks = [(b, t[b : b + 56], c.starts(t[b : b + 56])) for b in range(0, len(t) - 16, 40)]
-            assert bpe.stitch(c, chunks) == enc.encode_ordinary(t)
+            assert [int(i) for _, decimals, _ in bpe.stitch(c, chunks) for i in decimals.split()] == enc.encode_ordinary(t)
     finally:
         bpe.CHUNK, bpe.OVERLAP = chunk, overlap
 
