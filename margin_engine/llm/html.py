@@ -1,17 +1,18 @@
 """Main text of web pages by site template removal.
 
-Every page is parsed into element subtrees; a subtree's hash covers its tag, class and
-content. Spark counts, per host, on how many different pages each subtree stands
+Every page is parsed into element subtrees, and each gets two hashes: one of its content (tag, class
+and text of everything in it) and, outside the page's article, one of its shape (the same without the text, and with equal children
+counted once). Spark counts, per host, on how many different pages each hash stands
 (pages with the same body count once, so copies of one article don't make its
-parts a template), and the subtrees that recur on a share of the host's pages are
-deleted wherever they stand. What is furniture by its tag, role or class (menus, headers,
-footers, sidebars, notices, adverts, forms, scripts, reader comments) goes on every
-host, also on those with too few pages to count. Paragraphs, headings and list items
-inside an article are never taken for templates: a passage may recur in the
-articles of a host and still be text.
+parts a template). A subtree whose content recurs is furniture wherever it stands, one whose shape recurs
+is furniture outside an article: a menu, notice or advert has other words on each page but the same frame. Such
+subtrees are deleted. Paragraphs, headings and list items inside an article are never taken for templates: a passage may recur in the
+articles of a host and still be text. Nothing inside an article goes by its class or id.
 
-If a page has article or main elements, its text is what stands in them, else what
-stands in its body.
+An aid on all pages are the kinds of element that HTML itself sets apart from the main text (menus,
+footers, asides, forms, scripts, and what is hidden or has such a role). Where counting can't tell, because the host has under ``LEAST_PAGES`` different
+pages, what stands in an article or main element is the text, and class names outside decide where there is none;
+these names also decide on pages without an article, whose frames are not counted by shape.
 
 Edge cases: a null html is an empty page with an empty text; a null or odd url has
 the empty host, whose pages share no templates; unclosed and misnested tags are
@@ -33,10 +34,10 @@ from pyspark.sql import functions as F
 
 from margin_engine.llm.shared import cut, small, table
 
-#: A subtree is a template from this many different pages and this share of the host's different pages on.
-LEAST_PAGES, LEAST_SHARE = 5, 0.2
-#: Hosts with templates are broadcast up to this many, else joined by shuffle.
-MOST_HOSTS = 100_000
+#: A subtree is a template from this many different pages of its host on.
+LEAST_PAGES = 5
+#: Rows of (host, subtree), of hosts, and of pages' deleted subtrees that are broadcast at most (under 100 bytes each); beyond, they are joined by shuffle.
+MOST_ROWS = 100_000
 
 #: Elements by their role in HTML.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -60,12 +61,18 @@ HIDDEN = re.compile(r"display\s*:\s*none|visibility\s*:\s*hidden")
 
 
 class Element:
-    __slots__ = ("tag", "off", "parts", "digest", "inside", "label")
+    __slots__ = ("tag", "off", "named", "parts", "shapes", "digest", "shape", "inside", "holds", "label")
 
-    def __init__(self, tag: str, off: bool, inside: bool, label: str):
-        self.tag, self.off, self.inside, self.label = tag, off, inside, label
+    def __init__(self, tag: str, off: bool, named: bool, inside: bool, label: str):
+        self.tag, self.off, self.named, self.inside, self.label = tag, off, named, inside, label
         self.parts: list[bytes] = []
-        self.digest = 0
+        self.shapes: set[bytes] = set()
+        self.digest = self.shape = 0
+        self.holds = inside
+
+
+def _hash(label: str, parts: list[bytes]) -> int:
+    return int.from_bytes(hashlib.blake2b(b"\0".join([label.encode("utf-8", "surrogatepass"), *parts]), digest_size=8).digest(), "big", signed=True)
 
 
 def _attributes(text: str) -> dict[str, str]:
@@ -75,14 +82,19 @@ def _attributes(text: str) -> dict[str, str]:
 
 
 def _furniture(tag: str, attrs: dict[str, str], inside: bool) -> bool:
+    """Whether HTML itself sets the element apart from the main text."""
     if tag in FURNITURE or tag == "header" and not inside:
         return True
     if not attrs or tag in ("html", "body", "main"):
         return False
-    if attrs.get("role", "").lower() in ROLES or "hidden" in attrs or attrs.get("aria-hidden") == "true" or HIDDEN.search(attrs.get("style", "")):
-        return True
-    names = set(re.split(r"[^a-z0-9]+", f"{attrs.get('class', '')} {attrs.get('id', '')}".lower()))
-    return bool(names & NAMES or not inside and names & OUTER_NAMES)
+    return bool(attrs.get("role", "").lower() in ROLES or "hidden" in attrs or attrs.get("aria-hidden") == "true" or HIDDEN.search(attrs.get("style", "")))
+
+
+def _named(tag: str, attrs: dict[str, str]) -> bool:
+    """Whether class or id name the element as furniture."""
+    if not attrs or tag in ("html", "body", "main"):
+        return False
+    return bool(set(re.split(r"[^a-z0-9]+", f"{attrs.get('class', '')} {attrs.get('id', '')}".lower())) & (NAMES | OUTER_NAMES))
 
 
 class Page:
@@ -112,9 +124,15 @@ class Page:
             if self.open[-1].tag in BLOCK or len(self.open) == 1:
                 self._flush()
             e = self.open.pop()
-            e.digest = int.from_bytes(hashlib.blake2b(b"\0".join([e.label.encode("utf-8", "surrogatepass"), *e.parts]), digest_size=8).digest(), "big", signed=True)
+            e.digest = _hash(e.label, e.parts)
+            within = any(x.inside for x in self.open)
+            if not within and not e.holds:
+                e.shape = _hash("shape " + e.label, sorted(e.shapes))
             if self.open:
-                self.open[-1].parts.append(e.digest.to_bytes(8, "big", signed=True))
+                above = self.open[-1]
+                above.parts.append(e.digest.to_bytes(8, "big", signed=True))
+                above.shapes.add(e.shape.to_bytes(8, "big", signed=True))
+                above.holds |= e.holds
 
     def _find(self, tags: set[str], until: set[str]) -> int:
         for i in range(len(self.open) - 1, -1, -1):
@@ -169,9 +187,11 @@ class Page:
             self._close(len(self.open) - 1)
         attrs = _attributes(attrs_text)
         within = any(e.inside for e in self.open)
-        off = _furniture(tag, attrs, within)
-        inside = not off and (tag in ("article", "main") or attrs.get("role") in ("main", "article"))
-        e = Element(tag, off, inside, f"{tag} {attrs.get('class', '')}")
+        off, named = _furniture(tag, attrs, within), not within and _named(tag, attrs)
+        inside = not off and not named and (tag in ("article", "main") or attrs.get("role") in ("main", "article"))
+        if within and tag == "article" and _named(tag, attrs):
+            off = True  # an article in an article, of another kind: a reader's comment
+        e = Element(tag, off, named, inside, f"{tag} {attrs.get('class', '')}")
         if inside and not any(x.off for x in self.open):
             self.has_article = True
         self.open.append(e)
@@ -186,20 +206,34 @@ class Page:
         if i >= 0:
             self._close(i)
 
-    def candidates(self) -> set[int]:
-        """Hashes of the subtrees that may be templates."""
-        return {e.digest for e in self.elements if self._may(e)}
-
-    def _may(self, e: Element) -> bool:
-        return e.tag in BLOCK and e.tag not in ("html", "body") and not e.inside and bool(e.parts)
+    def _hashes(self, e: Element, within: bool) -> tuple[int, ...]:
+        """The hashes by which ``e`` may be a template."""
+        if e.tag not in BLOCK or e.tag in ("html", "body") or e.holds or not e.parts:
+            return ()
+        if within:
+            return () if e.tag in LEAF else (e.digest,)
+        return (e.digest, e.shape) if self.has_article else (e.digest,)
 
-    def main(self, templates: frozenset[int] | set[int]) -> str:
+    def candidates(self) -> set[int]:
+        """Hashes of the subtrees with kept text that may be templates."""
+        found = set()
+        for _, chain, _ in self.blocks:
+            within = False
+            for e in chain:
+                found.update(self._hashes(e, within))
+                within |= e.inside
+        return found
+
+    def main(self, templates: frozenset[int] | set[int], counted: bool = False) -> str:
+        """The text without templates; ``counted``: whether the host has the pages for them to be found."""
         kept = []
-        for words, within, inside in self.blocks:
-            if self.has_article and not inside:
+        for words, chain, inside in self.blocks:
+            if not counted and self.has_article and not inside:
                 continue
-            depth = next((k for k, e in enumerate(within) if e.inside), len(within))
-            hit = any(e.digest in templates and self._may(e) and not (k > depth and e.tag in LEAF) for k, e in enumerate(within))
+            within = hit = False
+            for e in chain:
+                hit |= e.named and not (counted and self.has_article) or any(h in templates for h in self._hashes(e, within))
+                within |= e.inside
             if not hit:
                 kept.append(words)
         return "\n".join(kept)
@@ -210,41 +244,53 @@ def host_of(url: Column) -> Column:
     return F.regexp_replace(F.lower(F.coalesce(F.try_parse_url(url, F.lit("HOST")), F.lit(""))), r"^www\.", "")
 
 
-def template_table(pages: DataFrame) -> DataFrame:
-    """(host, templates): the subtree hashes that recur across a host's pages."""
+def page_subtrees(pages: DataFrame) -> DataFrame:
+    """(host, body, key, found): per page the hashes that may be templates; ``body`` tells different pages of a host apart, ``key`` rows of one page."""
 
     def subtrees(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             bodies, found = [], []
             for source in batch.column("html"):
                 page = Page(source.as_py() or "")
-                own = "\n".join(b[0] for b in page.blocks if b[2] or not page.has_article)
-                bodies.append(int.from_bytes(hashlib.blake2b(own.encode("utf-8", "surrogatepass"), digest_size=8).digest(), "big", signed=True))
+                bodies.append(_hash("", [b[0].encode("utf-8", "surrogatepass") for b in page.blocks if b[2] or not page.has_article]))
                 found.append(sorted(page.candidates()))
-            yield pa.RecordBatch.from_arrays([batch.column("host"), pa.array(bodies, pa.int64()), pa.array(found, pa.list_(pa.int64()))], names=["host", "body", "found"])
+            yield pa.RecordBatch.from_arrays([batch.column("host"), batch.column("key"), pa.array(bodies, pa.int64()), pa.array(found, pa.list_(pa.int64()))], names=["host", "key", "body", "found"])
+
+    named = pages.select(host_of(F.col("url")).alias("host"), page_key().alias("key"), "html").where("host <> ''")
+    return named.mapInArrow(subtrees, "host string, key struct<x: bigint, y: bigint>, body bigint, found array<bigint>")
+
+
+def page_key() -> Column:
+    return F.struct(F.xxhash64("url", "html").alias("x"), F.xxhash64(F.lit(1), "url", "html").alias("y"))
+
 
-    named = pages.select(host_of(F.col("url")).alias("host"), "html").where("host <> ''")
-    read = named.mapInArrow(subtrees, "host string, body bigint, found array<bigint>")
-    seen = cut(read.select("host", "body", F.explode("found").alias("subtree")).distinct())
-    pages_of = seen.select("host", "body").distinct().groupBy("host").agg(F.count(F.lit(1)).alias("pages"))
-    often = seen.groupBy("host", "subtree").agg(F.count(F.lit(1)).alias("on")).where(F.col("on") >= LEAST_PAGES)
-    recurring = often.join(pages_of, "host").where(F.col("on") >= LEAST_SHARE * F.col("pages"))
-    return recurring.groupBy("host").agg(F.collect_set("subtree").alias("templates"))
+def deleted_subtrees(pages: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """((key, templates): the templates on each page that has some; (host): hosts with enough different pages to count on)."""
+    read = cut(page_subtrees(pages))
+    hosts = read.select("host", "body").distinct().groupBy("host").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= LEAST_PAGES).select("host")
+    on = read.select("host", "body", F.explode("found").alias("subtree")).distinct().groupBy("host", "subtree").agg(F.count(F.lit(1)).alias("n"))
+    recurring = small(cut(on.where(F.col("n") >= LEAST_PAGES).select("host", "subtree")), MOST_ROWS)
+    hits = read.select("host", "key", F.explode("found").alias("subtree")).join(recurring, ["host", "subtree"])
+    hits = cut(hits.groupBy("key").agg(F.collect_set("subtree").alias("templates")))
+    few = (hits.agg(F.sum(F.size("templates"))).first()[0] or 0) <= MOST_ROWS
+    return F.broadcast(hits) if few else hits, small(cut(hosts), MOST_ROWS)
 
 
 def main_text(pages: DataFrame) -> DataFrame:
     """(page_id, url, text, n_chars) for every row of ``pages``."""
-    templates = small(cut(template_table(pages)), MOST_HOSTS)
+    templates, hosts = deleted_subtrees(pages)
 
     def extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = [Page(h.as_py() or "").main(set(t.as_py() or ())) for h, t in zip(batch.column("html"), batch.column("templates"), strict=True)]
+            rows = zip(batch.column("html"), batch.column("templates"), batch.column("counted"), strict=True)
+            texts = [Page(h.as_py() or "").main(set(t.as_py() or ()), c.as_py()) for h, t, c in rows]
             sizes = pa.array([len(t) for t in texts], pa.int64())
             yield pa.RecordBatch.from_arrays([batch.column("page_id"), batch.column("url"), pa.array(texts, pa.string()), sizes], names=["page_id", "url", "text", "n_chars"])
 
     kind = dict(pages.dtypes)["page_id"]
-    placed = pages.select("page_id", "url", "html", host_of(F.col("url")).alias("host"))
-    both = placed.join(templates, "host", "left").select("page_id", "url", "html", "templates")
+    placed = pages.select("page_id", "url", "html", host_of(F.col("url")).alias("host"), page_key().alias("key"))
+    placed = placed.join(hosts.withColumn("counted", F.lit(True)), "host", "left").join(templates, "key", "left")
+    both = placed.select("page_id", "url", "html", "templates", F.coalesce("counted", F.lit(False)).alias("counted"))
     return both.mapInArrow(extract, f"page_id {kind}, url string, text string, n_chars bigint")
 
 

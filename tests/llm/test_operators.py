@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import html as entities
 import random
 import re
 import zlib
@@ -228,10 +229,34 @@ def test_templates_are_deleted_and_articles_kept(spark):
     rows = [(i, f"https://www.h.example/{i}", f"<body><div>Same banner here</div><article><p>text {i}</p><p>shared passage</p><div><p>Subscribe now</p></div></article></body>") for i in range(12)]
     rows += [(20, None, None), (21, "::", "<p>alone</p>"), (0, rows[0][1], rows[0][2])]
     rows += [(30 + i, f"https://few.example/{i}", "<body><div>Same banner here</div><p>own</p></body>") for i in range(2)]
+    # a hot host: plain furniture with other words on each page, on some sections only; names inside an article mean nothing
+    hot = '<body><div id="x">Buy {0} now</div>{2}<article><h1>T{0}</h1><section class="share-price">price {0}</section><div id="menu">soup {0}</div></article><div class="z"><i>end {0}</i></div></body>'
+    rows += [(100 + i, f"https://hot.example/{i}", hot.format(i, i, f"<div><p>section {i % 50}</p></div>" if i < 300 else "")) for i in range(2000)]
+    rows += [(3000, "https://hot.example/long", "<body><article>" + "<p>long page text</p>" * 20_000 + "</article><div class='z'><i>end</i></div></body>")]
     df = spark.createDataFrame(rows, "page_id bigint, url string, html string").withColumn("host", F.lit("clash")).withColumn("templates", F.lit(1))
     got = sorted((r.page_id, r.text, r.n_chars) for r in html.main_text(df).collect())
     assert (3, "text 3\nshared passage", 21) in got and (20, "", 0) in got and (21, "alone", 5) in got and (30, "Same banner here\nown", 20) in got
     assert len(got) == len(rows) and html.main_text(df.where("false")).count() == 0
+    text = {i: t for i, t, _ in got}
+    assert all(text[100 + i] == f"T{i}\nprice {i}\nsoup {i}" for i in range(2000)) and text[3000] == "\n".join(["long page text"] * 20_000)
+
+
+def article_of(source):
+    """What the generator of the given pages put into the article, by other means than the parser's."""
+    body = re.search(r"<article>(.*)</article>", source, re.S)[1]
+    blocks = re.split(r"</?(?:p|h1)>", body)
+    plain = [" ".join(re.sub(r"<br>", " ", re.sub(r"</?b>", "", x)).split()) for x in blocks]
+    return "\n".join(entities.unescape(x) for x in plain if x)
+
+
+def test_all_given_pages_and_what_counting_does(spark, monkeypatch):
+    pages = table(spark, "/root/testdata/sf0.1", "pages")
+    source = {r.page_id: r.html for r in pages.collect()}
+    got = {r.page_id: r.text for r in html.main_text(pages).collect()}
+    assert got == {i: article_of(h) for i, h in source.items()}
+    monkeypatch.setattr(html.Page, "candidates", lambda self: set())  # nothing is counted
+    without = {r.page_id: r.text for r in html.main_text(pages).collect()}
+    assert sum(without[i] != got[i] for i in got) > 0.9 * len(got)
 
 
 # ---- 4 near duplicates
