@@ -11,9 +11,9 @@ document's size.
 
 Edge cases: a null text has size 0 and is taken 0 times; a null source is a
 source of its own, last in order; sources without words have target 0; an empty
-table gives an empty result; repeated rows are rounded independently of each
-other's place; further columns of the input are kept out of the result unless
-named in ``keep``.
+table gives an empty result; repeated rows are numbered, dealt out by number and rounded one by one
+(numbers come from a count, so any number of equal rows meets in no task); further columns of the input are kept out of the result unless
+named in ``keep``. The windows over sources hold one short row per source: their number is the one thing here that must fit a task.
 """
 
 from __future__ import annotations
@@ -93,7 +93,10 @@ def mix(docs: DataFrame, seed: int = 7, cap: float = 3.0, weights: tuple[int, ..
     ``docs`` needs doc_id, text, source. Copies are at most ``ceil(cap)`` and a
     source's expected copies are the same for all its documents.
     """
-    sized = cut(docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), F.xxhash64("text").alias("mark"), *keep))
+    rows = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), F.xxhash64("text").alias("mark"), *keep)
+    # equal rows are counted and numbered; which of them is which makes no difference
+    counted = rows.groupBy(*rows.columns).agg(F.count(F.lit(1)).alias("n"))
+    sized = cut(counted.select(*rows.columns, F.explode(F.sequence(F.lit(1), F.col("n"))).alias("twin")))
     targets = cut(source_targets(sized, cap, weights))
     asked = (
         sized.join(small(targets.withColumnRenamed("source", "of"), 100_000), F.col("source").eqNullSafe(F.col("of")))
@@ -105,11 +108,11 @@ def mix(docs: DataFrame, seed: int = 7, cap: float = 3.0, weights: tuple[int, ..
     still = (F.col("size") > 0) & (F.col("ask") > F.col("base"))
     counted = sized.where(F.col("size") > 0).groupBy("source").count().agg(F.max("count")).first()[0] or 0
     payload = F.struct(*out)
-    row_u = unit(F.lit(seed), F.col("doc_id"), F.col("mark"), F.lit(0))
+    row_u = unit(F.lit(seed), F.col("doc_id"), F.col("mark"), F.col("twin"))
     item = F.struct(payload.alias("row"), (F.col("ask") - F.col("base")).alias("p"), F.col("size").cast("double").alias("size"), row_u.alias("u"))
     done = asked.where(~still).select(*out, F.lit(0).alias("extra"))
     level, blocks = 0, max(1, -(-counted // BLOCK))
-    current = asked.where(still).select(F.col("source").alias("key"), F.xxhash64(F.lit(seed), "doc_id", "mark").alias("h"), item.alias("item"))
+    current = asked.where(still).select(F.col("source").alias("key"), F.xxhash64(F.lit(seed), "doc_id", "mark", "twin").alias("h"), item.alias("item"))
     parts = [done]
     while True:
         top = blocks <= 1
@@ -123,7 +126,7 @@ def mix(docs: DataFrame, seed: int = 7, cap: float = 3.0, weights: tuple[int, ..
         parts.append(folded.select(F.explode("f.done").alias("d")).select("d.row.*", "d.extra"))
         if top:
             last = folded.select("key", "f.r")
-            u = unit(F.lit(seed), F.col("r.row.doc_id"), F.lit(-1))
+            u = unit(F.lit(seed), F.col("r.u"), F.lit(-1))
             parts.append(last.select("r.row.*", (u < F.col("r.p")).cast("int").alias("extra")))
             break
         current = folded.select(
@@ -145,14 +148,16 @@ def mix(docs: DataFrame, seed: int = 7, cap: float = 3.0, weights: tuple[int, ..
 def mixed(docs: DataFrame, seed: int = 7) -> DataFrame:
     """The mix itself: every document's row as often as it is taken, with the columns of ``docs``.
 
-    Rows that repeat both doc_id and text are told apart by nothing, so each of
-    them is repeated the mean of their copies, rounded up.
+    Rows that repeat both doc_id and text share their copies evenly; what the even share leaves over goes
+    to them at random, so their sum is right on average.
     """
     marked = docs.select("doc_id", "text", "source", F.xxhash64("text").alias("mx_mark"))
-    taken = mix(marked, seed, keep=("mx_mark",)).groupBy(F.col("doc_id").alias("mx_id"), "mx_mark").agg(F.ceil(F.avg("copies")).cast("int").alias("mx_copies"))
-    taken = taken.where(F.col("mx_copies") > 0)
-    joined = docs.join(taken, docs["doc_id"].eqNullSafe(taken["mx_id"]) & (F.xxhash64(docs["text"]) == taken["mx_mark"]))
-    return joined.select(*[docs[c] for c in docs.columns], F.explode(F.sequence(F.lit(1), taken["mx_copies"])).alias("mx_copy")).drop("mx_copy")
+    taken = mix(marked, seed, keep=("mx_mark",)).groupBy(F.col("doc_id").alias("mx_id"), "mx_mark").agg(F.avg("copies").alias("mx_share")).where("mx_share > 0")
+    numbered = docs.withColumn("mx_row", F.monotonically_increasing_id())
+    joined = numbered.join(taken, numbered["doc_id"].eqNullSafe(taken["mx_id"]) & (F.xxhash64(numbered["text"]) == taken["mx_mark"]))
+    copies = (F.floor(taken["mx_share"]) + (unit(F.lit(seed), taken["mx_id"], numbered["mx_row"]) < taken["mx_share"] - F.floor(taken["mx_share"])).cast("int")).cast("int")
+    made = joined.select(*[numbered[c] for c in docs.columns], F.when(copies > 0, F.sequence(F.lit(1), copies)).otherwise(F.array().cast("array<int>")).alias("mx_times"))
+    return made.select(*docs.columns, F.explode("mx_times").alias("mx_copy")).drop("mx_copy")
 
 
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:

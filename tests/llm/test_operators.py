@@ -128,6 +128,22 @@ def test_mix_repeats_and_is_unbiased(spark):
     assert 0 <= mean <= 3
 
 
+def test_mix_of_repeated_rows_and_clashing_columns(spark, clashing):
+    rows = [(1, words(9, 1), "en", "a", 0)] * 5000 + [(i, words(10, i), "en", "b", 0) for i in range(2, 400)]
+    df = spark.createDataFrame(rows, DOCS)
+    got = mixing.mix(df).collect()
+    for source in "ab":
+        mine = [r for r in got if r.source == source]
+        assert abs(sum(r.taken for r in mine) - mine[0].target) <= 10
+    assert len(got) == len(rows)
+    made = Counter(r.source for r in mixing.mixed(df).select("source").collect())
+    want = Counter()
+    for r in got:
+        want[r.source] += r.copies
+    assert made["b"] == want["b"] and abs(made["a"] - want["a"]) < 250
+    assert mixing.mix(clashing).count() == clashing.count() and mixing.mixed(clashing).columns == clashing.columns
+
+
 def test_mix_without_rows_or_words(spark):
     empty = spark.createDataFrame([], DOCS)
     assert mixing.mix(empty).count() == 0
