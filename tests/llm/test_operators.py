@@ -470,13 +470,23 @@ def brute_runs(d):
     return out
 
 
+def runs_and_array(df):
+    """The maximal runs by (doc_id, place), and the sorted array as (rank, d, doc_id, place, up)."""
+    numbered = linedup.line_ids(df)
+    doc = {r.d: r.doc_id for r in numbered.select("d", "doc_id").collect()}
+    array = linedup.suffix_array(numbered)
+    runs = {(doc[r.d], r.place): r.lines for r in linedup.repeated_runs(array).collect()}
+    rows = sorted((r.rank, r.d, r.place, r.up) for r in array.collect())
+    return runs, [(rank, d, doc[d], place, up) for rank, d, place, up in rows]
+
+
 def test_line_dedup_equals_brute_force(spark):
     sf = "/root/testdata/sf0.01"
     d = docs_of(spark, sf)
     docs = table(spark, sf, "documents").select("doc_id", "text")
     got = linedup.dedup_lines(docs).collect()
     assert {r.doc_id: r.text for r in got} == brute_lines(d)
-    runs = {(r.who.doc_id, r.place): r.lines for r in linedup.repeated_runs(linedup.suffix_array(docs)).collect()}
+    runs, _ = runs_and_array(docs)
     assert runs == brute_runs(d) and max(runs.values()) == max(r.longest_run for r in got)
 
 
@@ -490,12 +500,11 @@ def test_line_runs_of_any_length(spark, least):
     got = {r.doc_id: r.text for r in linedup.dedup_lines(df, least).collect()}
     assert got == brute_lines(rows, least)
     if least == 1:
-        array = [(r.rank, r.who, r.place, r.up) for r in linedup.suffix_array(df).collect()]
-        assert {(r.who.doc_id, r.place): r.lines for r in linedup.repeated_runs(linedup.suffix_array(df)).collect()} == brute_runs(rows)
+        runs, array = runs_and_array(df)
+        assert runs == brute_runs(rows)
         lines = {k: [l for l in t.split("\n") if WORD.search(l)] for k, t in rows.items()}
-        array.sort(key=lambda r: (r[0], r[1], r[2]))
-        for (_, w, i, _), (_, v, j, up) in zip(array, array[1:]):  # neighbours share what ``up`` says, and no more
-            a, b = lines[w.doc_id][i:], lines[v.doc_id][j:]
+        for (_, _, w, i, _), (_, _, v, j, up) in zip(array, array[1:]):  # neighbours share what ``up`` says, and no more
+            a, b = lines[w][i:], lines[v][j:]
             assert a[:up] == b[:up] and (a[up : up + 1] != b[up : up + 1] or up == min(len(a), len(b)))
 
 
