@@ -40,7 +40,7 @@ CHUNK, OVERLAP = 1 << 15, 1 << 9
 WHITE_SPACE = r"\u0009-\u000D\u0020\u0085\u00A0\u1680\u2000-\u200A\u2028\u2029\u202F\u205F\u3000"
 
 #: Pieces that a worker remembers, and the bytes up to which one is worth it.
-REMEMBERED, SHORT = 200_000, 64
+REMEMBERED, SHORT = 500_000, 64
 
 
 #: What the digests need of a piece: its number of ids, their decimals joined by spaces, the bytes they decode to.

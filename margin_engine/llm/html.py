@@ -60,19 +60,36 @@ ATTRIBUTE = re.compile(r"""([^\s"'=<>/]+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"
 HIDDEN = re.compile(r"display\s*:\s*none|visibility\s*:\s*hidden")
 
 
-class Element:
-    __slots__ = ("tag", "off", "named", "parts", "shapes", "digest", "shape", "inside", "holds", "label")
+def _hash(label: str, parts: list[bytes]) -> bytes:
+    return hashlib.blake2b(b"\0".join([label.encode("utf-8", "surrogatepass"), *parts]), digest_size=8).digest()
 
-    def __init__(self, tag: str, off: bool, named: bool, inside: bool, label: str):
-        self.tag, self.off, self.named, self.inside, self.label = tag, off, named, inside, label
-        self.parts: list[bytes] = []
-        self.shapes: set[bytes] = set()
-        self.digest = self.shape = 0
-        self.holds = inside
 
+class Element:
+    """An element; its hashes are worked out when they are asked for."""
 
-def _hash(label: str, parts: list[bytes]) -> int:
-    return int.from_bytes(hashlib.blake2b(b"\0".join([label.encode("utf-8", "surrogatepass"), *parts]), digest_size=8).digest(), "big", signed=True)
+    __slots__ = ("tag", "off", "named", "parts", "inside", "within", "holds", "label", "_hashes")
+
+    def __init__(self, tag: str, off: bool, named: bool, inside: bool, within: bool, label: str):
+        self.tag, self.off, self.named, self.inside, self.within, self.label = tag, off, named, inside, within, label
+        self.parts: list[str | Element] = []
+        self.holds = inside
+        self._hashes: list[bytes] | None = None
+
+    def hashes(self) -> list[bytes]:
+        """[content, shape]"""
+        waiting = [self]  # no recursion: pages nest as deep as they like
+        while waiting:
+            e = waiting[-1]
+            missing = [] if e._hashes else [x for x in e.parts if isinstance(x, Element) and not x._hashes]
+            if missing:
+                waiting += missing
+                continue
+            waiting.pop()
+            if not e._hashes:
+                content = [x.encode("utf-8", "surrogatepass") if isinstance(x, str) else x._hashes[0] for x in e.parts]
+                shapes = sorted({x._hashes[1] for x in e.parts if not isinstance(x, str)})
+                e._hashes = [_hash(e.label, content), _hash("shape " + e.label, shapes)]
+        return self._hashes
 
 
 def _attributes(text: str) -> dict[str, str]:
@@ -114,9 +131,9 @@ class Page:
             self.text = []
             if words:
                 if self.open:
-                    self.open[-1].parts.append(words.encode("utf-8", "surrogatepass"))
+                    self.open[-1].parts.append(words)
                 if not any(e.off for e in self.open):
-                    self.blocks.append((words, tuple(self.open), any(e.inside for e in self.open)))
+                    self.blocks.append((words, tuple(self.open), bool(self.open) and (self.open[-1].inside or self.open[-1].within)))
 
     def _close(self, upto: int) -> None:
         """Close the open elements from index ``upto`` on."""
@@ -124,15 +141,9 @@ class Page:
             if self.open[-1].tag in BLOCK or len(self.open) == 1:
                 self._flush()
             e = self.open.pop()
-            e.digest = _hash(e.label, e.parts)
-            within = any(x.inside for x in self.open)
-            if not within and not e.holds:
-                e.shape = _hash("shape " + e.label, sorted(e.shapes))
             if self.open:
-                above = self.open[-1]
-                above.parts.append(e.digest.to_bytes(8, "big", signed=True))
-                above.shapes.add(e.shape.to_bytes(8, "big", signed=True))
-                above.holds |= e.holds
+                self.open[-1].parts.append(e)
+                self.open[-1].holds |= e.holds
 
     def _find(self, tags: set[str], until: set[str]) -> int:
         for i in range(len(self.open) - 1, -1, -1):
@@ -186,12 +197,12 @@ class Page:
         elif tag == "option" and self.open and self.open[-1].tag == "option":
             self._close(len(self.open) - 1)
         attrs = _attributes(attrs_text)
-        within = any(e.inside for e in self.open)
+        within = bool(self.open) and (self.open[-1].inside or self.open[-1].within)
         off, named = _furniture(tag, attrs, within), not within and _named(tag, attrs)
         inside = not off and not named and (tag in ("article", "main") or attrs.get("role") in ("main", "article"))
         if within and tag == "article" and _named(tag, attrs):
             off = True  # an article in an article, of another kind: a reader's comment
-        e = Element(tag, off, named, inside, f"{tag} {attrs.get('class', '')}")
+        e = Element(tag, off, named, inside, within, f"{tag} {attrs.get('class', '')}")
         if inside and not any(x.off for x in self.open):
             self.has_article = True
         self.open.append(e)
@@ -206,35 +217,28 @@ class Page:
         if i >= 0:
             self._close(i)
 
-    def _hashes(self, e: Element, within: bool) -> tuple[int, ...]:
+    def _hashes(self, e: Element) -> list[int]:
         """The hashes by which ``e`` may be a template."""
-        if e.tag not in BLOCK or e.tag in ("html", "body") or e.holds or not e.parts:
-            return ()
-        if within:
-            return () if e.tag in LEAF else (e.digest,)
-        return (e.digest, e.shape) if self.has_article else (e.digest,)
+        if e.holds or e.tag not in BLOCK or e.tag in ("html", "body") or not e.parts or e.within and e.tag in LEAF:
+            return []
+        known = e.hashes() if self.has_article and not e.within else e.hashes()[:1]
+        return [int.from_bytes(h, "big", signed=True) for h in known]
 
     def candidates(self) -> set[int]:
         """Hashes of the subtrees with kept text that may be templates."""
-        found = set()
-        for _, chain, _ in self.blocks:
-            within = False
-            for e in chain:
-                found.update(self._hashes(e, within))
-                within |= e.inside
-        return found
+        return {h for e in {e for _, chain, _ in self.blocks for e in chain} for h in self._hashes(e)}
 
     def main(self, templates: frozenset[int] | set[int], counted: bool = False) -> str:
         """The text without templates; ``counted``: whether the host has the pages for them to be found."""
-        kept = []
+        kept: list[str] = []
+        goes: dict[Element, bool] = {}
         for words, chain, inside in self.blocks:
             if not counted and self.has_article and not inside:
                 continue
-            within = hit = False
             for e in chain:
-                hit |= e.named and not (counted and self.has_article) or any(h in templates for h in self._hashes(e, within))
-                within |= e.inside
-            if not hit:
+                if e not in goes:
+                    goes[e] = e.named and not (counted and self.has_article) or bool(templates) and any(h in templates for h in self._hashes(e))
+            if not any(goes[e] for e in chain):
                 kept.append(words)
         return "\n".join(kept)
 
@@ -252,7 +256,8 @@ def page_subtrees(pages: DataFrame) -> DataFrame:
             bodies, found = [], []
             for source in batch.column("html"):
                 page = Page(source.as_py() or "")
-                bodies.append(_hash("", [b[0].encode("utf-8", "surrogatepass") for b in page.blocks if b[2] or not page.has_article]))
+                body = _hash("", [b[0].encode("utf-8", "surrogatepass") for b in page.blocks if b[2] or not page.has_article])
+                bodies.append(int.from_bytes(body, "big", signed=True))
                 found.append(sorted(page.candidates()))
             yield pa.RecordBatch.from_arrays([batch.column("host"), batch.column("key"), pa.array(bodies, pa.int64()), pa.array(found, pa.list_(pa.int64()))], names=["host", "key", "body", "found"])
 

@@ -241,6 +241,11 @@ def test_main_text(source, want):
     assert page(source) == want
 
 
+def test_pages_nested_very_deep():
+    deep = html.Page("<div>" * 5000 + "x")
+    assert deep.main(set()) == "x" and len(deep.candidates()) == 5000
+
+
 def test_templates_are_deleted_and_articles_kept(spark):
     rows = [(i, f"https://www.h.example/{i}", f"<body><div>Same banner here</div><article><p>text {i}</p><p>shared passage</p><div><p>Subscribe now</p></div></article></body>") for i in range(12)]
     rows += [(20, None, None), (21, "::", "<p>alone</p>"), (0, rows[0][1], rows[0][2])]
