@@ -33,3 +33,46 @@ def tokens(text: Column) -> Column:
 def term_bucket(term: Column, dims: int) -> Column:
     """A portable hash place of a term in [0, dims)."""
     return (F.conv(F.substring(F.md5(term), 1, 8), 16, 10).cast("bigint") % dims).cast("int")
+
+
+def _runs(values: Column, same) -> Column:
+    """First places (from 0) of the runs of neighbours that are the same, and the array's size at the end."""
+    n = F.size(values)
+    fresh = F.filter(F.sequence(F.lit(0), n - 1), lambda i: (i == 0) | ~same(F.get(values, i), F.get(values, i - 1)))
+    return F.concat(F.when(n > 0, fresh).otherwise(F.array().cast("array<int>")), F.array(n))
+
+
+def once(value: Column, body) -> Column:
+    """``body`` of a value that is worked out once."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
+def held(name: str, value: Column) -> Column:
+    """A column to select that is worked out once, however often what follows uses it (a projection alone is copied into its uses)."""
+    return F.explode(F.array(value)).alias(name)
+
+
+def unit_length(counts: Column) -> Column:
+    """array<struct<b, v>>: term counts over their Euclidean length."""
+    size = F.sqrt(F.aggregate(counts, F.lit(0.0), lambda a, e: a + e["count"] * e["count"]))
+    return once(size, lambda n: F.transform(counts, lambda e: F.struct(e["b"].alias("b"), (e["count"] / n).alias("v"))))
+
+
+def term_counts(text: Column, dims: int) -> Column:
+    """array<struct<b, count>> by place: how often terms of each hash place occur. All inside the row; each distinct term is hashed once."""
+
+    def merged(pairs: Column) -> Column:
+        def add(starts: Column) -> Column:
+            total = lambda j: F.aggregate(F.slice(pairs, F.get(starts, j) + 1, F.get(starts, j + 1) - F.get(starts, j)), F.lit(0).cast("bigint"), lambda a, e: a + e["count"])
+            return F.transform(F.slice(starts, 1, F.size(starts) - 1), lambda s, j: F.struct(F.get(pairs, s)["b"].alias("b"), total(j).alias("count")))
+
+        return once(_runs(pairs, lambda x, y: x["b"] == y["b"]), add)
+
+    def counted(terms: Column) -> Column:
+        def pair(starts: Column) -> Column:
+            each = lambda s, j: F.struct(term_bucket(F.get(terms, s), dims).alias("b"), (F.get(starts, j + 1) - s).cast("bigint").alias("count"))
+            return F.array_sort(F.transform(F.slice(starts, 1, F.size(starts) - 1), each))
+
+        return once(_runs(terms, lambda x, y: x == y), pair)
+
+    return once(once(F.array_sort(tokens(text)), counted), merged)

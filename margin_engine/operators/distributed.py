@@ -1,10 +1,12 @@
-"""A build that looks at every row, a bounded one, and the facade for ML pipelines.
+"""Builds that look at every row, a bounded one, and the facade for ML pipelines.
 
 ``fit_cascade`` solves parts of the data in parallel and merges their support vectors in a
-tree; every row is in one part. ``fit_linear_rounds`` is a sample build: it scores all rows with
+tree; every row is in one part. ``fit_linear_state`` keeps every row's multiplier in a table, improves all parts at
+once against shared coefficients, and goes on until the gap between its two objectives closes. ``fit_full_scan`` scores
+all rows each round and adds the violators nearest to the boundary. ``fit_linear_rounds`` is a sample build: it scores all rows with
 the current coefficients, takes rows that violate worse than the mean into a bounded working set
-(without a sort), and refines; every round is one scan, so rounds are capped and opt-in, and
-violators that the cap leaves out are counted in its trace.
+(in hash order, cut to the number that is added), and refines; every round is one scan, so rounds are capped and opt-in, and
+violators that the cap leaves out are counted in its trace. The bounded working sets of the last two pass through the driver.
 """
 
 from __future__ import annotations
@@ -52,9 +54,9 @@ def fit_cascade(df: DataFrame, kernel: str, sigma: float, c: float, parts: int =
             break
         parts = -(-parts // MERGED)
         held = held.withColumn("part", F.floor(F.col("part") / MERGED).cast("int"))
-    rows = held.select(F.lit("1").alias("class_key"), "row_id", "x", "y", F.lit(c).alias("c"), F.lit(0.0).alias("eps"))
+    rows = held.select(F.lit("1").alias("class_key"), "row_id", "x", "y", F.lit(c).alias("c"), F.lit(0.0).alias("eps"), F.lit(float(sigma)).alias("sigma"))
     o = models.Options(kernel=kernel, active=False)
-    return models._assemble(models._solve_groups(rows, "binary", o, kernel, sigma), "binary", kernel, sigma, c, 0.0, [1], None)
+    return models._assemble(models._solve_groups(rows, "binary", o, kernel), "binary", kernel, sigma, c, 0.0, [1], None)
 
 
 def fit_linear_rounds(df: DataFrame, c: float, rounds: int = 5, first: int = 500, add: int = 500, most: int = 5_000, tol: float = 1e-2) -> tuple[models.Model, list[dict]]:
@@ -95,6 +97,79 @@ def fit_linear_rounds(df: DataFrame, c: float, rounds: int = 5, first: int = 500
     return found, trace
 
 
+def fit_linear_state(df: DataFrame, c: float, folder: str, rows_per_part: int = 50_000, rounds: int = 50, tol: float = 1e-2, passes: int = 3) -> tuple[models.Model, list[dict]]:
+    """Coefficients that every row of ``df`` has a say in; ``folder`` is shared and holds the state of two rounds.
+
+    The state is a table of row_id, part, x, y and alpha. In a round every part runs ``passes`` coordinate passes over its rows
+    against the common coefficients, counting its own changes once per part there is, so that all parts' changes can be added. The new
+    multipliers are written, and the coefficients are the sum over them (one row of d sums per part
+    reaches the driver). It ends when the gap between primal and dual objective is below ``tol`` of the primal.
+    """
+    spark = df.sparkSession
+    data = df.select("row_id", F.concat("x", F.array(F.lit(1.0))).alias("x"), F.col("y").cast("double").alias("y"))
+    parts = max(1, -(-data.count() // rows_per_part))
+    schema = "row_id string, part int, x array<double>, y double, alpha double"
+    data.select("row_id", bucket("state", "row_id", buckets=parts).cast("int").alias("part"), "x", "y", F.lit(0.0).alias("alpha")).write.mode("overwrite").parquet(f"{folder}/state-0")
+    d = len(data.first()["x"])
+    weights, trace = np.zeros(d), []
+
+    def improve(at: np.ndarray, seed: int):
+        def run(t: pd.DataFrame) -> pd.DataFrame:
+            t = t.sort_values("row_id", ignore_index=True)
+            z = np.array(t["x"].tolist(), float) * t["y"].to_numpy()[:, None]
+            alpha, w, rng = t["alpha"].to_numpy(float).copy(), at.copy(), np.random.default_rng(seed)
+            norm = parts * np.maximum((z * z).sum(1), 1e-12)
+            for _ in range(passes):
+                for i in rng.permutation(len(z)):
+                    new = min(max(alpha[i] - (z[i] @ w - 1.0) / norm[i], 0.0), c)
+                    w += parts * (new - alpha[i]) * z[i]
+                    alpha[i] = new
+            return t.assign(alpha=alpha)[["row_id", "part", "x", "y", "alpha"]]
+
+        return run
+
+    def sums(t: pd.DataFrame) -> pd.DataFrame:
+        z = np.array(t["x"].tolist(), float) * t["y"].to_numpy()[:, None]
+        return pd.DataFrame({"w": [(t["alpha"].to_numpy() @ z).tolist()], "alpha": [float(t["alpha"].sum())], "sv": [int((t["alpha"] > 0).sum())]})
+
+    for k in range(rounds):
+        state = spark.read.schema(schema).parquet(f"{folder}/state-{k % 2}")
+        state.groupBy("part").applyInPandas(improve(weights, k), schema).write.mode("overwrite").parquet(f"{folder}/state-{(k + 1) % 2}")
+        state = spark.read.schema(schema).parquet(f"{folder}/state-{(k + 1) % 2}")
+        found = state.groupBy("part").applyInPandas(sums, "w array<double>, alpha double, sv bigint").collect()
+        weights = np.sum([r["w"] for r in found], axis=0)
+        margin = score.dense_margin(F.col("x"), list(weights), 0.0)
+        slack = state.agg(F.sum(F.greatest(F.lit(0.0), 1 - F.col("y") * margin))).first()[0] or 0.0
+        half = 0.5 * float(weights @ weights)
+        primal, dual = half + c * slack, sum(r["alpha"] for r in found) - half
+        trace.append({"round": k, "primal": primal, "dual": dual, "gap": (primal - dual) / max(primal, 1e-12), "sv": sum(r["sv"] for r in found)})
+        if trace[-1]["gap"] <= tol:
+            break
+    model = models.Model("binary", "linear", 1.0, c, 0.0, [1], None, [float(weights[-1])], np.zeros((0, d - 1)), np.zeros((0, 0)), weights[None, :-1])
+    return model, trace
+
+
+def fit_full_scan(df: DataFrame, kernel: str, sigma: float, c: float, rounds: int = 5, first: int = 50, add: int = 50, tol: float = 1e-2) -> tuple[models.Model, list[dict]]:
+    """Active sampling with a scan of all rows each round: the ``add`` violators nearest to the boundary join the working set (the baseline of a bounded pool)."""
+    data = df.select("row_id", "x", F.col("y").cast("int").alias("y"))
+    held = {r["row_id"]: (r["x"], r["y"]) for r in sample.stratified(data, "y", ["row_id"], first, first).select("row_id", "x", "y").collect()}
+    trace: list[dict] = []
+    while True:
+        ids = sorted(held)
+        x, y = np.array([held[i][0] for i in ids], float), np.array([held[i][1] for i in ids], float)
+        s = dl.decompose(dl.binary(x, y, c), dl.Kernel(kernel, sigma), tol=tol)
+        used = s.beta > 1e-9
+        model = models.Model("binary", kernel, sigma, c, 0.0, [1], None, [s.bias], x[used], (s.beta * y)[used][:, None])
+        trace.append({"round": len(trace), "working_set": len(ids), "sv": int(used.sum())})
+        if len(trace) > rounds:
+            return model, trace
+        violators = model.score(data).where((F.col("y") * F.col("margin") < 1 - tol) & ~F.col("row_id").isin(ids))
+        fresh = violators.orderBy(F.abs("margin"), "row_id").limit(add).collect()
+        if not fresh:
+            return model, trace
+        held |= {r["row_id"]: (r["x"], r["y"]) for r in fresh}
+
+
 class MarginClassifier(Estimator):
     """The estimated-parameter classifier as a pipeline stage over row_id, x and y."""
 
@@ -138,4 +213,4 @@ def register(spark) -> None:
     spark.udtf.register("grid_points", GridPoints)
 
 
-__all__ = ["GridPoints", "MarginClassifier", "MarginModel", "MarginRegressor", "OneClassMargin", "fit_cascade", "fit_linear_rounds", "register"]
+__all__ = ["GridPoints", "MarginClassifier", "MarginModel", "MarginRegressor", "OneClassMargin", "fit_cascade", "fit_full_scan", "fit_linear_rounds", "fit_linear_state", "register"]

@@ -2,8 +2,8 @@
 
 Input frames carry ``row_id``, ``x`` (array<double>) and ``y``. A build scans the data for
 its sample and estimates, and then solves in one grouped task per model (class, fold
-or grid point), so many models are built in parallel and no training row reaches
-the driver; what comes back is the model, whose size the sample or ``max_sv`` bounds.
+or grid point), so many models are built in parallel and the sample
+does not pass through the driver; what comes back is the model, whose size the sample or ``max_sv`` bounds.
 """
 
 from __future__ import annotations
@@ -23,7 +23,12 @@ from margin_engine.operators import prep, sample, score
 
 @dataclass
 class Options:
-    """What a build may be told; None means estimated."""
+    """What a build may be told; None means estimated.
+
+    A build's sample holds ``total`` rows at most and ``per_value`` of a target value (or interval). ``pool`` bounds what active
+    learning chooses from, ``one_class_rows`` the one-class sample. ``most_rows`` is the caller's own, further bound for builds
+    without active learning, linear ones included; by default there is none.
+    """
 
     kernel: str | None = None
     sigma: float | None = None
@@ -35,7 +40,7 @@ class Options:
     max_sv: int = 500
     total: int = 500_000
     per_value: int = 50_000
-    most_rows: int = 3_000
+    most_rows: int | None = None
     one_class_rows: int = 1_000
     scale: bool = True
     order: str = "desc"
@@ -47,6 +52,11 @@ class Options:
     cache_mb: int = 40
     seed: str = "build"
     hash_mode: str = "portable"
+    linear_passes: int = 200
+
+    def rows(self, kernel: str) -> int:
+        """Rows of a classification sample."""
+        return min(self.total, self.pool if self.active and kernel != "linear" else self.most_rows or self.total)
 
 
 @dataclass
@@ -55,7 +65,7 @@ class Model:
 
     kind: str
     kernel: str
-    sigma: float
+    sigma: float | list[float]
     complexity: float
     epsilon: float
     labels: list
@@ -85,7 +95,7 @@ class Model:
             scored = scaled.withColumn(out, F.array(*parts) if len(parts) > 1 else parts[0])
         else:
             coef = self.coefficients if len(self.bias) > 1 else self.coefficients[:, 0]
-            scored = score.kernel_margins(scaled, self.vectors, coef, np.array(self.bias), self.kernel, self.sigma, "scaled_x", out)
+            scored = score.kernel_margins(scaled, self.vectors, coef, np.array(self.bias), self.kernel, np.asarray(self.sigma, float), "scaled_x", out)
         return scored.drop("scaled_x")
 
     def predict(self, df: DataFrame) -> DataFrame:
@@ -128,8 +138,8 @@ def solve_block(x: np.ndarray, y: np.ndarray, kind: str, o: Options, kernel: str
         if len(np.unique(y)) < 2:
             return x[:0], np.zeros(0), float(y[0]) if len(y) else 0.0, np.zeros(x.shape[1]) if kernel == "linear" else None, {"rounds": 0}
         if kernel == "linear":
-            weights, bias, s = dl.linear_coordinates(x, y, c, w, tol=max(o.tol, 1e-2), shrink_after=o.shrink_after)
-            return x[:0], np.zeros(0), bias, weights, {"rounds": s.rounds, "sv": int((s.beta > 0).sum())}
+            weights, bias, s = dl.linear_coordinates(x, y, c, w, tol=max(o.tol, 1e-2), shrink_after=o.shrink_after, most=o.linear_passes)
+            return x[:0], np.zeros(0), bias, weights, {"rounds": s.rounds, "sv": int((s.beta > 0).sum()), "rows": len(y)}
         if o.active:
             s = dl.active_learning(x, y, c, k, o.max_sv, tol=o.tol, weights=w)
         else:
@@ -143,31 +153,33 @@ def solve_block(x: np.ndarray, y: np.ndarray, kind: str, o: Options, kernel: str
         coef = s.beta
         s.bias += es.inside_slack(s.bias)
     used = np.abs(coef) > 1e-12
-    return x[used], coef[used], s.bias, None, {"rounds": s.rounds, "sv": int(used.sum()), "swaps": s.swaps, "evaluations": k.evaluations, "objective": s.objective}
+    return x[used], coef[used], s.bias, None, {"rounds": s.rounds, "sv": int(used.sum()), "rows": len(y), "swaps": s.swaps, "evaluations": k.evaluations, "objective": s.objective}
 
 
 _OUT = "class_key string, bias double, weights array<double>, coefficient array<double>, vectors array<array<double>>, facts string"
 
 
-def _solve_groups(rows: DataFrame, kind: str, o: Options, kernel: str, sigma: float) -> list:
-    """One grouped task per ``class_key``; ``rows``: class_key, row_id, x, y, c, eps."""
+def _solve_groups(rows: DataFrame, kind: str, o: Options, kernel: str) -> list:
+    """One grouped task per ``class_key``; ``rows``: class_key, row_id, x, y, c, eps, sigma."""
 
     def run(t: pd.DataFrame) -> pd.DataFrame:
         t = t.sort_values("row_id")
         x, y = np.array(t["x"].tolist(), dtype=float), t["y"].to_numpy(float)
-        v, a, b, w, facts = solve_block(x, y, kind, o, kernel, sigma, float(t["c"].iloc[0]), float(t["eps"].iloc[0]))
+        v, a, b, w, facts = solve_block(x, y, kind, o, kernel, float(t["sigma"].iloc[0]), float(t["c"].iloc[0]), float(t["eps"].iloc[0]))
         return pd.DataFrame({"class_key": [t["class_key"].iloc[0]], "bias": [b], "weights": [None if w is None else w.tolist()], "coefficient": [a.tolist()], "vectors": [v.tolist()], "facts": [json.dumps(facts)]})
 
     return rows.groupBy("class_key").applyInPandas(run, _OUT).orderBy("class_key").collect()
 
 
-def _assemble(found: list, kind: str, kernel: str, sigma: float, c: float, eps: float, labels: list, scale) -> Model:
+def _assemble(found: list, kind: str, kernel: str, sigma: float | list[float], c: float, eps: float, labels: list, scale) -> Model:
     d = max([len(v) for r in found for v in r["vectors"][:1]] + [len(r["weights"] or []) for r in found] + [0])
     facts = {r["class_key"]: json.loads(r["facts"]) for r in found}
     linear = kernel == "linear" and kind in ("binary", "ova")
     if linear:
         return Model(kind, kernel, sigma, c, eps, labels, scale, [r["bias"] for r in found], np.zeros((0, d)), np.zeros((0, 0)), np.array([r["weights"] for r in found]), facts=facts)
     vectors = np.array([v for r in found for v in r["vectors"]], float).reshape(-1, d)
+    if isinstance(sigma, list):  # one per model: every vector has its model's width
+        sigma = [s for s, r in zip(sigma, found, strict=True) for _ in r["vectors"]]
     coef, at = np.zeros((len(vectors), len(found))), 0
     for j, r in enumerate(found):
         coef[at : at + len(r["coefficient"]), j] = r["coefficient"]
@@ -189,11 +201,11 @@ def fit_binary(df: DataFrame, o: Options | None = None) -> Model:
     o = o or Options()
     data, stats, d = _prepared(df, o)
     kernel = o.kernel or es.kernel_choice(d)
-    picked = sample.stratified(data.select("row_id", "x", "y"), "y", ["row_id"], min(o.total, o.pool if o.active or kernel == "linear" else o.most_rows), o.per_value, o.seed, o.hash_mode).drop("rank").persist()
+    picked = sample.stratified(data.select("row_id", "x", "y"), "y", ["row_id"], o.rows(kernel), o.per_value, o.seed, o.hash_mode).drop("rank").persist()
     sigma = o.sigma or (es.scalar(es.sigma_classification(picked, order=o.order)) if kernel == "gaussian" else 1.0)
     c = o.complexity or es.scalar(es.complexity(picked, kernel, sigma, order=o.order))
-    rows = picked.select(F.lit("1").alias("class_key"), "row_id", "x", F.col("y").cast("double").alias("y"), F.lit(c).alias("c"), F.lit(0.0).alias("eps"))
-    found = _solve_groups(rows, "binary", o, kernel, sigma)
+    rows = picked.select(F.lit("1").alias("class_key"), "row_id", "x", F.col("y").cast("double").alias("y"), F.lit(c).alias("c"), F.lit(0.0).alias("eps"), F.lit(float(sigma)).alias("sigma"))
+    found = _solve_groups(rows, "binary", o, kernel)
     picked.unpersist()
     return _assemble(found, "binary", kernel, sigma, c, 0.0, [1], stats)
 
@@ -203,29 +215,30 @@ def fit_multiclass(df: DataFrame, o: Options | None = None, strategy: str = "ova
     o = o or Options()
     data, stats, d = _prepared(df, o)
     kernel = o.kernel or es.kernel_choice(d)
-    picked = sample.stratified(data.select("row_id", "x", "y"), "y", ["row_id"], min(o.total, o.pool), o.per_value, o.seed, o.hash_mode).drop("rank").persist()
+    picked = sample.stratified(data.select("row_id", "x", "y"), "y", ["row_id"], o.total, o.per_value, o.seed, o.hash_mode).drop("rank").persist()
     labels = sorted(r[0] for r in picked.select("y").distinct().collect())
     parts = []
     keys = [(v, None) for v in labels] if strategy == "ova" else [(a, b) for i, a in enumerate(labels) for b in labels[i + 1 :]]
-    sigma = o.sigma
+    sigmas = []
     for a, b in keys:
         if b is None:
-            pool = sample.pool_one_vs_all(picked, "y", a, ["row_id"], o.pool, o.seed, o.hash_mode).select("row_id", "x", F.col("target").alias("y"))
+            pool = sample.pool_one_vs_all(picked, "y", a, ["row_id"], o.rows(kernel), o.seed, o.hash_mode).select("row_id", "x", F.col("target").alias("y"))
         else:
             pool = picked.where(F.col("y").isin(a, b)).select("row_id", "x", F.when(F.col("y") == F.lit(a), 1).otherwise(-1).alias("y"))
-        if kernel == "gaussian" and sigma is None:
-            sigma = es.scalar(es.sigma_classification(pool, order=o.order))
-        c = o.complexity or es.scalar(es.complexity(pool, kernel, sigma or 1.0, order=o.order))
+            pool = sample.stratified(pool, "y", ["row_id"], o.rows(kernel), o.per_value, o.seed, o.hash_mode).drop("rank")
+        sigmas.append(float(o.sigma or (es.scalar(es.sigma_classification(pool, order=o.order)) if kernel == "gaussian" else 1.0)))
+        c = o.complexity or es.scalar(es.complexity(pool, kernel, sigmas[-1], order=o.order))
         key = str(a) if b is None else f"{a}|{b}"
-        parts.append(pool.select(F.lit(key).alias("class_key"), "row_id", "x", F.col("y").cast("double").alias("y"), F.lit(c).alias("c"), F.lit(0.0).alias("eps")))
+        parts.append(pool.select(F.lit(key).alias("class_key"), "row_id", "x", F.col("y").cast("double").alias("y"), F.lit(c).alias("c"), F.lit(0.0).alias("eps"), F.lit(sigmas[-1]).alias("sigma")))
     rows = parts[0]
     for p in parts[1:]:
         rows = rows.unionByName(p)
-    found = {r["class_key"]: r for r in _solve_groups(rows, "binary", o, kernel, sigma or 1.0)}
+    found = {r["class_key"]: r for r in _solve_groups(rows, "binary", o, kernel)}
     picked.unpersist()
     ordered = [found[str(a) if b is None else f"{a}|{b}"] for a, b in keys]
-    model = _assemble(ordered, "ova", kernel, sigma or 1.0, 0.0, 0.0, labels, stats)
+    model = _assemble(ordered, "ova", kernel, sigmas if kernel == "gaussian" else 1.0, 0.0, 0.0, labels, stats)
     model.kind = strategy if strategy == "ova" or kernel != "linear" else "ova"
+    model.facts["sigmas"] = sigmas
     model.facts["strategy"], model.facts["pairs"] = strategy, [list(k) for k in keys]
     return model
 
@@ -249,7 +262,7 @@ def fit_regression(df: DataFrame, o: Options | None = None, hold: int = 500) ->
     o = o or Options()
     data, stats, d = _prepared(df, o)
     kernel = o.kernel or es.kernel_choice(d)
-    picked = sample.stratified_regression(data.select("row_id", "x", "y"), "y", ["row_id"], min(o.most_rows, o.per_value), min(o.total, 500_000), salt=o.seed, mode=o.hash_mode).select("row_id", "x", "y").persist()
+    picked = sample.stratified_regression(data.select("row_id", "x", "y"), "y", ["row_id"], min(o.most_rows or o.per_value, o.per_value), min(o.total, 500_000), salt=o.seed, mode=o.hash_mode).select("row_id", "x", "y").persist()
     sigma = o.sigma or (es.scalar(es.sigma_regression(picked, order=o.order)) if kernel == "gaussian" else 1.0)
     c = o.complexity or es.scalar(es.complexity_regression(data))
     eps = o.epsilon
@@ -258,8 +271,8 @@ def fit_regression(df: DataFrame, o: Options | None = None, hold: int = 500) ->
         small = small.withColumn("held", F.pmod(F.xxhash64("row_id"), F.lit(2)) == 0)
         trace = es.epsilon_trace(small, kernel, sigma, c).orderBy("residual", "round").first()
         eps = float(trace["epsilon"]) if trace else 0.0
-    rows = picked.select(F.lit("1").alias("class_key"), "row_id", "x", F.col("y").cast("double").alias("y"), F.lit(c).alias("c"), F.lit(eps).alias("eps"))
-    found = _solve_groups(rows, "regression", o, kernel, sigma)
+    rows = picked.select(F.lit("1").alias("class_key"), "row_id", "x", F.col("y").cast("double").alias("y"), F.lit(c).alias("c"), F.lit(eps).alias("eps"), F.lit(float(sigma)).alias("sigma"))
+    found = _solve_groups(rows, "regression", o, kernel)
     picked.unpersist()
     return _assemble(found, "regression", kernel, sigma, c, eps, [1], stats)
 

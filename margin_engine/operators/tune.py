@@ -17,6 +17,8 @@ from pyspark.sql import functions as F
 from margin_engine.functions.hashing import bucket
 from margin_engine.operators import dual as dl
 
+#: Rows that a search copies to each of its tasks at most.
+MOST_TRAIN = 50_000
 _POINT = "point int, c double, sigma double, epsilon double"
 
 
@@ -32,8 +34,10 @@ def folds(df: DataFrame, n: int, ids: tuple[str, ...] = ("row_id",), salt: str =
 def evaluate(points: DataFrame, train: DataFrame, kind: str, kernel: str, hold_out: int | None = None) -> DataFrame:
     """(point, c, sigma, epsilon, score, builds): mean score over folds (accuracy, or minus RMSE).
 
-    ``train`` carries ``fold``; ``hold_out`` evaluates on that one fold only.
+    ``train`` carries ``fold`` and holds at most ``MOST_TRAIN`` rows (it goes to every task); ``hold_out`` evaluates on that one fold only.
     """
+    if (held := train.count()) > MOST_TRAIN:
+        raise ValueError(f"{held} training rows go to every point's task; take a sample of at most {MOST_TRAIN}")
     all_folds = train.select("fold").distinct() if hold_out is None else train.select("fold").where(F.col("fold") == hold_out).distinct()
     tasks = points.crossJoin(all_folds.withColumnRenamed("fold", "held")).withColumn("task", F.concat_ws(":", "point", "held"))
     rows = tasks.crossJoin(F.broadcast(train.select("row_id", "x", F.col("y").cast("double").alias("y"), "fold")))
@@ -66,7 +70,9 @@ def fit_and_margin(x, y, xv, kind: str, kernel: str, c: float, sigma: float, eps
 
 
 def best(scores: DataFrame) -> dict:
-    return scores.orderBy(F.col("score").desc(), "c", "sigma").first().asDict()
+    """The best point, and ``all_builds``: how many builds the search made. One row per point reaches the driver."""
+    rows = [r.asDict() for r in scores.collect()]
+    return min(rows, key=lambda r: (-r["score"], r["c"], r["sigma"])) | {"all_builds": sum(r["builds"] for r in rows)}
 
 
 def grid_search(train: DataFrame, cs, sigmas, epsilons=(0.1,), kind="binary", kernel="gaussian", hold_out=None) -> dict:
@@ -78,18 +84,19 @@ def coarse_to_fine(train: DataFrame, cs, sigmas, kind="binary", kernel="gaussian
     first = grid_search(coarse or train, cs, sigmas, kind=kind, kernel=kernel, hold_out=hold_out)
     around = lambda v, values: list(v * np.geomspace(0.5, 2.0, fine)) if len(values) > 1 else [v]
     second = grid_search(train, around(first["c"], cs), around(first["sigma"], sigmas), kind=kind, kernel=kernel, hold_out=hold_out)
-    return max(first, second, key=lambda r: r["score"])
+    return max(first, second, key=lambda r: r["score"]) | {"all_builds": first["all_builds"] + second["all_builds"]}
 
 
 def refine(train: DataFrame, c: tuple[float, float], sigma: tuple[float, float], rounds: int = 3, steps: int = 3, kind="binary", kernel="gaussian", hold_out=None) -> dict:
     """Repeat a small grid in a box that halves (in logarithms) around the best point."""
-    found = None
+    found, builds = None, 0
     for _ in range(rounds):
         at = grid_search(train, np.geomspace(*c, steps), np.geomspace(*sigma, steps), kind=kind, kernel=kernel, hold_out=hold_out)
+        builds += at["all_builds"]
         found = at if found is None or at["score"] > found["score"] else found
         shrink = lambda v, box: (v / (box[1] / box[0]) ** 0.25, v * (box[1] / box[0]) ** 0.25)
         c, sigma = shrink(found["c"], c), shrink(found["sigma"], sigma)
-    return found
+    return found | {"all_builds": builds}
 
 
 def line_search(train: DataFrame, linear_c: float, sigmas, kind="binary", hold_out=None) -> dict:
@@ -102,16 +109,18 @@ def line_search(train: DataFrame, linear_c: float, sigmas, kind="binary", hold_o
 def pattern_search(train: DataFrame, c: float, sigma: float, step: float = 4.0, least: float = 1.3, most: int = 12, kind="binary", kernel="gaussian", hold_out=None) -> dict:
     """Move to the best neighbour in a fixed cross; shrink the cross when none is better."""
     here = grid_search(train, [c], [sigma], kind=kind, kernel=kernel, hold_out=hold_out)
+    builds = here["all_builds"]
     for _ in range(most):
         if step < least:
             break
         rows = [(0, here["c"] * step, here["sigma"], 0.1), (1, here["c"] / step, here["sigma"], 0.1), (2, here["c"], here["sigma"] * step, 0.1), (3, here["c"], here["sigma"] / step, 0.1)]
         near = best(evaluate(train.sparkSession.createDataFrame(rows, _POINT), train, kind, kernel, hold_out))
+        builds += near["all_builds"]
         if near["score"] > here["score"]:
             here = near
         else:
             step **= 0.5
-    return here
+    return here | {"all_builds": builds}
 
 
 def loo_bounds(x: np.ndarray, y: np.ndarray, c: float, sigma: float) -> dict[str, float]:

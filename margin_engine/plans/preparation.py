@@ -199,7 +199,8 @@ def text_tf(spark, sf):
 @query(f"WITH t AS ({_TERMS}), df AS (SELECT b, COUNT(DISTINCT doc_id) AS d FROM t GROUP BY 1) SELECT doc_id, round(SUM(n * ln((SELECT COUNT(*) FROM documents) / d::DOUBLE)), 3) AS weight FROM t JOIN df USING (b) GROUP BY 1")
 def text_tfidf(spark, sf):
     docs = read(spark, sf, "documents")
-    terms = docs.select("doc_id", F.explode(text.tokens(F.col("text"))).alias("term")).groupBy("doc_id", text.term_bucket(F.col("term"), 512).alias("b")).count()
+    # counted and hashed in the row; what is grouped is bounded by the number of places
+    terms = docs.select("doc_id", F.explode(text.term_counts(F.col("text"), 512)).alias("e")).select("doc_id", "e.b", "e.count")
     df = terms.groupBy("b").agg(F.count(F.lit(1)).alias("d"))
     weight = F.col("count") * F.log(F.lit(float(docs.count())) / F.col("d"))
     return terms.join(F.broadcast(df), "b").groupBy("doc_id").agg(R(F.sum(weight), 3).alias("weight"))

@@ -1,7 +1,9 @@
 """The experiment workloads, re-expressed on the given tables.
 
 Each returns its result table; ``queries()`` registers them rows-only, since trained
-numbers have no closed form, and tests assert the behaviour they must show.
+numbers have no closed form; ``tests/test_workloads.py`` asserts the behaviour that those it runs must show.
+Builds by estimates see a whole sample, plain and tuned ones a block whose size stands in the query, as their
+cost grows with its square.
 """
 
 from __future__ import annotations
@@ -18,7 +20,7 @@ from margin_engine.operators import estimate as es
 from margin_engine.operators import measure, models, sample, tune
 from margin_engine.plans.registry import query
 from margin_engine.sources import frames
-from margin_engine.sources.tables import discard, read
+from margin_engine.sources.tables import discard, read, work_folder, write_scores
 
 
 def split(df: DataFrame, key: str = "row_id") -> tuple[DataFrame, DataFrame]:
@@ -48,23 +50,35 @@ def line118(spark: SparkSession, sf: str) -> DataFrame:
     return enc.select("row_id", "y", F.concat(numbers, flags).alias("x"))
 
 
+def dense_terms(spark: SparkSession, sf: str, dims: int) -> DataFrame:
+    """Documents as dense unit-length term counts."""
+    t = frames.doc_terms(spark, sf, dims)
+    places = F.transform(F.sequence(F.lit(0), F.lit(dims - 1)), lambda i: F.coalesce(F.try_element_at(F.map_from_arrays("idx", "val"), i), F.lit(0.0)))
+    return t.select("row_id", "text_key", "lang", places.alias("x"))
+
+
 @query(None)
 def w01_classification(spark, sf):
     """Percent correct of estimates, tuned, default and raw builds, and the number of builds each takes."""
     out = []
-    for name, label in (("doc_quality", "quality"), ("doc_toxic", "toxic")):
-        train, test = split(frames.doc_quality(spark, sf, label), "text_key")
+    sets = [(name, frames.doc_quality(spark, sf, label), "text_key") for name, label in (("doc_quality", "quality"), ("doc_toxic", "toxic"))]
+    sets.append(("doc_english", dense_terms(spark, sf, 32).withColumn("y", F.when(F.col("lang") == "en", 1).otherwise(-1)), "text_key"))
+    sets.append(("control_embedding", frames.embedding_label(spark, sf).withColumn("y", F.when(F.col("y") < 5, 1).otherwise(-1)), "row_id"))
+    for name, df, key in sets:
+        train, test = split(df, key)
         train, test = train.select("row_id", "x", "y").persist(), test.select("row_id", "x", "y").persist()
+        dims = len(train.first()["x"])
         est = models.fit_binary(train, models.Options(kernel="gaussian"))
         out.append((name, "estimates", measure.accuracy(est.predict(test)).first()[0], 1))
         asc = models.fit_binary(train, models.Options(kernel="gaussian", order="asc"))
         out.append((name, "estimates_asc", measure.accuracy(asc.predict(test)).first()[0], 1))
         scaled = train.withColumn("x", models.prep.scale_array("x", est.scale))
-        best = tune.grid_search(tune.folds(scaled, 3), [0.1, 1.0, 10.0, 100.0], [0.5, 1.5, 4.0])
-        d = tune.defaults(7)
+        searched = tune.folds(sample.stratified(scaled, "y", ["row_id"], 600, 600, "grid").drop("rank"), 3)
+        best = tune.grid_search(searched, [0.1, 1.0, 10.0, 100.0], [0.5, 1.5, 4.0])
+        d = tune.defaults(dims)
         for how, c, s, scale in (("tuned", best["c"], best["sigma"], True), ("default", d["c"], d["sigma"], True), ("raw", d["c"], d["sigma"], False)):
-            m = models.fit_binary(train, models.Options(kernel="gaussian", complexity=c, sigma=s, active=False, scale=scale))
-            out.append((name, how, measure.accuracy(m.predict(test)).first()[0], 37 if how == "tuned" else 1))
+            m = models.fit_binary(train, models.Options(kernel="gaussian", complexity=c, sigma=s, active=False, scale=scale, most_rows=3_000))
+            out.append((name, how, measure.accuracy(m.predict(test)).first()[0], best["all_builds"] + 1 if how == "tuned" else 1))
     return spark.createDataFrame(out, "dataset string, method string, percent_correct double, builds int")
 
 
@@ -72,71 +86,129 @@ def w01_classification(spark, sf):
 def w02_regression(spark, sf):
     """RMSE of estimates against a grid, with an unrelated target as control."""
     out = []
-    for name, df in (("part_price", frames.part_price(spark, sf)), ("line_charge", frames.line_charge(spark, sf).withColumn("y", F.col("y") / 1000))):
+    charge = frames.line_charge(spark, sf).withColumn("y", F.col("y") / 1000)
+    for name, df in (("part_price", frames.part_price(spark, sf)), ("line_charge", charge), ("event_value", frames.event_value(spark, sf)), ("control_order_total", frames.order_total(spark, sf))):
         train, test = split(df)
         m = models.fit_regression(train, models.Options(kernel="gaussian", most_rows=600))
-        out.append((name, "estimates", measure.rmse(m.predict(test)).first()[0], 9))
+        out.append((name, "estimates", measure.rmse(m.predict(test)).first()[0], 9))  # eight rounds of the search for epsilon, one build
         scaled = sample.random_sample(train, 400, "grid", ["row_id"]).withColumn("x", models.prep.scale_array("x", m.scale))
         sd = es.scalar(es.complexity_regression(train)) / 3
         best = tune.best(tune.evaluate(tune.grid(spark, [sd, 10 * sd], [0.5, 1.5, 4.0], [0.01 * sd, 0.1 * sd]), tune.folds(scaled, 3), "regression", "gaussian"))
         g = models.fit_regression(train, models.Options(kernel="gaussian", complexity=best["c"], sigma=best["sigma"], epsilon=best["epsilon"], most_rows=600))
-        out.append((name, "grid", measure.rmse(g.predict(test)).first()[0], 37))
+        out.append((name, "grid", measure.rmse(g.predict(test)).first()[0], best["all_builds"] + 1))
+        sd_test = test.agg(F.stddev_pop("y")).first()[0]
+        out.append((name, "mean_only", float(sd_test), 0))
     return spark.createDataFrame(out, "dataset string, method string, rmse double, builds int")
 
 
+#: Rows up to which the plain solver is timed (its cost grows with their square).
+PLAIN_ROWS = 4_000
+
+
 @query(None)
 def w03_build_scaling(spark, sf):
-    """Build seconds at nested sample sizes: ours (both kernels) and a plain solver."""
-    x, y = block(line118(spark, sf), 2000, standard=False)
+    """Build seconds at nested sample sizes up to the whole table (and the sample's cap): ours with both kernels, and a plain solver on the smaller ones."""
+    df = line118(spark, sf).persist()
+    rows = min(df.count(), 500_000)
+    sizes = [n for n in (1_000, 4_000, 20_000, 100_000) if n < rows] + [rows]
     out = []
-    for n in (500, 1000, 2000):
-        xs, ys = x[:n], y[:n]
-        for how in ("gaussian_active", "linear", "plain_gaussian"):
+    base = {"scale": False, "complexity": 1.0, "sigma": 7.7}
+    for n in sizes:
+        builds = {"gaussian_active": models.Options(kernel="gaussian", total=n, max_sv=200, **base), "linear": models.Options(kernel="linear", total=n, linear_passes=20, **base)}
+        if n <= PLAIN_ROWS:
+            builds["plain_gaussian"] = models.Options(kernel="gaussian", active=False, total=n, choice="top", shrink_after=None, **base)
+        for how, o in builds.items():
             began = time.perf_counter()
-            if how == "gaussian_active":
-                s = dl.active_learning(xs, ys, 1.0, dl.Kernel("gaussian", 5.0), 200)
-            elif how == "linear":
-                s = dl.linear_coordinates(xs, ys, 1.0, tol=0.05, most=100)[2]
-            else:
-                s = dl.decompose(dl.binary(xs, ys, 1.0), dl.Kernel("gaussian", 5.0), choice="top", shrink_after=None)
-            out.append((n, how, time.perf_counter() - began, int((s.beta > 0).sum())))
-    return spark.createDataFrame(out, "n int, method string, seconds double, sv int")
+            m = models.fit_binary(df, o)
+            facts = m.facts["1"]
+            out.append((n, how, time.perf_counter() - began, facts["rows"], facts["sv"]))
+    df.unpersist()
+    return spark.createDataFrame(out, "n int, method string, seconds double, rows_used int, sv int")
 
 
 @query(None)
 def w04_auc(spark, sf):
-    """Area under the curve of our and the plain build, both kernels, on independent rows."""
+    """Area under the curve of our and the plain build, both kernels, on all independent rows."""
     train, test = split(line118(spark, sf).persist())
-    test = sample.random_sample(test, 4000, "w4", ["row_id"]).persist()
     out = []
     for kernel in ("linear", "gaussian"):
-        for how, o in (("ours", models.Options(kernel=kernel, scale=False, pool=3000, max_sv=300)), ("plain", models.Options(kernel=kernel, scale=False, active=False, complexity=1.0, sigma=7.7, most_rows=1500, pool=1500))):
+        plain = models.Options(kernel=kernel, scale=False, active=False, complexity=1.0, sigma=7.7, most_rows=3_000, linear_passes=50)
+        for how, o in (("ours", models.Options(kernel=kernel, scale=False, max_sv=400, linear_passes=20)), ("plain", plain)):
             m = models.fit_binary(train, o)
-            out.append((kernel, how, measure.auc_exact(m.score(test)).first()[0], m.sv_count))
-    return spark.createDataFrame(out, "kernel string, method string, auc double, sv int")
+            out.append((kernel, how, measure.auc_exact(m.score(test)).first()[0], m.facts["1"]["rows"], m.facts["1"]["sv"]))
+    return spark.createDataFrame(out, "kernel string, method string, auc double, rows_used int, sv int")
 
 
 @query(None)
 def w05_scoring_scaling(spark, sf):
-    """Scoring seconds over replicated rows of ``lineitem`` (linear model, result discarded)."""
-    return spark.createDataFrame([(*scoring_seconds(spark, sf, r),) for r in (1, 2, 4)], "n bigint, seconds double")
+    """Scoring seconds over replicated rows of ``lineitem`` (result discarded): linear model, and a Gaussian one of bounded size."""
+    out = [("linear", *scoring_seconds(spark, sf, r)) for r in (1, 2, 4)]
+    df = frames.line_ring(spark, sf)
+    m = models.fit_binary(df, models.Options(kernel="gaussian", pool=2_000, max_sv=200))
+    for r in (1, 2, 4):
+        many = df.crossJoin(F.broadcast(spark.range(r).withColumnRenamed("id", "copy")))
+        rows, began = df.count() * r, time.perf_counter()
+        discard(m.score(many).select("row_id", "copy", "margin"))
+        out.append(("gaussian", rows, time.perf_counter() - began))
+    return spark.createDataFrame(out, "kernel string, n bigint, seconds double")
+
+
+@query(None)
+def w06_score_and_persist(spark, sf):
+    """What scoring takes and what storing its result adds, at growing sizes."""
+    out = []
+    for copies in (1, 2, 4):
+        rows, s = scoring_seconds(spark, sf, copies)
+        _, p = scoring_seconds(spark, sf, copies, work_folder(spark, "w06"))
+        out.append((rows, s, p, max(0.0, p - s)))
+    return spark.createDataFrame(out, "n bigint, score_seconds double, score_and_persist_seconds double, persist_seconds double")
 
 
 @query(None)
 def w07_active_learning(spark, sf):
-    """Model size and accuracy with active learning, without it, and with a random subset of the same size."""
-    x, y = block(frames.line_ring(spark, sf), 1500, standard=False)
-    xt, yt = block(frames.line_ring(spark, sf), 3000, "other", standard=False)
+    """Model size and accuracy on all test rows: active learning, none, a random subset of its size, and active sampling with full scans."""
+    from margin_engine.operators import distributed
+
+    train, test = split(line118(spark, sf).persist())
+    base = {"kernel": "gaussian", "scale": False, "complexity": 1.0, "sigma": 7.7}
+    act = models.fit_binary(train, models.Options(pool=3_000, max_sv=400, **base))
+    found = {"active": act, "none": models.fit_binary(train, models.Options(active=False, most_rows=3_000, **base)), "random_subset": models.fit_binary(train, models.Options(active=False, most_rows=max(20, act.sv_count), **base))}
+    found["full_scan"], _ = distributed.fit_full_scan(train, "gaussian", 7.7, 1.0, rounds=4, first=100, add=75)
+    out = [(how, m.sv_count, measure.accuracy(m.predict(test)).first()[0]) for how, m in found.items()]
+    return spark.createDataFrame(out, "method string, sv int, percent_correct double")
+
+
+@query(None)
+def w09_scaling(spark, sf):
+    """Raw against scaled numbers, prices among them, everything else estimated: percent correct on all test rows."""
+    df = frames.line_star(spark, sf).select("row_id", "y", F.array(*frames.LINE_NUMERIC).alias("x"))
+    train, test = split(df.persist())
+    out = []
+    for how in (True, False):
+        m = models.fit_binary(train, models.Options(kernel="gaussian", scale=how, pool=3_000, max_sv=300, complexity=1.0, sigma=None if how else tune.defaults(len(frames.LINE_NUMERIC))["sigma"]))
+        out.append(("scaled" if how else "raw", m.sigma, measure.auc_exact(m.score(test)).first()[0], measure.accuracy(m.predict(test)).first()[0]))
+    return spark.createDataFrame(out, "numbers string, sigma double, auc double, percent_correct double")
+
+
+@query(None)
+def w10_dimensions(spark, sf):
+    """The fact table's own columns against the exploded star of 118 places: dimensions, linear AUC on all test rows, seconds."""
+    from margin_engine.operators import prep
+
+    star = frames.line_star(spark, sf)
+    own, cats = frames.LINE_NUMERIC[:4], frames.LINE_CATEGORIES[:2]
+    stats, entries = prep.fit_scale(star, own), prep.dictionary(star, cats, own)
+    enc = prep.encode_sparse(star, entries, cats, ["row_id", "y", *own])
+    flags = F.transform(F.sequence(F.lit(len(own)), F.lit(entries.count() - 1)), lambda i: F.array_contains("idx", i).cast("double"))
+    narrow = enc.select("row_id", "y", F.concat(F.array(*[prep.scaled(c, stats) for c in own]), flags).alias("x"))
     out = []
-    k = lambda: dl.Kernel("gaussian", 0.9)
-    act = dl.active_learning(x, y, 1.0, k(), 300)
-    full = dl.decompose(dl.binary(x, y, 1.0), k(), tol=1e-2)
-    n = int((act.beta > 0).sum())
-    rnd = dl.decompose(dl.binary(x[:n], y[:n], 1.0), k(), tol=1e-2)
-    for how, s, xs, ys in (("active", act, x, y), ("full", full, x, y), ("random_subset", rnd, x[:n], y[:n])):
-        f = k().block(xt, xs) @ (s.beta * ys) + s.bias
-        out.append((how, int((s.beta > 1e-9).sum()), float((np.sign(f) == yt).mean()), s.rounds))
-    return spark.createDataFrame(out, "method string, sv int, accuracy double, rounds int")
+    for how, df in (("fact", narrow), ("star", line118(spark, sf))):
+        train, test = split(df.persist())
+        began = time.perf_counter()
+        m = models.fit_binary(train, models.Options(kernel="linear", scale=False, complexity=1.0, linear_passes=20))
+        took = time.perf_counter() - began
+        out.append((how, len(m.weights[0]), measure.auc_exact(m.score(test)).first()[0], took))
+    return spark.createDataFrame(out, "tables string, dims int, auc double, seconds double")
 
 
 @query(None)
@@ -203,36 +275,81 @@ def w16_epsilon(spark, sf):
 
 @query(None)
 def w17_multiclass(spark, sf):
-    """One against all and one against one on the language of documents (hashed words, linear)."""
-    d = 64
-    t = frames.doc_terms(spark, sf, d)
-    dense = t.select("row_id", "text_key", F.col("lang").alias("y"), F.transform(F.sequence(F.lit(0), F.lit(d - 1)), lambda i: F.coalesce(F.try_element_at(F.map_from_arrays("idx", "val"), i), F.lit(0.0))).alias("x")).persist()
-    train, test = split(dense, "text_key")
+    """One against all and one against one on the language of documents and the speaker of messages (hashed words, linear)."""
     out = []
-    for how in ("ova", "ovo"):
-        m = models.fit_multiclass(train, models.Options(kernel="linear", complexity=10.0, scale=False, pool=1000), how)
-        out.append((how, measure.accuracy(models.predict_multiclass(m, test)).first()[0], len(m.bias)))
-    return spark.createDataFrame(out, "strategy string, percent_correct double, builds int")
+    for name, df, key in (("language", dense_terms(spark, sf, 64).withColumn("y", F.col("lang")), "text_key"), ("role", frames.conversation_role(spark, sf), "row_id")):
+        train, test = split(df.select("row_id", key if key != "row_id" else F.lit(0).alias("k"), "x", "y").persist(), key)
+        for how in ("ova", "ovo"):
+            m = models.fit_multiclass(train, models.Options(kernel="linear", complexity=10.0, scale=False, linear_passes=50), how)
+            out.append((name, how, measure.accuracy(models.predict_multiclass(m, test)).first()[0], len(m.bias)))
+    return spark.createDataFrame(out, "dataset string, strategy string, percent_correct double, builds int")
 
 
 @query(None)
 def w18_embedding(spark, sf):
-    """Scoring inside a stored result: a persisted, clustered score column and its skipping filter."""
+    """Scoring inside a stored result: the scores of all lines are written as a column, clustered by it, and a threshold read back through the scan's own filter."""
     from margin_engine.plans.methods import scored
 
-    kept = scored(spark, sf).where("margin > 3").groupBy("l_returnflag").agg(F.count(F.lit(1)).alias("n"), F.round(F.max("margin"), 6).alias("top"))
-    return kept
+    path = work_folder(spark, "w18")
+    write_scores(scored(spark, sf).select("l_orderkey", "l_linenumber", "l_returnflag", "margin"), path, "margin", ["l_returnflag"])
+    return spark.read.parquet(path).where("margin > 3").groupBy("l_returnflag").agg(F.count(F.lit(1)).alias("n"), F.round(F.max("margin"), 6).alias("top"))
 
 
 @query(None)
 def w14_loo_bounds(spark, sf):
-    """Leave-one-out estimates from one build beside the true error, and the descent over them."""
+    """Leave-one-out estimates from one build beside the true error on a block of 60 rows (the true error takes a build per row), and the descent over them."""
     x, y = block(frames.doc_quality(spark, sf), 60)
+    points = [("grid", 0.1, 2.0), ("grid", 1.0, 2.0), ("grid", 10.0, 2.0)]
+    c, s, trace = tune.loo_descend(x, y, 0.1, 2.0, steps=4)
+    points.append((f"descent_{len(trace)}", c, s))
     out = []
-    for c, s in ((0.1, 2.0), (1.0, 2.0), (10.0, 2.0)):
+    for how, c, s in points:
         b = tune.loo_bounds(x, y, c, s)
-        out.append((c, s, b["sv_share"], b["radius_margin"], b["slack_share"], tune.loo_exact(x, y, c, s)))
-    return spark.createDataFrame(out, "c double, sigma double, sv_share double, radius_margin double, slack_share double, loo_error double")
+        out.append((how, c, s, b["sv_share"], b["radius_margin"], b["slack_share"], tune.loo_exact(x, y, c, s)))
+    return spark.createDataFrame(out, "method string, c double, sigma double, sv_share double, radius_margin double, slack_share double, loo_error double")
+
+
+@query(None)
+def loo_sv_share(spark, sf):
+    """The share of support vectors of a plain build on all labelled documents, an upper estimate of its leave-one-out error, beside its error on other documents."""
+    train, test = split(frames.doc_quality(spark, sf), "text_key")
+    m = models.fit_binary(train, models.Options(kernel="gaussian", active=False, most_rows=3_000))
+    facts = m.facts["1"]
+    return spark.createDataFrame([(facts["rows"], facts["sv"], facts["sv"] / facts["rows"], 1 - measure.accuracy(m.predict(test)).first()[0] / 100)], "rows_used int, sv int, sv_share double, test_error double")
+
+
+@query(None)
+def generalisation_gap(spark, sf):
+    """Percent correct on training and on other rows, and the bytes a model holds, by kernel and frame."""
+    out = []
+    for name, df, key in (("doc_quality", frames.doc_quality(spark, sf), "text_key"), ("line_ring", frames.line_ring(spark, sf), "row_id")):
+        train, test = split(df, key)
+        for kernel in ("linear", "gaussian"):
+            m = models.fit_binary(train, models.Options(kernel=kernel, pool=2_000, most_rows=5_000, linear_passes=50))
+            a, b = (measure.accuracy(m.predict(t)).first()[0] for t in (train, test))
+            held = m.weights.nbytes if m.weights is not None else m.vectors.nbytes + m.coefficients.nbytes
+            out.append((name, kernel, a, b, a - b, int(held)))
+    return spark.createDataFrame(out, "dataset string, kernel string, train_percent double, test_percent double, gap double, model_bytes bigint")
+
+
+@query(None)
+def one_class_known_rest(spark, sf):
+    """A one-class model of documents known to be good, over all the rest: how many it holds for unlike them, and how many of those marked bad."""
+    df = frames.doc_one_class(spark, sf)
+    m = models.fit_one_class(df.where("y = 1"), models.Options(outlier_rate=0.1))
+    bad = read(spark, sf, "labels").where("quality = 0").select(F.col("doc_id").cast("string").alias("row_id"), F.lit(True).alias("bad")).distinct()
+    rest = m.score(df.where("y is null")).join(bad, "row_id", "left").withColumn("bad", F.coalesce("bad", F.lit(False)))
+    return rest.groupBy("bad").agg(F.count(F.lit(1)).alias("n"), F.avg((F.col("margin") < 0).cast("double")).alias("outlier_share"))
+
+
+@query(None)
+def linear_state(spark, sf):
+    """A linear build over all lines whose multipliers are a table: objectives per round until their gap closes."""
+    from margin_engine.operators import distributed
+
+    df = frames.line_rare(spark, sf).withColumn("y", F.when(F.get("x", F.lit(0)) + F.get("x", F.lit(1)) > 0.5, 1).otherwise(-1))
+    _, trace = distributed.fit_linear_state(df, 0.01, work_folder(spark, "state"), rows_per_part=20_000, rounds=12, tol=0.01)
+    return spark.createDataFrame([(t["round"], t["primal"], t["dual"], t["gap"], t["sv"]) for t in trace], "round int, primal double, dual double, gap double, sv bigint")
 
 
 @query(None)
@@ -242,11 +359,15 @@ def w08_search_methods(spark, sf):
     o = models.prep.fit_scale_array(train, "x", 7)
     t = tune.folds(sample.random_sample(train.select("row_id", "x", "y"), 250, "w8", ["row_id"]).withColumn("x", models.prep.scale_array("x", o)), 3).persist()
     cs, ss = [0.1, 1.0, 10.0], [1.0, 3.0]
+    guess = es.scalar(es.sigma_classification(t))
+    factor = es.scalar(es.complexity(t, "gaussian", guess))
+    small = sample.random_sample(t, 120, "coarse", ["row_id"])
     found = {
+        "pattern_from_estimates": tune.pattern_search(t, factor, guess, most=3), "coarse_on_sample": tune.coarse_to_fine(t, cs, ss, coarse=small),
         "grid": tune.grid_search(t, cs, ss), "holdout": tune.grid_search(t, cs, ss, hold_out=0), "coarse_to_fine": tune.coarse_to_fine(t, cs, ss),
         "refine": tune.refine(t, (0.1, 10.0), (0.5, 4.0), rounds=2), "line": tune.line_search(t, 0.5, [0.5, 1.0, 2.0, 4.0]), "pattern": tune.pattern_search(t, 1.0, 2.0, most=3),
     }
-    return spark.createDataFrame([(k, v["c"], v["sigma"], v["score"]) for k, v in found.items()], "method string, c double, sigma double, score double")
+    return spark.createDataFrame([(k, v["c"], v["sigma"], v["score"], v["all_builds"]) for k, v in found.items()], "method string, c double, sigma double, score double, builds int")
 
 
 @query(None)

@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from margin_engine.functions.text import STATS, shape_stats, term_bucket, tokens
+from margin_engine.functions.text import STATS, held, once, shape_stats, term_counts, unit_length
 from margin_engine.sources.tables import read
 
 LINE_ID = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice"]
@@ -66,9 +66,32 @@ def part_price(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def event_value(spark: SparkSession, sf_dir: str) -> DataFrame:
-    turn = F.radians(F.hour("ts") * 15.0)
+    turn, day = F.radians(F.hour("ts") * 15.0), F.radians(F.dayofweek("ts") * (360.0 / 7))
     df = read(spark, sf_dir, "events")
-    return df.select(F.col("event_id").cast("string").alias("row_id"), F.array(F.cos(turn), F.sin(turn)).alias("x"), F.col("value").alias("y"))
+    return df.select(F.col("event_id").cast("string").alias("row_id"), F.array(F.cos(turn), F.sin(turn), F.cos(day), F.sin(day)).alias("x"), F.col("value").alias("y"))
+
+
+def order_total(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A target that nothing here explains: a control."""
+    o = read(spark, sf_dir, "orders")
+    turn = F.radians(F.month("o_orderdate") * 30.0)
+    flags = [(F.col("o_orderpriority") == v).cast("double") for v in ("1-URGENT", "2-HIGH", "3-MEDIUM")] + [(F.col("o_orderstatus") == v).cast("double") for v in ("F", "O")]
+    return o.select(F.col("o_orderkey").cast("string").alias("row_id"), F.array(*flags, F.cos(turn), F.sin(turn)).alias("x"), (F.col("o_totalprice") / 1000).alias("y"))
+
+
+def doc_one_class(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents known to be good, and the unlabelled rest (y null), for one-class models of the known ones."""
+    known = read(spark, sf_dir, "labels").groupBy("doc_id").agg(F.max(F.when(F.col("quality") == 1, 1)).alias("y"))
+    joined = doc_stats(spark, sf_dir).join(known, "doc_id", "left")
+    return joined.select(F.col("doc_id").cast("string").alias("row_id"), "text_key", F.array(*STATS).alias("x"), "y")
+
+
+def conversation_role(spark: SparkSession, sf_dir: str, dims: int = 64) -> DataFrame:
+    """Messages as unit-length hashed term counts with their length, and who speaks."""
+    t = read(spark, sf_dir, "conversations").where("role is not null")
+    rows = t.select(F.concat_ws("-", "conv_id", "turn").alias("row_id"), F.col("role").alias("y"), F.log1p(F.length("text").cast("double")).alias("size"), held("e", once(term_counts(F.col("text"), dims), unit_length)))
+    places = F.transform(F.sequence(F.lit(0), F.lit(dims - 1)), lambda i: F.coalesce(F.try_element_at(F.map_from_entries("e"), i), F.lit(0.0)))
+    return rows.select("row_id", "y", F.concat(F.array(F.col("size") / 10), places).alias("x"))
 
 
 def event_outlier(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -89,11 +112,9 @@ def doc_quality(spark: SparkSession, sf_dir: str, label: str = "quality") -> Dat
 
 def doc_terms(spark: SparkSession, sf_dir: str, dims: int = 512) -> DataFrame:
     """Documents as unit-length hashed term counts: row_id, text_key, lang, idx, val."""
-    docs = read(spark, sf_dir, "documents").select("doc_id", "lang", F.md5("text").alias("text_key"), F.explode(tokens(F.col("text"))).alias("term"))
-    counts = docs.groupBy("doc_id", "lang", "text_key", term_bucket(F.col("term"), dims).alias("b")).count()
-    rows = counts.groupBy("doc_id", "lang", "text_key").agg(F.array_sort(F.collect_list(F.struct("b", "count"))).alias("e"))
-    size = F.sqrt(F.aggregate("e", F.lit(0.0), lambda a, e: a + e["count"] * e["count"]))
-    return rows.withColumn("size", size).select(F.col("doc_id").cast("string").alias("row_id"), "text_key", "lang", F.col("e.b").alias("idx"), F.transform("e", lambda e: e["count"] / F.col("size")).alias("val"))
+    docs = read(spark, sf_dir, "documents").where(F.col("text").rlike("[A-Za-z]"))  # not by the counts: a filter on them would work them out twice
+    rows = docs.select(F.col("doc_id").cast("string").alias("row_id"), F.md5("text").alias("text_key"), "lang", held("e", once(term_counts(F.col("text"), dims), unit_length)))
+    return rows.select("row_id", "text_key", "lang", F.col("e.b").alias("idx"), F.col("e.v").alias("val"))
 
 
 def embedding_label(spark: SparkSession, sf_dir: str) -> DataFrame:

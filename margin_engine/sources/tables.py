@@ -7,6 +7,9 @@ the data infers one.
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.types import StructType
 
@@ -43,6 +46,16 @@ def write_scores(df: DataFrame, path: str, cluster_by: str | None = None, partit
     (writer.partitionBy(*partition_by) if partition_by else writer).parquet(path)
 
 
+def work_folder(spark: SparkSession, name: str) -> str:
+    """A new folder below the cluster's shared one; a temporary one only where all tasks run in this process and none is set."""
+    shared = spark.conf.get("spark.checkpoint.dir", None)
+    if not shared:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        shared = tempfile.mkdtemp(prefix="margin-work-")
+    return f"{shared.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+
+
 def discard(df: DataFrame) -> None:
     """Run a frame to its end without keeping rows (for timing)."""
     df.write.format("noop").mode("overwrite").save()
