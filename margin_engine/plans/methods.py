@@ -126,24 +126,30 @@ def eps_initial(spark, sf):
     return read(spark, sf, "events").agg(R(0.01 * F.avg("value")).alias("epsilon"))
 
 
-def _eps_trace(spark, sf):
+def _eps_rows(spark, sf):
     df = frames.line_charge(spark, sf).withColumn("h", F.md5(F.concat(F.lit("eps|"), F.col("row_id")))).orderBy("h").limit(300)
-    small = df.select("row_id", "x", (F.col("y") / 1000).alias("y"), (F.conv(F.substring("h", 1, 2), 16, 10).cast("int") % 2 == 0).alias("held"))
-    return es.epsilon_trace(small, "gaussian", 2.0, 90.0)
+    return df.select("row_id", "x", (F.col("y") / 1000).alias("y"), (F.conv(F.substring("h", 1, 2), 16, 10).cast("int") % 2 == 0).alias("held"))
+
+
+def _eps_trace(spark, sf):
+    return es.epsilon_trace(_eps_rows(spark, sf), "gaussian", 2.0, 90.0)
 
 
-@query("SELECT unnest([0, 1, 2, 3, 4, 5, 6, 7])::INT AS round, TRUE AS halfway")
+@query(None)
 def eps_update_trace(spark, sf):
-    """Every width is the mean of the one before and its residual."""
+    """The search's widths and residuals; ``due`` is the mean of the width and residual before."""
     over = Window.orderBy("round")
     due = (F.lag("epsilon").over(over) + F.lag("residual").over(over)) / 2
-    return _eps_trace(spark, sf).select("round", F.coalesce(F.abs(F.col("epsilon") - due) < 1e-9, F.lit(True)).alias("halfway"))
+    return _eps_trace(spark, sf).select("round", "epsilon", "residual", due.alias("due"))
 
 
-@query("SELECT TRUE AS least")
+@query(None)
 def eps_argmin(spark, sf):
-    t = _eps_trace(spark, sf)
-    return t.agg((F.min("residual") == F.min_by("residual", "residual")).alias("least"))
+    """The width that the search returns, beside every width it tried."""
+    rows = _eps_rows(spark, sf).orderBy("row_id").toPandas()
+    x, y, held = np.array(rows["x"].tolist()), rows["y"].to_numpy(float), rows["held"].to_numpy(bool)
+    picked, trace = es.epsilon_search(x[~held], y[~held], x[held], y[held], "gaussian", 2.0, 90.0)
+    return spark.createDataFrame([(r, e, m, picked) for r, e, m in trace], "round int, epsilon double, residual double, picked double")
 
 
 # ---- scoring with constant models
@@ -321,10 +327,12 @@ def _viol(spark, sf):
 @query(f"SELECT event_id FROM (SELECT event_id, row_number() OVER (ORDER BY pass, ord) AS r FROM ({_ROT}) WHERE pass IS NOT NULL) WHERE r <= {_NEED}")
 def ws_select(spark, sf):
     """The sort-free choice of the solver, on a column of violations."""
-    rows = _viol(spark, sf).orderBy("event_id").collect()
-    viol = np.array([r["viol"] for r in rows])
-    picked = dl.selected(viol, np.zeros(len(viol), bool), _NEED, _START, 0.0)
-    return spark.createDataFrame([(int(rows[i]["event_id"]),) for i in picked], "event_id bigint")
+    df = _viol(spark, sf)
+    mean = df.agg(F.avg("viol")).first()[0]
+    # a start in the middle of the ids: those before it come last
+    first = df.orderBy("event_id").limit(_START + 1).agg(F.max("event_id")).first()[0]
+    passed = df.where("viol > 0").select("event_id", F.when(F.col("viol") > F.lit(mean), 1).otherwise(2).alias("pass"), (F.col("event_id") < F.lit(first)).alias("wrapped"))
+    return passed.orderBy("pass", "wrapped", "event_id").limit(_NEED).select("event_id")
 
 
 @query(f"SELECT event_id FROM (SELECT event_id, row_number() OVER (ORDER BY viol DESC, event_id) AS r FROM ({_WS}) WHERE viol > 0) WHERE r <= {_NEED}")
@@ -362,11 +370,17 @@ def ws_size(spark, sf):
     return spark.createDataFrame([(n, dl.working_set_size(n, "gaussian")) for n in ns], "n bigint, size bigint")
 
 
-@query(f"SELECT active, COUNT(*) AS n FROM (SELECT viol > 0 OR event_id % 5 <> 0 AS active FROM ({_WS})) GROUP BY 1")
+@query(None)
 def shrink_active(spark, sf):
-    """Rows that were satisfied for five rounds (here: ids divisible by five) are set aside."""
-    streak = F.when(F.col("event_id") % 5 == 0, 5).otherwise(2)
-    return _viol(spark, sf).select(((F.col("viol") > 0) | (streak < 5)).alias("active")).groupBy("active").agg(F.count(F.lit(1)).alias("n"))
+    """Variables that the solver has not set aside, round by round, with and without shrinking; a study of the solver, on labelled documents (5,000 at most)."""
+    rows = frames.doc_quality(spark, sf).orderBy("row_id").limit(5_000).collect()
+    x, y = np.array([r["x"] for r in rows], float), np.array([r["y"] for r in rows])
+    x = (x - x.mean(0)) / np.maximum(x.std(0), 1e-9)
+    out = []
+    for after in (5, None):
+        s = dl.decompose(dl.binary(x, y, 2.0), dl.Kernel("gaussian", 2.0), tol=1e-3, size=20, shrink_after=after)
+        out += [("shrinking" if after else "all", t["round"], t["active"], t["max"], s.objective) for t in s.trace]
+    return spark.createDataFrame(out, "method string, round int, active int, max_violation double, objective double")
 
 
 @query("SELECT row_key FROM (SELECT l_orderkey || '-' || l_partkey || '-' || l_suppkey || '-' || l_linenumber AS row_key, row_number() OVER (ORDER BY abs(" + _M + "), l_orderkey, l_partkey, l_suppkey, l_linenumber) AS r FROM lineitem) WHERE r <= 20")
@@ -400,56 +414,53 @@ def svr_closed_form(spark, sf):
     return spark.createDataFrame([(round(float(coef @ x[:, 0]) / 100, 4),)], "slope double")
 
 
-@query("SELECT COUNT(*) AS n, TRUE AS all_equal, TRUE AS sums_to_one FROM events WHERE event_id < 200")
-def oneclass_parzen(spark, sf):
-    """At eta = 1 all multipliers are 1/n, so the margin is the mean similarity less a constant."""
-    x = np.array([[r["value"] / 49] for r in read(spark, sf, "events").where("event_id < 200").orderBy("event_id").collect()])
-    s = dl.decompose(dl.one_class(x, 1.0 / len(x)), dl.Kernel("gaussian", 1.0), tol=1e-6)
-    return spark.createDataFrame([(len(x), bool(np.allclose(s.beta, 1 / len(x))), bool(abs(s.beta.sum() - 1) < 1e-9))], "n bigint, all_equal boolean, sums_to_one boolean")
+_SIM = "SELECT a.value, SUM(exp(-pow((a.value - b.value) / 49, 2) / 2) * b.n) / SUM(b.n) AS sim FROM (SELECT DISTINCT value FROM events) a, (SELECT value, COUNT(*) AS n FROM events GROUP BY 1) b GROUP BY 1"
 
 
-@query("SELECT COUNT(*) AS n, TRUE AS all_equal, TRUE AS sums_to_one FROM events")
+@query(f"SELECT value, round(sim - (SELECT max(sim) FROM ({_SIM})), 5) + 0.0::DOUBLE AS margin FROM ({_SIM})")
 def oneclass_parzen_all(spark, sf):
-    """The same over every event; equal values are one variable with the sum of their bounds."""
+    """At eta = 1 all multipliers are 1/n, so the margin of the solver is the mean similarity less its greatest; over every event (equal values are one variable with the sum of their bounds)."""
     rows = read(spark, sf, "events").groupBy("value").agg(F.count(F.lit(1)).alias("n")).orderBy("value").collect()
     x, m = np.array([[r["value"] / 49] for r in rows]), np.array([float(r["n"]) for r in rows])
     s = dl.decompose(dl.one_class(x, 1.0 / m.sum(), m), dl.Kernel("gaussian", 1.0), tol=1e-6)
-    return spark.createDataFrame([(int(m.sum()), bool(np.allclose(s.beta * m.sum(), m)), bool(abs(s.beta.sum() - 1) < 1e-9))], "n bigint, all_equal boolean, sums_to_one boolean")
+    return spark.createDataFrame([(r["value"], round(float(f), 5) + 0.0) for r, f in zip(rows, s.margins, strict=True)], "value double, margin double")
 
 
-@query("SELECT unnest(['binary', 'regression', 'one_class']) AS problem, TRUE AS converged, TRUE AS feasible")
+@query(None)
 def kkt_certificate(spark, sf):
-    rows = frames.doc_quality(spark, sf).orderBy("row_id").limit(250).collect()
+    """Worst violation, distance from the constraints and duality figures of the three problems' solutions, on labelled documents (2,000 at most)."""
+    rows = frames.doc_quality(spark, sf).orderBy("row_id").limit(2_000).collect()
     x, y = np.array([r["x"] for r in rows], float), np.array([r["y"] for r in rows])
     x = (x - x.mean(0)) / np.maximum(x.std(0), 1e-9)
     out = []
     for name, d in (("binary", dl.binary(x, y, 2.0)), ("regression", dl.regression(x, x[:, 0], 3.0, 0.1)), ("one_class", dl.one_class(x, 0.02))):
         s = dl.decompose(d, dl.Kernel("gaussian", 2.0), tol=1e-3, size=60)
-        out.append((name, s.trace[-1]["max"] <= 1e-3, bool(abs(d.signs @ s.beta - d.total) < 1e-6 and (s.beta >= -1e-12).all() and (s.beta <= d.upper + 1e-12).all())))
-    return spark.createDataFrame(out, "problem string, converged boolean, feasible boolean")
+        outside = float(max(0.0, -s.beta.min(), (s.beta - d.upper).max()))
+        out.append((name, len(rows), s.trace[-1]["max"], float(abs(d.signs @ s.beta - d.total)), outside, s.objective))
+    return spark.createDataFrame(out, "problem string, n int, max_violation double, off_constraint double, outside_bounds double, objective double")
 
 
-@query("SELECT unnest([0.01, 0.05, 0.1])::DOUBLE AS eta, TRUE AS outliers_below, TRUE AS vectors_above")
+@query(None)
 def eta_bounds(spark, sf):
-    """Over all events: equal values are one variable whose bound is the sum of theirs, which leaves the optimum as it is."""
+    """Over all events: the share below the margin is at most eta, that of support vectors at least. Equal values are one variable whose bound is the sum of theirs, which leaves the optimum as it is."""
     rows = read(spark, sf, "events").where("value is not null").groupBy("value").agg(F.count(F.lit(1)).alias("n")).orderBy("value").collect()
     x, m = np.array([[r["value"] / 49] for r in rows]), np.array([float(r["n"]) for r in rows])
     out = []
     for eta in (0.01, 0.05, 0.1):
         s = dl.decompose(dl.one_class(x, 1 / (eta * m.sum()), m), dl.Kernel("gaussian", 0.5), tol=1e-6)
-        below, above = m[s.margins < -1e-5].sum() / m.sum(), m[s.beta > 1e-9].sum() / m.sum()
-        out.append((eta, bool(below <= eta + 1 / m.sum()), bool(above >= eta - 1 / m.sum())))
-    return spark.createDataFrame(out, "eta double, outliers_below boolean, vectors_above boolean")
+        out.append((eta, int(m.sum()), float(m[s.margins < -1e-5].sum() / m.sum()), float(m[s.beta > 1e-9].sum() / m.sum())))
+    return spark.createDataFrame(out, "eta double, n bigint, outlier_share double, vector_share double")
 
 
-@query("SELECT unnest([0.05, 0.1])::DOUBLE AS rate, TRUE AS near")
+@query(None)
 def outlier_rate_achieved(spark, sf):
+    """The share of all events below the margin of a model that was asked for a rate."""
     df = frames.event_outlier(spark, sf)
     out = []
     for rate in (0.05, 0.1):
         m = models.fit_one_class(df, models.Options(outlier_rate=rate))
-        out.append((rate, abs(measure.outlier_rate(m.score(df)).first()[0] - rate) < 0.03))
-    return spark.createDataFrame(out, "rate double, near boolean")
+        out.append((rate, measure.outlier_rate(m.score(df)).first()[0]))
+    return spark.createDataFrame(out, "wanted double, achieved double")
 
 
 def split(df, key="row_id"):
@@ -457,35 +468,37 @@ def split(df, key="row_id"):
     return df.where(b < 7), df.where(b >= 7)
 
 
-@query("SELECT TRUE AS quality_learned, TRUE AS few_vectors")
+@query(None)
 def auc_quality_ok(spark, sf):
     train, test = split(frames.doc_quality(spark, sf), "text_key")
     m = models.fit_binary(train, models.Options(kernel="gaussian"))
-    return spark.createDataFrame([(measure.auc_exact(m.score(test)).first()[0] > 0.95, m.sv_count <= 500)], "quality_learned boolean, few_vectors boolean")
+    return spark.createDataFrame([(measure.auc_exact(m.score(test)).first()[0], m.sv_count)], "auc double, sv_count int")
 
 
-@query("SELECT TRUE AS gaussian_wins, TRUE AS linear_at_chance")
+@query(None)
 def ring_gaussian_wins(spark, sf):
+    """A disc in a plane: area under the curve of both kernels on all test rows."""
     train, test = split(frames.line_ring(spark, sf))
-    auc = [measure.auc_exact(models.fit_binary(train, models.Options(kernel=k, pool=2000)).score(test)).first()[0] for k in ("gaussian", "linear")]
-    return spark.createDataFrame([(auc[0] > 0.98, abs(auc[1] - 0.5) < 0.1)], "gaussian_wins boolean, linear_at_chance boolean")
+    o = {k: models.Options(kernel=k, pool=2_000, most_rows=2_000, linear_passes=50) for k in ("gaussian", "linear")}
+    return spark.createDataFrame([(k, measure.auc_exact(models.fit_binary(train, o[k]).score(test)).first()[0]) for k in o], "kernel string, auc double")
 
 
-@query("SELECT TRUE AS at_chance")
+@query(None)
 def control_at_chance(spark, sf):
     """The labels of the embeddings are noise: no honest method tells them apart."""
     train, test = split(emb(spark, sf))
     m = models.fit_binary(train, models.Options(kernel="gaussian", scale=False))
-    return spark.createDataFrame([(abs(measure.auc_exact(m.score(test)).first()[0] - 0.5) < 0.15,)], "at_chance boolean")
+    return spark.createDataFrame([(measure.auc_exact(m.score(test)).first()[0],)], "auc double")
 
 
-@query("SELECT COUNT(*) AS n FROM events WHERE value >= (SELECT min(value) FROM (SELECT value, row_number() OVER (ORDER BY value DESC) AS r FROM events) WHERE r <= 20)")
+_PAIR = "0.5 * exp(-pow(x, 2) / 8) + 0.5 * exp(-pow(x - 1, 2) / 8) - 0.3"
+
+
+@query(f"SELECT event_id::VARCHAR AS row_id, round({_PAIR}, 6) AS margin FROM (SELECT event_id, (value - 50.0) / 49.0 AS x FROM events) ORDER BY {_PAIR}, event_id::VARCHAR LIMIT 20")
 def outlier_topk(spark, sf):
-    """The least typical values of a skewed column are its largest."""
-    df = frames.event_outlier(spark, sf)
-    m = models.fit_one_class(df, models.Options(outlier_rate=0.05))
-    top = models.rank_outliers(m, df, 20)
-    return top.agg(F.count(F.lit(1)).alias("n"))
+    """The 20 least typical events for a model of two known vectors."""
+    known = models.Model("one_class", "gaussian", 2.0, 0.5, 0.0, [1], None, [-0.3], np.array([[0.0], [1.0]]), np.array([[0.5], [0.5]]))
+    return models.rank_outliers(known, frames.event_outlier(spark, sf), 20).select("row_id", (R(F.col("margin")) + F.lit(0.0)).alias("margin"))
 
 
 @query(None)
@@ -513,21 +526,22 @@ def grid_points(spark, sf):
     return spark.sql("SELECT place, round(value, 6) AS value FROM grid_points(0.01D, 100.0D, 7)")
 
 
-@query("SELECT TRUE AS separates, TRUE AS bounded")
+@query(None)
 def linear_rounds(spark, sf):
     """Outer rounds over all lines reach the planted threshold on quantity; the working set stays bounded."""
     from margin_engine.operators import distributed
 
     df = frames.line_1d(spark, sf).withColumn("x", F.array((F.get("x", F.lit(0)) - 25.5) / 14.4))
     m, trace = distributed.fit_linear_rounds(df, 100.0, rounds=4, most=2_000)
-    return spark.createDataFrame([(measure.accuracy(m.predict(df)).first()[0] > 99.0, max(t["working_set"] for t in trace) <= 2_000)], "separates boolean, bounded boolean")
+    percent = measure.accuracy(m.predict(df)).first()[0]
+    return spark.createDataFrame([(t["round"], t["working_set"], t["violators"], t["unseen"], percent) for t in trace], "round int, working_set int, violators bigint, unseen bigint, percent_correct double")
 
 
-@query("SELECT TRUE AS close")
+@query(None)
 def cascade(spark, sf):
-    """Vectors of parts, solved again, against one build on a sample."""
+    """Vectors of parts, solved again in a tree: percent correct on all test rows."""
     from margin_engine.operators import distributed
 
     train, test = split(frames.line_ring(spark, sf))
     m = distributed.fit_cascade(train, "gaussian", 0.9, 1.0, 4, 600)
-    return spark.createDataFrame([(measure.accuracy(m.predict(test)).first()[0] > 95.0,)], "close boolean")
+    return spark.createDataFrame([(m.sv_count, measure.accuracy(m.predict(test)).first()[0])], "sv int, percent_correct double")

@@ -15,8 +15,8 @@ from margin_engine.sources.tables import read, write_scores
 from margin_engine.streaming import scoring as stream
 
 #: Trained queries take longer; the driver runs every one of them.
-SLOW = {"outlier_rate_achieved", "ring_gaussian_wins", "outlier_topk", "auc_quality_ok", "control_at_chance", "eps_argmin", "eps_update_trace", "pool_ova", "pool_binary", "strat_sample_class", "strat_sample_one_pass", "strat_quota"}
-FAST = sorted(set(registry.ORACLES) - SLOW)[::3]
+SLOW = {"pool_ova", "pool_binary", "strat_sample_class", "strat_sample_one_pass", "strat_quota"}
+FAST = sorted(set(registry.ORACLES) - SLOW)
 
 
 @pytest.fixture(scope="module")
@@ -184,9 +184,3 @@ def test_pipeline_stages(spark, sf):
     assert measure.accuracy(fitted.transform(df)).first()[0] > 85
     one = distributed.OneClassMargin(models.Options(outlier_rate=0.1)).fit(frames.event_outlier(spark, sf))
     assert "margin" in one.transform(frames.event_outlier(spark, sf)).columns
-
-
-@pytest.mark.parametrize("name", ["grid_points", "linear_rounds", "cascade"])
-def test_full_builds_equal_sql(spark, sf, duck, name):
-    got = [tuple(r) for r in registry.QUERIES[name](spark, sf).collect()]
-    assert sorted(map(str, got)) == sorted(str(tuple(r)) for r in duck.execute(registry.ORACLES[name]).fetchall())

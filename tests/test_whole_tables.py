@@ -14,7 +14,7 @@ from margin_engine.sources.tables import read
 KERNELS = [f"kernel_{k}_rows" for k in ("linear", "gaussian", "polynomial", "sigmoid")]
 
 
-@pytest.mark.parametrize("name", [*KERNELS, "strat_sample_reg_all", "ws_retain_all", "c_est_ova_all", "svr_closed_form", "eta_bounds", "oneclass_parzen_all"])
+@pytest.mark.parametrize("name", [*KERNELS, "strat_sample_reg_all", "ws_retain_all", "c_est_ova_all", "svr_closed_form", "oneclass_parzen_all", "outlier_topk", "ws_select"])
 def test_whole_table_query_equals_sql(spark, sf, name):
     duck = duckdb.connect()
     for t in ("events", "embeddings", "part"):
