@@ -259,7 +259,7 @@ def topk_margins(spark, sf):
     return m.withColumn("rank", F.row_number().over(Window.orderBy(F.col("margin").desc())))
 
 
-@query("SELECT doc_id, round(CASE WHEN toxic = 1 THEN 2.5 * 4 ELSE 2.5 END, 6) AS upper_bound FROM labels")
+@query("SELECT doc_id, round(CASE WHEN toxic = 1 THEN 2.5::DOUBLE * 4 ELSE 2.5::DOUBLE END, 6) AS upper_bound FROM labels")
 def weighted_bounds(spark, sf):
     weights = F.create_map(F.lit(1), F.lit(4.0), F.lit(0), F.lit(1.0))
     return read(spark, sf, "labels").select("doc_id", R(F.lit(2.5) * F.element_at(weights, F.col("toxic").cast("int"))).alias("upper_bound"))
