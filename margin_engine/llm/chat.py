@@ -26,6 +26,8 @@ very long messages are ordinary rows; other columns are dropped.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -37,29 +39,32 @@ LEAST_CHARS = 8
 PARAGRAPH = r"\n[\x20\x09-\x0D]*\n"
 SENTENCE = PARAGRAPH + r"|(?<=[.!?…])[\x20\x09-\x0D]+|(?<=[。！？])"
 #: White space inside a script without spaces is only where a line was wrapped.
-WRAP = r"(?<=[\p{IsHan}\p{IsHiragana}\p{IsKatakana}。、！？])[\x20](?=[\p{IsHan}\p{IsHiragana}\p{IsKatakana}。、！？])"
+WRAP = r"[\x20](?<=[\p{IsHan}\p{IsHiragana}\p{IsKatakana}。、！？][\x20])(?=[\p{IsHan}\p{IsHiragana}\p{IsKatakana}。、！？])"
+
+
+def once(value: Column, use: Callable[[Column], Column]) -> Column:
+    """``use(value)`` with the value worked out once, however often it stands in it (inside lambdas nothing else shares work)."""
+    return F.get(F.transform(F.array(value), use), F.lit(0))
 
 
 def normalised(text: Column) -> Column:
     plain = F.trim(F.regexp_replace(F.regexp_replace(F.lower(text), r"[\x20\x09-\x0D]+", " "), WRAP, ""))
-    bare = F.regexp_replace(plain, r"^[^\p{L}\p{N}]+|[^\p{L}\p{N}]+$", "")
-    return F.when(bare == "", plain).otherwise(bare)
+    bare = lambda p: F.regexp_replace(p, r"^[^\p{L}\p{N}]+|[^\p{L}\p{N}]+$", "")
+    return once(plain, lambda p: once(bare(p), lambda b: F.when(b == "", p).otherwise(b)))
 
 
 def hashed(text: Column) -> Column:
     """Null for a text without characters."""
-    plain = normalised(text)
-    return F.when(plain != "", F.xxhash64(plain))
+    return once(normalised(text), lambda n: F.when(n != "", F.xxhash64(n)))
 
 
 def parsed(messages: DataFrame) -> DataFrame:
     """(conv_id, turn, role, lines): lines as structs of level and text."""
 
     def read(line: Column) -> Column:
-        marks = F.regexp_extract(line, QUOTE, 1)
-        text = F.regexp_replace(line, QUOTE, "")
-        level = F.length(marks) - F.length(F.replace(marks, F.lit(">"), F.lit("")))
-        return F.struct(level.alias("level"), text.alias("text"))
+        quoted = lambda n: F.when(n > 0, F.regexp_replace(line, QUOTE, "")).otherwise(line)
+        level = once(F.regexp_extract(line, QUOTE, 1), lambda marks: F.length(marks) - F.length(F.replace(marks, F.lit(">"), F.lit(""))))
+        return once(level, lambda n: F.struct(n.alias("level"), quoted(n).alias("text")))
 
     return messages.select("conv_id", "turn", "role", F.transform(F.split(F.coalesce("text", F.lit("")), "\r?\n", -1), read).alias("lines"))
 
@@ -87,15 +92,19 @@ def reply_links(messages: DataFrame) -> DataFrame:
     said = F.filter("runs", lambda r: r["level"] == 0)
     # Kinds: 0 the whole message, 1 a run or paragraph, 2 a line or sentence. A text counts with its least kind.
     own = held.select("conv_id", "turn", F.transform(said, lambda r: r["text"]).alias("said"))
-    own = own.select("conv_id", "turn", F.array(hashed(F.array_join("said", "\n"))).alias("k0"), F.transform(F.array_union("said", F.flatten(F.transform("said", lambda r: F.split(r, PARAGRAPH, -1)))), hashed).alias("k1"), F.transform(F.flatten(F.transform("said", pieces)), hashed).alias("k2"))
+    # a piece that is the whole of a larger one isn't hashed again
+    own = own.select("conv_id", "turn", F.array(F.array_join("said", "\n")).alias("t0"), F.array_union("said", F.flatten(F.transform("said", lambda r: F.split(r, PARAGRAPH, -1)))).alias("t1"), F.flatten(F.transform("said", pieces)).alias("t2"))
+    own = own.select("conv_id", "turn", "t0", F.array_except("t1", "t0").alias("t1"), F.array_except(F.array_except("t2", "t1"), "t0").alias("t2"))
+    own = own.select("conv_id", "turn", *[F.transform(f"t{k}", hashed).alias(f"k{k}") for k in range(3)])
     own = own.select("conv_id", "turn", "k0", F.array_except("k1", "k0").alias("k1"), F.array_except(F.array_except("k2", "k1"), "k0").alias("k2"))
     kinds = [F.transform(f"k{k}", lambda h, k=k: F.struct(F.lit(k).alias("kind"), h.alias("hash"))) for k in range(3)]
     own = own.select("conv_id", "turn", F.explode(F.concat(*kinds)).alias("unit")).where("unit.hash is not null")
     first = [F.min(F.when(F.col("unit.kind") == k, F.col("turn"))).alias(f"said{k}") for k in range(3)]
     own = own.groupBy("conv_id", F.col("unit.hash").alias("hash")).agg(*first)
 
-    quoted = held.select("conv_id", "turn", F.posexplode("runs").alias("run", "of")).where("of.level > 0")
-    piece = lambda p: F.struct(hashed(p).alias("hash"), F.lit(False).alias("full"), (F.length(normalised(p)) < LEAST_CHARS).alias("short"))
+    quoting = messages.where("conv_id is not null and turn is not null and exists(lines, l -> l.level > 0)").select("conv_id", "turn", runs(F.col("lines")).alias("runs"))
+    quoted = quoting.select("conv_id", "turn", F.posexplode("runs").alias("run", "of")).where("of.level > 0")
+    piece = lambda p: once(normalised(p), lambda n: F.struct(F.when(n != "", F.xxhash64(n)).alias("hash"), F.lit(False).alias("full"), (F.length(n) < LEAST_CHARS).alias("short")))
     full = F.struct(hashed(F.col("of.text")).alias("hash"), F.lit(True).alias("full"), F.lit(False).alias("short"))
     quoted = quoted.select("conv_id", "turn", "run", "of.level", F.explode(F.concat(F.array(full), F.transform(pieces(F.col("of.text")), piece))).alias("unit"))
     quoted = quoted.select("conv_id", "turn", "run", "level", "unit.*").where("hash is not null").distinct()
