@@ -19,3 +19,11 @@ def test_width_search_has_rows_on_both_sides_of_a_large_table(spark):
     assert sum(sides.values()) == 300 and min(sides.get(True, 0), sides.get(False, 0)) > 100
     tried = registry.QUERIES["eps_argmin"](spark, LARGE).collect()
     assert len(tried) == 8 and {r["picked"] for r in tried} == {min(tried, key=lambda r: (r["residual"], r["round"]))["epsilon"]}
+
+
+def test_width_trace_of_a_large_table_and_of_one_side(spark):
+    trace = registry.QUERIES["eps_update_trace"](spark, LARGE).orderBy("round").collect()
+    assert len(trace) == 8 and all(r["due"] is None or r["epsilon"] == pytest.approx(r["due"]) for r in trace)
+    one = spark.createDataFrame([("a", [1.0], 2.0, True), ("b", [2.0], 3.0, True)], "row_id string, x array<double>, y double, held boolean")
+    assert es.epsilon_trace(one, "gaussian", 1.0, 1.0).collect() == []
+    assert es.epsilon_search(np.ones((2, 1)), np.ones(2), np.ones((0, 1)), np.ones(0), "gaussian", 1.0, 1.0) == (0.0, [])
