@@ -14,6 +14,32 @@ from margin_engine.sources import frames
 LARGE = "/root/testdata/sf0.1"
 
 
+@pytest.fixture(scope="module")
+def many_events(spark, tmp_path_factory):
+    """600,000 events whose extremes are few."""
+    folder = str(tmp_path_factory.mktemp("events"))
+    value = F.when(F.col("id") % 50_000 == 7, 100.0 + F.col("id") / 600_000).otherwise((F.col("id") * 7919 % 30_011) / 1_000)
+    spark.range(600_000).select(F.col("id").alias("event_id"), value.alias("value")).write.parquet(f"{folder}/events.parquet")
+    return folder
+
+
+def equal_to_sql(spark, folder, name, tables):
+    duck = duckdb.connect()
+    for t in tables:
+        duck.execute(f"create view {t} as select * from read_parquet('{folder}/{t}.parquet{'/*.parquet' if folder != LARGE else ''}')")
+    df = registry.QUERIES[name](spark, folder)
+    cols = sorted(df.columns)
+    cur = duck.execute(registry.ORACLES[name])
+    names = [d[0] for d in cur.description]
+    got, want = (sorted(map(str, rows)) for rows in ([tuple(r[c] for c in cols) for r in df.collect()], [tuple(r[names.index(c)] for c in cols) for r in cur.fetchall()]))
+    return got == want
+
+
+def test_scarce_intervals_of_a_large_table(spark, many_events):
+    assert equal_to_sql(spark, many_events, "strat_sample_reg", ["events"])
+    assert registry.QUERIES["strat_sample_reg"](spark, many_events).count() == 1
+
+
 def test_width_search_has_rows_on_both_sides_of_a_large_table(spark):
     sides = {r["held"]: r["count"] for r in methods._eps_rows(spark, LARGE).groupBy("held").count().collect()}
     assert sum(sides.values()) == 300 and min(sides.get(True, 0), sides.get(False, 0)) > 100
