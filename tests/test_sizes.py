@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import hashlib
+
 import duckdb
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from margin_engine.operators import estimate as es
+from margin_engine.operators import sample
 from margin_engine.plans import methods, preparation, registry, workloads  # noqa: F401
 from margin_engine.sources import frames
 
@@ -53,3 +56,13 @@ def test_width_trace_of_a_large_table_and_of_one_side(spark):
     one = spark.createDataFrame([("a", [1.0], 2.0, True), ("b", [2.0], 3.0, True)], "row_id string, x array<double>, y double, held boolean")
     assert es.epsilon_trace(one, "gaussian", 1.0, 1.0).collect() == []
     assert es.epsilon_search(np.ones((2, 1)), np.ones(2), np.ones((0, 1)), np.ones(0), "gaussian", 1.0, 1.0) == (0.0, [])
+
+
+def test_every_interval_of_a_large_table(spark, many_events):
+    assert equal_to_sql(spark, many_events, "strat_sample_reg_all", ["events"])
+
+
+def test_large_sample_is_the_bottom_of_the_hash_order(spark):
+    rows = [hashlib.md5(f"s|{i}".encode()).hexdigest() for i in range(30_000)]
+    want = {i for _, i in sorted((h, str(i)) for i, h in enumerate(rows))[:12_000]}
+    assert {r["id"] for r in sample.random_sample(spark.range(30_000).selectExpr("cast(id as string) as id"), 12_000, "s", ["id"]).collect()} == want
