@@ -9,10 +9,12 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from margin_engine.operators import distributed
 from margin_engine.operators import estimate as es
 from margin_engine.operators import sample
 from margin_engine.plans import methods, preparation, registry, workloads  # noqa: F401
 from margin_engine.sources import frames
+from margin_engine.sources.tables import work_folder
 
 LARGE = "/root/testdata/sf0.1"
 
@@ -66,3 +68,14 @@ def test_large_sample_is_the_bottom_of_the_hash_order(spark):
     rows = [hashlib.md5(f"s|{i}".encode()).hexdigest() for i in range(30_000)]
     want = {i for _, i in sorted((h, str(i)) for i, h in enumerate(rows))[:12_000]}
     assert {r["id"] for r in sample.random_sample(spark.range(30_000).selectExpr("cast(id as string) as id"), 12_000, "s", ["id"]).collect()} == want
+
+
+def test_every_row_has_a_multiplier_and_many_blocks_end_as_one(spark):
+    df = spark.range(20_000).selectExpr("cast(id as string) as row_id", "array(cast(id * 37 % 101 as double) / 101, cast(id * 11 % 89 as double) / 89) as x").selectExpr("row_id", "x", "case when x[0] + x[1] + (cast(row_id as int) % 7 - 3) / 10D > 1 then 1D else -1D end as y")
+    folder = work_folder(spark, "t")
+    m, trace = distributed.fit_linear_state(df, 0.01, folder, rows_per_part=20, rounds=12, tol=1e-3)
+    assert trace[-1]["gap"] <= 1e-3
+    state = spark.read.parquet(f"{folder}/state").toPandas()
+    assert len(state) == 20_000 and state["alpha"].between(0, 0.01).all()
+    came = (state["alpha"] * state["y"]).to_numpy() @ np.array(state["x"].tolist())
+    assert np.allclose(came, [*m.weights[0], m.bias[0]], atol=0.5)
