@@ -10,6 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from margin_engine.operators import distributed
+from margin_engine.operators import dual as dl
 from margin_engine.operators import estimate as es
 from margin_engine.operators import sample
 from margin_engine.plans import methods, preparation, registry, workloads  # noqa: F401
@@ -79,3 +80,15 @@ def test_every_row_has_a_multiplier_and_many_blocks_end_as_one(spark):
     assert len(state) == 20_000 and state["alpha"].between(0, 0.01).all()
     came = (state["alpha"] * state["y"]).to_numpy() @ np.array(state["x"].tolist())
     assert np.allclose(came, [*m.weights[0], m.bias[0]], atol=0.5)
+
+
+def test_cascade_deals_out_different_rows(spark):
+    """6,000 copies of 60 rows are 60 rows with a hundredfold bound: one part holds them, and the model is that of all."""
+    df = spark.range(6_000).selectExpr("cast(id as string) as row_id", "array(cast(id % 60 as double) / 10) as x", "case when id % 60 < 25 or id % 60 = 40 then 1 else -1 end as y")
+    m = distributed.fit_cascade(df, "gaussian", 1.0, 0.01, parts=1, rows_per_part=60)
+    x = np.arange(60)[:, None] / 10
+    y = np.where((np.arange(60) < 25) | (np.arange(60) == 40), 1.0, -1.0)
+    whole = dl.decompose(dl.binary(x, y, 1.0), dl.Kernel("gaussian", 1.0), tol=1e-4)
+    got = {round(r["x"][0], 4): r["margin"] for r in m.score(df.limit(60)).collect()}
+    assert m.facts["1"]["rows"] >= m.sv_count and m.sv_count <= 60
+    assert all(abs(got[round(float(v[0]), 4)] - f) < 0.05 for v, f in zip(x, whole.margins))
