@@ -92,3 +92,8 @@ def test_cascade_deals_out_different_rows(spark):
     got = {round(r["x"][0], 4): r["margin"] for r in m.score(df.limit(60)).collect()}
     assert m.facts["1"]["rows"] >= m.sv_count and m.sv_count <= 60
     assert all(abs(got[round(float(v[0]), 4)] - f) < 0.05 for v, f in zip(x, whole.margins))
+
+
+def test_largest_coefficients_follow_the_table(spark):
+    assert equal_to_sql(spark, LARGE, "coef_topk", ["lineitem"])
+    assert {r["feature_name"] for r in registry.QUERIES["coef_topk"](spark, LARGE).collect()} == {"l_quantity", "l_extendedprice"}
