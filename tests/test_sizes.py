@@ -15,7 +15,7 @@ from margin_engine.operators import estimate as es
 from margin_engine.operators import sample
 from margin_engine.plans import methods, preparation, registry, workloads  # noqa: F401
 from margin_engine.sources import frames
-from margin_engine.sources.tables import work_folder
+from margin_engine.sources.tables import read, work_folder
 
 LARGE = "/root/testdata/sf0.1"
 
@@ -97,3 +97,9 @@ def test_cascade_deals_out_different_rows(spark):
 def test_largest_coefficients_follow_the_table(spark):
     assert equal_to_sql(spark, LARGE, "coef_topk", ["lineitem"])
     assert {r["feature_name"] for r in registry.QUERIES["coef_topk"](spark, LARGE).collect()} == {"l_quantity", "l_extendedprice"}
+
+
+def test_grid_spans_the_values_of_a_table(spark):
+    assert equal_to_sql(spark, LARGE, "grid_points", ["events"])
+    kinds = read(spark, LARGE, "events").select("event_type").distinct().count()
+    assert registry.QUERIES["grid_points"](spark, LARGE).count() == 7 * kinds > 0
