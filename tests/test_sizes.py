@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from margin_engine.operators import distributed
 from margin_engine.operators import dual as dl
 from margin_engine.operators import estimate as es
-from margin_engine.operators import sample
+from margin_engine.operators import models, sample
 from margin_engine.plans import methods, preparation, registry, workloads  # noqa: F401
 from margin_engine.sources import frames
 from margin_engine.sources.tables import read, work_folder
@@ -103,3 +103,16 @@ def test_grid_spans_the_values_of_a_table(spark):
     assert equal_to_sql(spark, LARGE, "grid_points", ["events"])
     kinds = read(spark, LARGE, "events").select("event_type").distinct().count()
     assert registry.QUERIES["grid_points"](spark, LARGE).count() == 7 * kinds > 0
+
+
+def test_packed_star_is_the_dense_star_and_its_sample_is_nested(spark, sf):
+    star = workloads.Star(spark, sf)
+    assert star.rows.count() == frames.line_star(spark, sf).count()
+    dense, held = star.dense(star.rows), star.sample(star.rows)
+    assert len(dense.first()["x"]) == star.dims > 100 and all(sum(v == 1.0 for v in r["x"][9:]) == 11 for r in dense.limit(50).collect())
+    o = models.Options(kernel="gaussian", scale=False, complexity=1.0, sigma=7.7, total=300, max_sv=40)
+    a, b = models.fit_binary(dense, o), models.fit_binary(held, o)
+    assert np.allclose(a.vectors, b.vectors) and np.allclose(a.coefficients, b.coefficients)
+    few = star.rows.limit(200)
+    got = sorted(r["m"] for r in star.margins(few, {"m": b}).collect())
+    assert np.allclose(got, sorted(r["margin"] for r in b.score(star.dense(few)).collect()))
