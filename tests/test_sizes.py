@@ -116,3 +116,36 @@ def test_packed_star_is_the_dense_star_and_its_sample_is_nested(spark, sf):
     few = star.rows.limit(200)
     got = sorted(r["m"] for r in star.margins(few, {"m": b}).collect())
     assert np.allclose(got, sorted(r["margin"] for r in b.score(star.dense(few)).collect()))
+
+
+def test_large_sample_stays_dealt_out(spark):
+    """No single task sorts or keeps a large sample; a repeated id changes neither its size nor its keys."""
+    df = spark.range(60_000).selectExpr("cast(id % 30000 as string) as id")
+    got = sample.random_sample(df, 12_001, "s", ["id"])
+    plan = got._jdf.queryExecution().toString()
+    assert "TakeOrdered" not in plan and "GlobalLimit" not in plan
+    ids = sorted((hashlib.md5(f"s|{i % 30_000}".encode()).hexdigest(), str(i % 30_000)) for i in range(60_000))[:12_001]
+    assert sorted(r["id"] for r in got.collect()) == sorted(i for _, i in ids)
+
+
+def test_regression_builds_share_one_sample(spark, sf):
+    df = frames.event_value(spark, sf)
+    o = models.Options(kernel="gaussian", most_rows=120, complexity=50.0, epsilon=1.0)
+    holed = df.unionByName(df.limit(500).selectExpr("concat('n', row_id) as row_id", "x", "cast(null as double) as y"))
+    drawn = models.draw_regression(holed, o)
+    assert drawn.rows.count() == 120 and drawn.rows.where("y is null").count() == 0
+    drawn.rows.unpersist()
+    drawn = models.draw_regression(df, o)
+    a, b = models.fit_regression(df, o), models.fit_regression(df, o, drawn=drawn)
+    assert np.allclose(a.vectors, b.vectors) and np.allclose(a.coefficients, b.coefficients) and a.scale == b.scale and drawn.rows.is_cached
+    drawn.rows.unpersist()
+
+
+def test_regression_workload_reads_each_table_once(spark, sf, monkeypatch):
+    """The source is scanned to store it; what follows reads the stored rows, and each set has one sample."""
+    drawn, stored = [], []
+    draw, folder = models.draw_regression, workloads.work_folder
+    monkeypatch.setattr(models, "draw_regression", lambda df, o: drawn.append(df.inputFiles()) or draw(df, o))
+    monkeypatch.setattr(workloads, "work_folder", lambda *a: stored.append(folder(*a)) or stored[-1])
+    assert registry.QUERIES["w02_regression"](spark, sf).count() == 12
+    assert len(drawn) == len(stored) == 4 and all(at in f for files, at in zip(drawn, stored) for f in files)
