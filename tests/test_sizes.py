@@ -148,4 +148,5 @@ def test_regression_workload_reads_each_table_once(spark, sf, monkeypatch):
     monkeypatch.setattr(models, "draw_regression", lambda df, o: drawn.append(df.inputFiles()) or draw(df, o))
     monkeypatch.setattr(workloads, "work_folder", lambda *a: stored.append(folder(*a)) or stored[-1])
     assert registry.QUERIES["w02_regression"](spark, sf).count() == 12
-    assert len(drawn) == len(stored) == 4 and all(at in f for files, at in zip(drawn, stored) for f in files)
+    assert len(drawn) == len(stored) == 4  # the sets go side by side, in any order
+    assert {tuple(at for at in stored if all(at in f for f in files)) for files in drawn} == {(at,) for at in stored}
